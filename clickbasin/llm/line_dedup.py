@@ -37,10 +37,14 @@ def cut_lines(docs: DataFrame) -> DataFrame:
     later = spots.join(again, "h").where(F.struct("doc_id", "pos") > F.col("first"))
     gone = later.groupBy(F.col("doc_id").alias("_d")).agg(F.collect_set("pos").alias("_at"))
     rows = docs.withColumn("_lines", F.split("text", "\n")).join(gone, F.col("doc_id") == F.col("_d"), "left")
-    covered = F.flatten(F.array(*[F.transform("_at", lambda p, k=k: p + F.lit(k)) for k in range(SPAN)]))
+    covered = F.flatten(F.array(*map(_shifted, range(SPAN))))
     return rows.withColumn("_left", F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), covered)).drop("_d", "_at")
 
 
+def _shifted(k: int) -> F.Column:
+    return F.transform("_at", lambda p: p + F.lit(k))
+
+
 def _text() -> F.Column:
     return F.when(F.col("_left").isNull(), F.col("text")).otherwise(F.array_join(F.transform("_left", lambda i: F.element_at("_lines", i + 1)), "\n"))
 
