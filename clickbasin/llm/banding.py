@@ -5,11 +5,12 @@ shares no band with probability (1 - 0.85^6)^32 = 2.6e-7. Only the two low bits
 kept, packed in six 64-bit words. With C = 1/4 the chance that unrelated minima agree, the estimate
 (matches / 192 - C) / (1 - C) has a standard deviation of at most 0.05.
 
-Candidates come in two rounds. First every member of a bucket meets the bucket's smallest member
-only. After these links are verified on full sets and contracted, a bucket whose members all lie in
-one component needs no more pairs, since links inside a component change nothing. In the other
-buckets members of different components meet, where the packed estimate passes; this is exact and
-is the only place where more than one pair a member is looked at.
+Candidates come in three rounds, each verified on full sets and contracted before the next, since
+links inside a component change nothing. First every member of a bucket meets the bucket's smallest
+member only, in an eighth of the buckets by hash; that joins large groups of near copies with a few
+pairs a member. Then the same in all buckets, for members whose component is not the smallest one's.
+Last, in buckets that still hold several components, members of different components meet where the
+packed estimate passes; this is exact and the only round with more than one pair a member and bucket.
 """
 
 from __future__ import annotations
@@ -93,9 +94,14 @@ def shared_buckets(bands: DataFrame) -> DataFrame:
     return bands.join(heads, "key").select("key", "id", "head")
 
 
-def star_pairs(shared: DataFrame) -> DataFrame:
-    """Each member of a bucket with the bucket's smallest id, distinct."""
-    return shared.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b")).distinct()
+def star_pairs(shared: DataFrame, roots: DataFrame | None = None) -> DataFrame:
+    """Each member of a bucket with the bucket's smallest id, distinct; with ``roots``, only if their components differ."""
+    rows = shared.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b")).distinct()
+    if roots is None:
+        return rows
+    for c in ("a", "b"):
+        rows = rows.join(roots.select(F.col("id").alias(c), F.col("root").alias(f"r{c}")), c, "left")
+    return rows.where("coalesce(ra, a) <> coalesce(rb, b)").select("a", "b")
 
 
 def cross_pairs(shared: DataFrame, roots: DataFrame, sigs: DataFrame, least: float, lanes: int) -> DataFrame:
@@ -125,11 +131,17 @@ def link_components(nodes: DataFrame, confirm, limit: float, lanes: int = LANES,
     shared = kept(shared_buckets(nodes.select("id", F.explode("bands").alias("key"))))
     sigs = kept(nodes.select("id", "sig").join(shared.select("id").distinct(), "id", "left_semi"))
     least = limit - slack
-    edges = kept(confirm(kept(promising(star_pairs(shared), sigs, least, lanes))))
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        return kept(confirm(kept(promising(pairs, sigs, least, lanes))))
+
+    edges = verified(star_pairs(shared.where("pmod(key, 8) = 0")))
     roots = kept(components(edges))
-    more = kept(cross_pairs(shared, roots, sigs, least, lanes))
-    if not more.isEmpty():
-        found = kept(confirm(more))
+    for pairs in (lambda: star_pairs(shared, roots), lambda: cross_pairs(shared, roots, sigs, least, lanes)):
+        more = kept(pairs())
+        if more.isEmpty():
+            continue
+        found = verified(more)
         if not found.isEmpty():
             edges = edges.unionByName(found)
             roots = kept(components(roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(found)))

@@ -83,7 +83,7 @@ def passage_classes(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
         some = texts_of(firsts.join(ids, "id", "left_semi")).mapInPandas(_sets(min_words), "id bigint, s array<bigint>")
         return confirm_sets(pairs, kept(some.dropDuplicates(["id"])), LIMIT_NUM, LIMIT_DEN)
 
-    _, roots = banding.link_components(kept(nodes), confirm, LIMIT_NUM / LIMIT_DEN, LANES, slack=0.3)
+    _, roots = banding.link_components(kept(nodes), confirm, LIMIT_NUM / LIMIT_DEN, LANES, slack=0.2)
     where = kept(spots.join(roots, "id", "left").select("doc_id", "para", F.coalesce("root", "id").alias("root")))
     first = where.groupBy("root").agg(F.min(F.struct("doc_id", "para")).alias("at"), F.count("*").alias("spots"))
     first = first.select("root", F.col("at.doc_id").alias("first_doc"), F.col("at.para").alias("first_para"), "spots")
