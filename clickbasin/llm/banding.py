@@ -91,7 +91,7 @@ def estimate(x: Column, y: Column, lanes: int = LANES) -> Column:
 def shared_buckets(bands: DataFrame) -> DataFrame:
     """``bands``: id, key. The rows of buckets with two ids or more, with the bucket's smallest id as ``head``."""
     heads = bands.groupBy("key").agg(F.min("id").alias("head"), F.max("id").alias("top")).where("head <> top").select("key", "head")
-    return bands.join(heads, "key").select("key", "id", "head")
+    return bands.join(heads, "key").select("key", "id", "head").distinct()
 
 
 def star_pairs(shared: DataFrame, roots: DataFrame | None = None) -> DataFrame:
@@ -121,7 +121,7 @@ def promising(pairs: DataFrame, sigs: DataFrame, least: float, lanes: int) -> Da
 
 
 def link_components(nodes: DataFrame, confirm, limit: float, lanes: int = LANES, slack: float = 0.2) -> tuple[DataFrame, DataFrame]:
-    """``nodes``: id, bands array, sig array. Verified edges (a, b) and components (id, root).
+    """``nodes``: id, bands array, sig array; an id may have several equal rows. Verified edges (a, b) and components (id, root).
 
     ``confirm(pairs)`` keeps the pairs that pass on full sets. ``slack`` is at least four standard
     deviations of the estimate, so the estimate alone loses no link worth naming.
@@ -129,7 +129,7 @@ def link_components(nodes: DataFrame, confirm, limit: float, lanes: int = LANES,
     from .graph import components
 
     shared = kept(shared_buckets(nodes.select("id", F.explode("bands").alias("key"))))
-    sigs = kept(nodes.select("id", "sig").join(shared.select("id").distinct(), "id", "left_semi"))
+    sigs = kept(nodes.select("id", "sig").join(shared.select("id").distinct(), "id", "left_semi").dropDuplicates(["id"]))
     least = limit - slack
 
     def verified(pairs: DataFrame) -> DataFrame:

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import banding
-from .textkit import Frames, kept, read, shingle_set, signed, small_batches
+from .textkit import Frames, beside, kept, read, shingle_set, signed, small_batches
 
 LIMIT_NUM, LIMIT_DEN = 85, 100
 
@@ -55,7 +55,7 @@ def near_components(docs: DataFrame, num: int = LIMIT_NUM, den: int = LIMIT_DEN)
 
     def confirm(pairs: DataFrame) -> DataFrame:
         ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-        some = docs.join(ids, "doc_id", "left_semi").mapInPandas(full_sets, "id bigint, s array<bigint>").dropDuplicates(["id"])
+        some = beside(docs, ids, "doc_id", "left_semi").mapInPandas(full_sets, "id bigint, s array<bigint>").dropDuplicates(["id"])
         return confirm_sets(pairs, kept(some), num, den)
 
     _, roots = banding.link_components(nodes, confirm, num / den)

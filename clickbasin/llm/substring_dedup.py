@@ -19,9 +19,9 @@ from pyspark.sql import functions as F
 from . import banding
 from .graph import components
 from .near_dedup import confirm_sets
-from .textkit import Frames, kept, read, shingle_set, signed, small_batches
+from .textkit import Frames, beside, kept, read, shingle_set, signed, small_batches
 
-MIN_WORDS, LIMIT_NUM, LIMIT_DEN = 50, 4, 5
+MIN_WORDS, LIMIT_NUM, LIMIT_DEN, SEEN = 50, 4, 5, 500_000
 LANES, ROWS = banding.tuned(LIMIT_NUM / LIMIT_DEN, miss=1e-5, most=128)
 
 
@@ -33,25 +33,23 @@ def long_paragraphs(text: str | None, min_words: int = MIN_WORDS):
 
 
 def _occurrences(min_words: int):
-    def run(batches: Frames) -> Frames:
-        for b in batches:
-            out = [(d, no, banding.set_key(s)[0]) for d, t in zip(b["doc_id"], b["text"], strict=True) for no, s in long_paragraphs(t, min_words)]
-            yield pd.DataFrame(out, columns=["doc_id", "para", "id"])
-
-    return run
+    """Places of all long paragraphs; bands and signature come with the first place of each class in a task only."""
 
-
-def _signed_nodes(min_words: int):
     def run(batches: Frames) -> Frames:
+        seen: set[int] = set()
         for b in batches:
             out = []
-            for d, t, chosen in zip(b["doc_id"], b["text"], b["paras"], strict=True):
-                chosen = set(chosen)
+            for d, t in zip(b["doc_id"], b["text"], strict=True):
                 for no, s in long_paragraphs(t, min_words):
-                    if no in chosen:
-                        best = banding.minima(s, LANES)
-                        out.append((banding.set_key(s)[0], banding.band_keys(best, ROWS), banding.packed(best)))
-            yield pd.DataFrame(out, columns=["id", "bands", "sig"])
+                    key = banding.set_key(s)[0]
+                    if key in seen:
+                        out.append((d, no, key, None, None))
+                        continue
+                    if len(seen) < SEEN:
+                        seen.add(key)
+                    best = banding.minima(s, LANES)
+                    out.append((d, no, key, banding.band_keys(best, ROWS), banding.packed(best)))
+            yield pd.DataFrame(out, columns=["doc_id", "para", "id", "bands", "sig"])
 
     return run
 
@@ -69,21 +67,18 @@ def passage_classes(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """doc_id, para, root, first_doc, first_para, spots: every long paragraph with its component's first place and size."""
     small_batches(docs.sparkSession)
     docs = docs.select("doc_id", "text").where("doc_id is not null")
-    spots = kept(docs.mapInPandas(_occurrences(min_words), "doc_id bigint, para int, id bigint").distinct())
-    firsts = kept(spots.groupBy("id").agg(F.min(F.struct("doc_id", "para")).alias("at")).select("id", "at.doc_id", "at.para"))
-
-    def texts_of(ids: DataFrame) -> DataFrame:
-        chosen = ids.groupBy("doc_id").agg(F.collect_set("para").alias("paras"))
-        return docs.join(chosen, "doc_id")
-
-    nodes = texts_of(firsts).mapInPandas(_signed_nodes(min_words), "id bigint, bands array<bigint>, sig array<bigint>")
+    base = kept(docs.mapInPandas(_occurrences(min_words), "doc_id bigint, para int, id bigint, bands array<bigint>, sig array<bigint>"))
+    spots = kept(base.select("doc_id", "para", "id").distinct())
 
     def confirm(pairs: DataFrame) -> DataFrame:
         ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
-        some = texts_of(firsts.join(ids, "id", "left_semi")).mapInPandas(_sets(min_words), "id bigint, s array<bigint>")
+        firsts = spots.join(ids, "id", "left_semi").groupBy("id").agg(F.min(F.struct("doc_id", "para")).alias("at"))
+        chosen = firsts.groupBy(F.col("at.doc_id").alias("doc_id")).agg(F.collect_set("at.para").alias("paras"))
+        some = beside(docs, chosen, "doc_id").mapInPandas(_sets(min_words), "id bigint, s array<bigint>")
         return confirm_sets(pairs, kept(some.dropDuplicates(["id"])), LIMIT_NUM, LIMIT_DEN)
 
-    _, roots = banding.link_components(kept(nodes), confirm, LIMIT_NUM / LIMIT_DEN, LANES, slack=0.2)
+    nodes = base.where("bands is not null").select("id", "bands", "sig")
+    _, roots = banding.link_components(nodes, confirm, LIMIT_NUM / LIMIT_DEN, LANES, slack=0.2)
     where = kept(spots.join(roots, "id", "left").select("doc_id", "para", F.coalesce("root", "id").alias("root")))
     first = where.groupBy("root").agg(F.min(F.struct("doc_id", "para")).alias("at"), F.count("*").alias("spots"))
     first = first.select("root", F.col("at.doc_id").alias("first_doc"), F.col("at.para").alias("first_para"), "spots")

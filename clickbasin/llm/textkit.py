@@ -74,6 +74,12 @@ def kept(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def beside(rows: DataFrame, small: DataFrame, on: str, how: str = "inner", most: int = 500_000) -> DataFrame:
+    """Joins ``rows`` with the distinct keys of ``small``, which is broadcast up to ``most`` rows, so that long rows are not shuffled; beyond that both are."""
+    small = kept(small)
+    return rows.join(F.broadcast(small) if small.limit(most + 1).count() <= most else small, on, how)
+
+
 def remainder(doc_id: str | Column, parts: int) -> Column:
     """crc32 of the id as text, modulo ``parts``."""
     c = F.col(doc_id) if isinstance(doc_id, str) else doc_id
