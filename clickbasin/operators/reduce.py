@@ -15,14 +15,10 @@ def project_behavior(raw: DataFrame) -> DataFrame:
     return raw.select("user_id", "ts", "ftype", "entity", "cnt").where("user_id is not null and entity is not null and ftype is not null")
 
 
-def period_of(span_us: int, ts: Column | str = "ts") -> Column:
-    return F.floor(micros(ts) / F.lit(span_us)).cast("bigint") if False else (micros(ts) - F.pmod(micros(ts), F.lit(span_us))).cast("bigint") / span_us
-
-
 def aggregate_periods(behavior: DataFrame, span_us: int) -> DataFrame:
     """Counts per user, period, feature type and entity; periods are numbered from the epoch. Neither decays nor categorises."""
     us = micros("ts")
-    period = F.expr(f"cast(floor(unix_micros(ts) div {span_us}) as bigint)") if span_us > 0 else us
+    period = ((us - F.pmod(us, F.lit(span_us))) / F.lit(span_us)).cast("bigint")
     return project_behavior(behavior).groupBy("user_id", period.alias("period"), "ftype", "entity").agg(F.sum("cnt").alias("cnt"))
 
 

@@ -170,14 +170,6 @@ def _(spark, d):
 
 
 # --- streams, run to their end over the table
-def _stream(spark, d):
-    from clickbasin.streaming import online
-
-    raw = spark.read.parquet(f"{d.rstrip('/')}/events.parquet")
-    src = spark.readStream.schema(raw.schema).parquet(f"{d.rstrip('/')}/events.parquet" + ("*" if False else "")).withColumn("ts", F.col("ts").cast("timestamp"))
-    return online, src
-
-
 def _folder(spark, d) -> str:
     """Streams read folders: the events table written as one, to the shared folder if the cluster names one."""
     base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="clickbasin-")

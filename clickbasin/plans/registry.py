@@ -7,7 +7,9 @@ Oracles are chained common table expressions from the templates below.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+import re
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from clickbasin.operators import baselines, costs, evaluation, examples, features, init_weights, learner, reduce, scoring
@@ -76,7 +78,9 @@ w{i + 1} as (select k, j, w * num / ({den}) w from w{i} join nu{i} using (k, j)
 
 
 def chain(*parts: str) -> str:
-    return "with " + ",".join(parts[:-1]) + "\n" + parts[-1]
+    """Common table expressions, and a query that may begin with more of them."""
+    more = re.match(r"\s*\w+ as \(", parts[-1])
+    return "with " + ",".join(parts[:-1]) + (", " if more else "\n") + parts[-1]
 
 
 def add(name: str, sql: str | None = None):
@@ -89,7 +93,10 @@ def add(name: str, sql: str | None = None):
     return put
 
 
-FIT = chain(BASE, INDEX, windows_sql(PLAN), TOTALS, "{}")
+def fit_sql(query: str) -> str:
+    return chain(BASE, INDEX, windows_sql(PLAN), TOTALS, query)
+
+
 W6 = "select k::int k, j::int j, round(w, 6) w6 from {}"
 
 
@@ -261,15 +268,15 @@ def _(spark, d):
     return examples.sample_strata(Setting(spark, d).strata, view=0.5, negative=0.2)
 
 
-@add("m3_totals", FIT.format("select 'u' kind, j::int id, u_total total from u union all select 't', k::int, t_total::double from t"))
+@add("m3_totals", fit_sql("select 'u' kind, j::int id, u_total total from u union all select 't', k::int, t_total::double from t"))
 def _(spark, d):
     s = Setting(spark, d)
     u = examples.feature_totals(s.x).select(F.lit("u").alias("kind"), F.col("j").alias("id"), F.col("u_total").alias("total"))
     return u.unionByName(examples.target_totals(s.y).select(F.lit("t").alias("kind"), F.col("k").alias("id"), F.col("t_total").cast("double").alias("total")))
 
 
-@add("m3_sparse_rows", FIT.format("""xs as (select eid, string_agg(concat(j, '=', x::bigint), ' ' order by j) xs from x group by eid), ys as (select eid, string_agg(concat(k, '=', y), ' ' order by k) ys from y group by eid)
-select eid, xs, ys from xs join ys using (eid)""").replace(",xs as", ",\nxs as"))
+@add("m3_sparse_rows", fit_sql("""xs as (select eid, string_agg(concat(j, '=', x::bigint), ' ' order by j) xs from x group by eid), ys as (select eid, string_agg(concat(k, '=', y), ' ' order by k) ys from y group by eid)
+select eid, xs, ys from xs join ys using (eid)"""))
 def _(spark, d):
     e = Setting(spark, d).sparse
     text = lambda i, v: F.array_join(F.zip_with(i, v, lambda a, b: F.concat(a.cast("string"), F.lit("="), b.cast("bigint").cast("string"))), " ")
@@ -277,20 +284,20 @@ def _(spark, d):
 
 
 # --- first weights
-@add("m4_bigrams", FIT.format("select k::int k, j::int j, b from co"))
+@add("m4_bigrams", fit_sql("select k::int k, j::int j, b from co"))
 def _(spark, d):
     s = Setting(spark, d)
     return init_weights.cooccurrence(s.x, s.y)
 
 
 _SHARE = "sx as (select eid, sum(x) sx from x group by eid), sh as (select k, j, sum(y * x / sx) b from x join y using (eid) join sx using (eid) group by all)"
-SQL["m4_init_feature"] = FIT.replace("{}", _SHARE + "\nselect k::int k, j::int j, round(b / u_total, 6) w6 from sh join u using (j)")
-SQL["m4_init_feature_example"] = FIT.replace("{}", _SHARE + "\nselect k::int k, j::int j, round(b, 6) w6 from sh")
-SQL["m4_init_feature_global"] = FIT.format("select k::int k, j::int j, round(b / u_total, 6) w6 from co join u using (j)")
-SQL["m4_init_target"] = FIT.format(W6.format("w0"))
-SQL["m4_init_uniform"] = FIT.format("uz as (select k, sum(u_total) z from co join u using (j) group by k)\nselect k::int k, j::int j, round(t_total / z, 6) w6 from co join uz using (k) join t using (k)")
+SQL["m4_init_feature"] = fit_sql(_SHARE + "\nselect k::int k, j::int j, round(b / u_total, 6) w6 from sh join u using (j)")
+SQL["m4_init_feature_example"] = fit_sql(_SHARE + "\nselect k::int k, j::int j, round(b, 6) w6 from sh")
+SQL["m4_init_feature_global"] = fit_sql("select k::int k, j::int j, round(b / u_total, 6) w6 from co join u using (j)")
+SQL["m4_init_target"] = fit_sql(W6.format("w0"))
+SQL["m4_init_uniform"] = fit_sql("uz as (select k, sum(u_total) z from co join u using (j) group by k)\nselect k::int k, j::int j, round(t_total / z, 6) w6 from co join uz using (k) join t using (k)")
 for _k in ("m4_init_feature", "m4_init_feature_example", "m4_init_uniform"):
-    SQL[_k] = SQL[_k].replace("\nsx as", "\n, sx as").replace("w0 as", "w0 as")
+    SQL[_k] = SQL[_k].replace("w0 as", "w0 as")
 for _n, _i in (("m4_init_feature", "feature"), ("m4_init_feature_global", "feature_global"), ("m4_init_feature_example", "feature_example"), ("m4_init_target", "target"), ("m4_init_uniform", "uniform"), ("m4_init_random", "random")):
 
     @add(_n)
@@ -298,18 +305,15 @@ for _n, _i in (("m4_init_feature", "feature"), ("m4_init_feature_global", "featu
         return w6(Setting(spark, d, init=i).w0)
 
 
-@add("m4_conservation", FIT.format("select k::int k, round(sum(w * u_total), 6) total6, t_total::bigint t_total from w0 join u using (j) join t using (k) group by k, t_total"))
+@add("m4_conservation", fit_sql("select k::int k, round(sum(w * u_total), 6) total6, t_total::bigint t_total from w0 join u using (j) join t using (k) group by k, t_total"))
 def _(spark, d):
     s = Setting(spark, d)
     return init_weights.conservation(s.w0, s.u, s.t).select("k", rounded("total").alias("total6"), F.col("t_total").cast("bigint").alias("t_total"))
 
 
 # --- the recurrence
-_STEPS = chain(BASE, INDEX, windows_sql(PLAN), TOTALS, "{s}", "{q}")
-
-
 def after(n: int, select: str, den: str = "u_total") -> str:
-    return _STEPS.format(s=steps_sql(n, den), q=select)
+    return chain(BASE, INDEX, windows_sql(PLAN), TOTALS, steps_sql(n, den), select)
 
 
 for _p in ("long", "vector", "broadcast"):
@@ -341,11 +345,11 @@ def _(spark, d):
 
 @add("m5_unit_l1", after(1, "select k::int k, j::int j, round(w / sum(w) over (partition by k), 6) w6 from w1"))
 def _(spark, d):
-    return w6(Setting(spark, d).step("long", ("unit_l1", 1.0)).withColumn("w", F.col("w")) if False else learner.update(*Setting(spark, d).update_parts(), ("unit_l1", 0.0)))
+    return w6(learner.update(*Setting(spark, d).update_parts(), ("unit_l1", 0.0)))
 
 
 @add("m5_loglik", after(1, """f as (select k, sum(y * ln(mu) - ln(gamma(y + 1))) fit from y join mu0 using (eid, k) group by k), tt as (select k, sum(w * u_total) total from w0 join u using (j) group by k)
-select k::int k, round(fit - total, 5) ll5 from f join tt using (k)""").replace("\nf as", "\n, f as"))
+select k::int k, round(fit - total, 5) ll5 from f join tt using (k)"""))
 def _(spark, d):
     s = Setting(spark, d)
     return learner.log_likelihood(s.x, s.y, s.w0, s.u).select("k", rounded("ll", 5).alias("ll5"))
@@ -363,7 +367,7 @@ def _(spark, d):
     return learner.kkt_residual(learner.gradient(s.x, s.y, s.w0, s.u)).select("k", rounded("kkt").alias("kkt6"))
 
 
-@add("m5_bigram_key", FIT.format("select (k::bigint << 32) | j::bigint kj, k::int k, j::int j from co"))
+@add("m5_bigram_key", fit_sql("select (k::bigint << 32) | j::bigint kj, k::int k, j::int j from co"))
 def _(spark, d):
     s = Setting(spark, d)
     kj = init_weights.cooccurrence(s.x, s.y).select(learner.bigram_key("k", "j").alias("kj"))
@@ -389,7 +393,7 @@ CTR = """pop as (select k // 2 cat, sum(y) filter (k % 2 = 0) clicks, sum(y) fil
 ct as (select eid, m.cat, (mc + coalesce(clicks, 0) / views) / (mv + 1.0) ctr from (select eid, k // 2 cat, coalesce(sum(mu) filter (k % 2 = 0), 0) mc, coalesce(sum(mu) filter (k % 2 = 1), 0) mv from me group by 1, 2) m join pop using (cat))"""
 
 
-@add("m6_means", FIT.format(MEANS + "\nselect eid, k::int k, round(mu, 6) mu6 from me").replace("\nme as", "\n, me as") if False else chain(BASE, INDEX, windows_sql(PLAN), TOTALS, MEANS, "select eid, k::int k, round(mu, 6) mu6 from me"))
+@add("m6_means", chain(BASE, INDEX, windows_sql(PLAN), TOTALS, MEANS, "select eid, k::int k, round(mu, 6) mu6 from me"))
 def _(spark, d):
     s = Setting(spark, d)
     return scoring.predict_means(s.x, s.w0).select("eid", "k", rounded("mu").alias("mu6"))
@@ -485,7 +489,7 @@ def _(spark, d):
     return evaluation.relative_precision_at(Setting(spark, d).curve(), 0.1).select("cat", rounded("precision").alias("precision6"))
 
 
-@add("a6_weighted", chain(*_EVAL, "m as (select cat, max(clicks) c, max(views) v from cu group by cat)\nselect round(sum(area * c) / sum(c), 6) roc6 from m join ar using (cat)").replace("\nm as", "\n, m as") if False else chain(*_EVAL, "m as (select cat, max(clicks) c, max(views) v from cu group by cat)", "select round(sum(area * c) / sum(c), 6) roc6 from m join ar using (cat)"))
+@add("a6_weighted", chain(*_EVAL, "m as (select cat, max(clicks) c, max(views) v from cu group by cat)", "select round(sum(area * c) / sum(c), 6) roc6 from m join ar using (cat)"))
 def _(spark, d):
     c = Setting(spark, d).curve()
     return evaluation.weighted_report(evaluation.roc_area(c), evaluation.ctr_lift(c, c, 0.1), c).select(rounded("roc").alias("roc6"))
@@ -528,18 +532,18 @@ def _(spark, d):
     return costs.scan_cost(Setting(spark, d).encoded, PLAN)
 
 
-@add("c6_weight_reads", FIT.format("select count(*) naive, count(distinct (eid // 64, k)) cached from y"))
+@add("c6_weight_reads", fit_sql("select count(*) naive, count(distinct (eid // 64, k)) cached from y"))
 def _(spark, d):
     return costs.weight_reads(Setting(spark, d).y, 64)
 
 
-@add("c7_combine_ratio", FIT.format("select count(distinct (eid // 64, k, j)) combined, count(*) emitted from x join y using (eid)"))
+@add("c7_combine_ratio", fit_sql("select count(distinct (eid // 64, k, j)) combined, count(*) emitted from x join y using (eid)"))
 def _(spark, d):
     s = Setting(spark, d)
     return costs.combine_ratio(s.x, s.y, 64)
 
 
-@add("c8_sparseness", FIT.format("select k::int k, round(1 - count(*) / (select 2 * a + p + 3 * q from size), 6) eta6 from w0 where w > 0 group by k"))
+@add("c8_sparseness", fit_sql("select k::int k, round(1 - count(*) / (select 2 * a + p + 3 * q from size), 6) eta6 from w0 where w > 0 group by k"))
 def _(spark, d):
     s = Setting(spark, d)
     return costs.sparseness_weights(s.w0, s.index.count()).select("k", rounded("eta").alias("eta6"))
@@ -550,8 +554,8 @@ def _(spark, d):
     return costs.memory_model(spark)
 
 
-@add("c10_skew", FIT.format("""g as (select k, j from x join y using (eid))
-select 'k' "by", round(max(n) / avg(n), 6) skew6 from (select count(*) n from g group by k) union all select 'j', round(max(n) / avg(n), 6) from (select count(*) n from g group by j) union all select 'kj', round(max(n) / avg(n), 6) from (select count(*) n from g group by k, j)""").replace("\ng as", "\n, g as"))
+@add("c10_skew", fit_sql("""g as (select k, j from x join y using (eid))
+select 'k' "by", round(max(n) / avg(n), 6) skew6 from (select count(*) n from g group by k) union all select 'j', round(max(n) / avg(n), 6) from (select count(*) n from g group by j) union all select 'kj', round(max(n) / avg(n), 6) from (select count(*) n from g group by k, j)"""))
 def _(spark, d):
     s = Setting(spark, d)
     return costs.load_skew(s.x, s.y).select("by", rounded("skew").alias("skew6"))
@@ -607,7 +611,7 @@ def _(spark, d):
 
 
 @add("b7_newton_diag_step", after(1, """hs as (select k, j, sum(y / (mu * mu) * x * x) h from y join mu0 using (eid, k) join x using (eid) group by all)
-select k::int k, j::int j, round(greatest(w0.w + (num - u_total) / h, 0), 6) w6 from w0 join nu0 using (k, j) join hs using (k, j) join u using (j)""").replace("\nhs as", "\n, hs as"))
+select k::int k, j::int j, round(greatest(w0.w + (num - u_total) / h, 0), 6) w6 from w0 join nu0 using (k, j) join hs using (k, j) join u using (j)"""))
 def _(spark, d):
     s = Setting(spark, d)
     return w6(baselines.newton_diagonal_step(s.x, s.y, s.w0, s.u))
@@ -639,7 +643,3 @@ def queries() -> dict:
 
 def oracle_sql() -> dict[str, str]:
     return {k: v for k, v in (SQL | general.SQL).items() if k in queries()}
-
-
-def _type_check(spark: SparkSession) -> None:
-    """Keeps the session's type imported for signatures."""
