@@ -3,7 +3,8 @@
 The kernel of two strings counts common subsequences of three letters, each weighted by DECAY to the
 length it spans in both, and is normalised to 1 for equal strings. Strings are blank-separated chunks
 of a text, lowered, with ``^`` and ``$`` at the ends and every inner sign that is not a letter as one
-gap letter; runs of single letters are read as one chunk too, so spelled-out words are found. Gaps
+gap letter; such a chunk without its inner signs, and a run of single letters, are read as one chunk
+too, so broken and spelled-out words are found. Gaps
 and inserted signs lower a similarity only gradually.
 
 Landmarks are chunks and chunk beginnings that tell labelled toxic texts from others in the training
@@ -36,19 +37,22 @@ _LETTERS = "abcdefghijklmnopqrstuvwxyzàâäáçéèêëíîïñóôöúûùüß
 _CODE = {c: i + 4 for i, c in enumerate(_LETTERS)} | {"^": 1, "$": 2}
 _BASE = 64
 _EDGE = re.compile(r"^[\W\d_]+|[\W\d_]+$")
+_SIGNS = re.compile(r"[\W\d_]+")
 _SPELLED = re.compile(r"(?<!\S)(?:[^\W\d_][\s.\-_*]+){3,}[^\W\d_](?!\S)")
 
 
 def chunks(text: str) -> list[str]:
     """Marked chunks of a text; long ones as overlapping windows of LONGEST letters."""
     text = text.lower()
-    spelled = [re.sub(r"[\W\d_]+", "", m) for m in _SPELLED.findall(text)]
+    spelled = [_SIGNS.sub("", m) for m in _SPELLED.findall(text)]
     out = []
-    for c in itertools.chain(text.split(), spelled):
+    for c in itertools.chain(text.split(), spelled):  # grows by chunks without their inner signs
         if not c.isalpha():
             c = _EDGE.sub("", c)
             if not c:
                 continue
+            if len(whole := _SIGNS.sub("", c)) < len(c):
+                spelled.append(whole)
         if len(c) <= LONGEST:
             out.append("^" + c + "$")
         else:
