@@ -96,7 +96,7 @@ def _(spark, d):
 
 @add("op_pivot", "select user_id, count(*) filter (event_type = 'click') click, count(*) filter (event_type = 'view') \"view\" from events group by 1")
 def _(spark, d):
-    return _ev(spark, d).groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count("*")).fillna(0)
+    return _ev(spark, d).groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count("event_id")).fillna(0)
 
 
 @add("op_window_rank", "select event_id, row_number() over w rn, rank() over w rk, ntile(4) over w nt from events window w as (partition by user_id order by ts, event_id)")
