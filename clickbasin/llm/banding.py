@@ -10,7 +10,15 @@ links inside a component change nothing. First every member of a bucket meets th
 member only, in an eighth of the buckets by hash; that joins large groups of near copies with a few
 pairs a member. Then the same in all buckets, for members whose component is not the smallest one's.
 Last, in buckets that still hold several components, members of different components meet where the
-packed estimate passes; this is exact and the only round with more than one pair a member and bucket.
+packed estimate passes. In buckets of up to ``SMALL`` members that is at most ``SMALL`` pairs a member.
+
+In larger buckets all members first meet the one whose shingles are the most widely held: the centre of
+a group of edited copies, if it is there, which links with most copies that link with any. After that,
+the shingles that no set of another component holds bound what a set can share: with u of them, a set
+of n links with sets of t*n to (n - u)/t - u shingles only, and with none if that range is empty; two
+sets share at most the smaller of their n - u. Members outside the bucket's largest component look for
+partners by size class within their range. These bounds are exact. What stays quadratic is a large
+group without such a centre, of sets that resemble each other just under the limit.
 """
 
 from __future__ import annotations
@@ -23,6 +31,9 @@ from .textkit import kept, mix, signed
 
 LANES, ROWS, BITS = 192, 6, 2
 
+#: Members of a bucket that are compared with each other without further bounds.
+SMALL = 32
+
 
 def tuned(limit: float, miss: float = 1e-6, most: int = 192) -> tuple[int, int]:
     """(lanes, rows): the longest bands that lose a pair at ``limit`` with probability ``miss`` at most.
@@ -104,14 +115,63 @@ def star_pairs(shared: DataFrame, roots: DataFrame | None = None) -> DataFrame:
     return rows.where("coalesce(ra, a) <> coalesce(rb, b)").select("a", "b")
 
 
-def cross_pairs(shared: DataFrame, roots: DataFrame, sigs: DataFrame, least: float, lanes: int) -> DataFrame:
-    """Pairs that share a bucket, lie in different components and whose estimate is at least ``least``."""
-    own = shared.select("key", "id").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
-    mixed = own.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("key")
-    left = kept(own.join(mixed, "key", "left_semi").join(sigs, "id"))
-    x, y = left.alias("x"), left.alias("y")
-    met = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.root") < F.col("y.root")) & (estimate(F.col("x.sig"), F.col("y.sig"), lanes) >= least))
-    return met.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
+def _mixed(shared: DataFrame, roots: DataFrame) -> DataFrame:
+    """key, id, root, members, main: the rows of buckets that hold several components, with the component of most members."""
+    own = kept(shared.select("key", "id").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id")))
+    parts = own.groupBy("key", "root").agg(F.count("*").alias("n"))
+    mixed = parts.groupBy("key").agg(F.sum("n").alias("members"), F.max(F.struct("n", "root"))["root"].alias("main"), F.min("root").alias("lo"), F.max("root").alias("hi"))
+    return kept(own.join(mixed.where("lo <> hi").select("key", "members", "main"), "key"))
+
+
+def _met(x: DataFrame, y: DataFrame, on: list[str], least: float, lanes: int, more: Column | None = None) -> DataFrame:
+    x, y = x.alias("x"), y.alias("y")
+    cond = (F.col("x.root") != F.col("y.root")) & (estimate(F.col("x.sig"), F.col("y.sig"), lanes) >= least)
+    for c in on:
+        cond &= F.col(f"x.{c}") == F.col(f"y.{c}")
+    cond &= F.lit(True) if more is None else more
+    return x.join(y, cond).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b"))
+
+
+def holdings(sets: DataFrame, roots: DataFrame) -> DataFrame:
+    """``sets``: id, s array of distinct shingles. id, n, u, spread: the size, how many shingles no set of another component holds, and by how many sets a shingle is held on average."""
+    each = sets.join(roots, "id", "left").select("id", F.coalesce("root", "id").alias("root"), F.explode("s").alias("h"))
+    by = each.groupBy("h").agg(F.count("*").alias("c"), F.min("root").alias("lo"), F.max("root").alias("hi"))
+    return each.join(by, "h").groupBy("id").agg(F.count("*").alias("n"), F.count_if(F.col("lo") == F.col("hi")).alias("u"), F.avg("c").alias("spread"))
+
+
+def size_class(n: Column) -> Column:
+    """Size classes, 32 to a doubling; never decreasing in ``n``."""
+    return F.floor(F.log2(n) * 32)
+
+
+def bounded(sets: DataFrame, roots: DataFrame, limit: float) -> DataFrame:
+    """id, n, u, lo, hi of the sets that can reach ``limit`` with a set of another component: those have lo to hi shingles."""
+    rows = holdings(sets, roots).drop("spread").withColumn("lo", F.col("n") * limit - 1e-6).withColumn("hi", (F.col("n") - F.col("u")) / limit - F.col("u") + 1e-6)
+    return rows.where("lo <= hi")
+
+
+def central_pairs(many: DataFrame, spreads: DataFrame) -> DataFrame:
+    """Each member of a bucket with the member of the largest spread, where their components differ."""
+    rows = kept(many.join(spreads.select("id", "spread"), "id").select("key", "id", "root", "spread"))
+    heads = rows.groupBy("key").agg(F.max(F.struct("spread", "id", "root")).alias("h"))
+    met = rows.join(heads, "key").where("root <> h.root")
+    return met.select(F.least("id", "h.id").alias("a"), F.greatest("id", "h.id").alias("b")).distinct()
+
+
+def cross_pairs(mixed: DataFrame, bounds: DataFrame | None, nodes: DataFrame, sigs: DataFrame, limit: float, least: float, lanes: int) -> DataFrame:
+    """Pairs that share a bucket, lie in different components, are not excluded by ``bounds`` and whose estimate is at least ``least``."""
+    few = kept(mixed.where(F.col("members") <= SMALL).select("key", "id", "root").join(sigs, "id"))
+    pairs = _met(few, few, ["key"], least, lanes, F.col("x.root") < F.col("y.root"))
+    if bounds is not None:
+        bands = nodes.join(bounds.select("id"), "id", "left_semi").select("id", "bands").dropDuplicates(["id"])
+        rows = kept(mixed.where(F.col("members") > SMALL).join(bounds, "id").join(sigs, "id").join(bands, "id"))
+        seek = rows.where("root <> main").withColumn("cls", F.explode(F.sequence(size_class(F.greatest("lo", F.lit(1))), size_class(F.greatest("hi", F.lit(1))))))
+        common = F.least(F.col("x.n") - F.col("x.u"), F.col("y.n") - F.col("y.u"))
+        fits = F.col("x.n").between(F.col("y.lo"), F.col("y.hi")) & (common >= limit * (F.col("x.n") + F.col("y.n") - common) - 1e-6)
+        fits &= (F.col("y.root") == F.col("y.main")) | (F.col("x.id") < F.col("y.id"))
+        fits &= F.array_min(F.array_intersect("x.bands", "y.bands")) == F.col("x.key")  # a pair of several buckets comes from one
+        pairs = pairs.unionByName(_met(seek, rows.withColumn("cls", size_class(F.col("n"))), ["key", "cls"], least, lanes, fits))
+    return pairs.distinct()
 
 
 def promising(pairs: DataFrame, sigs: DataFrame, least: float, lanes: int) -> DataFrame:
@@ -120,10 +180,10 @@ def promising(pairs: DataFrame, sigs: DataFrame, least: float, lanes: int) -> Da
     return pairs.join(y, "b").join(x, "a").where(estimate(F.col("sa"), F.col("sb"), lanes) >= least).select("a", "b")
 
 
-def link_components(nodes: DataFrame, confirm, limit: float, lanes: int = LANES, slack: float = 0.2) -> tuple[DataFrame, DataFrame]:
+def link_components(nodes: DataFrame, sets, confirm, limit: float, lanes: int = LANES, slack: float = 0.2) -> tuple[DataFrame, DataFrame]:
     """``nodes``: id, bands array, sig array; an id may have several equal rows. Verified edges (a, b) and components (id, root).
 
-    ``confirm(pairs)`` keeps the pairs that pass on full sets. ``slack`` is at least four standard
+    ``sets(ids)`` gives the full sets id, s; ``confirm(pairs, sets)`` keeps the pairs that pass on them. ``slack`` is at least four standard
     deviations of the estimate, so the estimate alone loses no link worth naming.
     """
     from .graph import components
@@ -133,16 +193,28 @@ def link_components(nodes: DataFrame, confirm, limit: float, lanes: int = LANES,
     least = limit - slack
 
     def verified(pairs: DataFrame) -> DataFrame:
-        return kept(confirm(kept(promising(pairs, sigs, least, lanes))))
+        near = kept(promising(pairs, sigs, least, lanes))
+        ids = near.select(F.col("a").alias("id")).unionByName(near.select(F.col("b").alias("id"))).distinct()
+        return kept(confirm(near, sets(ids)))
 
     edges = verified(star_pairs(shared.where("pmod(key, 8) = 0")))
     roots = kept(components(edges))
-    for pairs in (lambda: star_pairs(shared, roots), lambda: cross_pairs(shared, roots, sigs, least, lanes)):
-        more = kept(pairs())
-        if more.isEmpty():
-            continue
-        found = verified(more)
+
+    def contract(pairs: DataFrame) -> None:
+        nonlocal edges, roots
+        found = verified(pairs)
         if not found.isEmpty():
             edges = edges.unionByName(found)
             roots = kept(components(roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(found)))
+
+    contract(star_pairs(shared, roots))
+    mixed, bounds = _mixed(shared, roots), None
+    many = mixed.where(F.col("members") > SMALL)
+    if not many.isEmpty():
+        full = sets(many.select("id").distinct())
+        contract(central_pairs(many, holdings(full, roots)))
+        mixed = _mixed(shared, roots)
+        still = mixed.where(F.col("members") > SMALL).select("id").distinct()
+        bounds = kept(bounded(full.join(still, "id", "left_semi"), roots, limit))
+    contract(cross_pairs(mixed, bounds, nodes, sigs, limit, least, lanes))
     return edges, roots

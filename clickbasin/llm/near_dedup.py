@@ -15,7 +15,8 @@ from pyspark.sql import functions as F
 from . import banding
 from .textkit import Frames, beside, kept, read, shingle_set, signed, small_batches
 
-LIMIT_NUM, LIMIT_DEN = 85, 100
+#: Similarity of linked documents, and 4.3 standard deviations of the estimate below it.
+LIMIT_NUM, LIMIT_DEN, SLACK = 85, 100, 0.13
 
 
 def signatures(batches: Frames) -> Frames:
@@ -53,12 +54,11 @@ def near_components(docs: DataFrame, num: int = LIMIT_NUM, den: int = LIMIT_DEN)
     own = kept(base.where("n > 0 and doc_id is not null").select("doc_id", "k1", "k2", "n").join(classes, ["k1", "k2", "n"]).select("doc_id", "rep"))
     nodes = base.join(own.where("doc_id = rep").select("doc_id").distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("id"), "bands", "sig")
 
-    def confirm(pairs: DataFrame) -> DataFrame:
-        ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-        some = beside(docs, ids, "doc_id", "left_semi").mapInPandas(full_sets, "id bigint, s array<bigint>").dropDuplicates(["id"])
-        return confirm_sets(pairs, kept(some), num, den)
+    def sets(ids: DataFrame) -> DataFrame:
+        some = beside(docs, ids.withColumnRenamed("id", "doc_id"), "doc_id", "left_semi").mapInPandas(full_sets, "id bigint, s array<bigint>")
+        return kept(some.dropDuplicates(["id"]))
 
-    _, roots = banding.link_components(nodes, confirm, num / den)
+    _, roots = banding.link_components(nodes, sets, lambda pairs, full: confirm_sets(pairs, full, num, den), num / den, slack=SLACK)
     found = own.join(roots.select(F.col("id").alias("rep"), "root"), "rep", "left").groupBy("doc_id").agg(F.min(F.coalesce("root", "rep")).alias("root"))
     out = base.select("doc_id", F.col("n").alias("n_shingles")).join(found, "doc_id", "left")
     out = out.select("doc_id", "n_shingles", F.coalesce("root", "doc_id").alias("component_id"))

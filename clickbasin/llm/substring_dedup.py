@@ -70,15 +70,14 @@ def passage_classes(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     base = kept(docs.mapInPandas(_occurrences(min_words), "doc_id bigint, para int, id bigint, bands array<bigint>, sig array<bigint>"))
     spots = kept(base.select("doc_id", "para", "id").distinct())
 
-    def confirm(pairs: DataFrame) -> DataFrame:
-        ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
+    def sets(ids: DataFrame) -> DataFrame:
         firsts = spots.join(ids, "id", "left_semi").groupBy("id").agg(F.min(F.struct("doc_id", "para")).alias("at"))
         chosen = firsts.groupBy(F.col("at.doc_id").alias("doc_id")).agg(F.collect_set("at.para").alias("paras"))
         some = beside(docs, chosen, "doc_id").mapInPandas(_sets(min_words), "id bigint, s array<bigint>")
-        return confirm_sets(pairs, kept(some.dropDuplicates(["id"])), LIMIT_NUM, LIMIT_DEN)
+        return kept(some.join(ids, "id", "left_semi").dropDuplicates(["id"]))
 
     nodes = base.where("bands is not null").select("id", "bands", "sig")
-    _, roots = banding.link_components(nodes, confirm, LIMIT_NUM / LIMIT_DEN, LANES, slack=0.2)
+    _, roots = banding.link_components(nodes, sets, lambda pairs, full: confirm_sets(pairs, full, LIMIT_NUM, LIMIT_DEN), LIMIT_NUM / LIMIT_DEN, LANES, slack=0.2)
     where = kept(spots.join(roots, "id", "left").select("doc_id", "para", F.coalesce("root", "id").alias("root")))
     first = where.groupBy("root").agg(F.min(F.struct("doc_id", "para")).alias("at"), F.count("*").alias("spots"))
     first = first.select("root", F.col("at.doc_id").alias("first_doc"), F.col("at.para").alias("first_para"), "spots")

@@ -94,6 +94,46 @@ def test_near_dedup_equals_brute_force(spark):
     assert near_dedup.near_components(documents(spark, texts).limit(0)).count() == 0
 
 
+def test_large_group_just_under_the_limit(spark):
+    """A bucket of many members: some within the limit of the first, most too far from all, two alike far from the first."""
+    rng, base = np.random.default_rng(4), prose(11, 200).split()
+    texts = []
+    for i in range(90):
+        w = list(base)
+        for at in rng.choice(200, (0, 1, 2, 4, 5, 6)[i % 6], replace=False):
+            w[at] = f"own{i}x{at}"
+        texts.append(" ".join(w))
+    texts += [texts[5] + " more", texts[4].replace("own4x", "again4x", 1)]
+    sets = []
+    for t in texts:
+        w = words(t)
+        sets.append({tuple(w[i : i + 5]) for i in range(len(w) - 4)})
+    near = {(a, b) for a in range(len(texts)) for b in range(a + 1, len(texts)) if 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])}
+    root = list(range(len(texts)))
+    for _ in texts:
+        for a, b in near:
+            root[a] = root[b] = min(root[a], root[b])
+    assert len(set(root)) > 20 and near
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.near_components(documents(spark, texts)).collect()}
+    assert [got[i] for i in range(len(texts))] == root
+
+
+def test_bounds_lose_no_link(spark):
+    rng = np.random.default_rng(9)
+    pool = [set(rng.choice(60, int(rng.integers(8, 50)), replace=False).tolist()) for _ in range(60)]
+    pool += [s - {min(s)} for s in pool[:20]] + [s | {1000 + i} for i, s in enumerate(pool[:20])]
+    df = spark.createDataFrame([(i, sorted(s)) for i, s in enumerate(pool)], "id bigint, s array<bigint>")
+    roots = spark.createDataFrame([(i, i) for i in range(len(pool))], "id bigint, root bigint")
+    rows = {r["id"]: r for r in banding.bounded(df, roots, 0.8).collect()}
+    count = collections.Counter(h for s in pool for h in s)
+    for i, r in rows.items():
+        assert (r["n"], r["u"]) == (len(pool[i]), sum(count[h] == 1 for h in pool[i]))
+    for a in range(len(pool)):
+        for b in range(len(pool)):
+            if a != b and 5 * len(pool[a] & pool[b]) >= 4 * len(pool[a] | pool[b]):
+                assert rows[a]["lo"] <= len(pool[b]) <= rows[a]["hi"]
+
+
 def test_tuned_bands_reach_recall():
     for limit in (0.8, 0.85):
         lanes, rows = banding.tuned(limit)
