@@ -140,8 +140,8 @@ def holdings(sets: DataFrame, roots: DataFrame) -> DataFrame:
 
 
 def size_class(n: Column) -> Column:
-    """Size classes, 32 to a doubling; never decreasing in ``n``."""
-    return F.floor(F.log2(n) * 32)
+    """Size classes, four to a doubling, so that a range of partners spans few of them; never decreasing in ``n``."""
+    return F.floor(F.log2(n) * 4)
 
 
 def bounded(sets: DataFrame, roots: DataFrame, limit: float) -> DataFrame:
