@@ -27,7 +27,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .textkit import kept, mix, signed
+from .textkit import kept, mix, release, signed
 
 LANES, ROWS, BITS = 192, 6, 2
 
@@ -195,7 +195,9 @@ def link_components(nodes: DataFrame, sets, confirm, limit: float, lanes: int =
     def verified(pairs: DataFrame) -> DataFrame:
         near = kept(promising(pairs, sigs, least, lanes))
         ids = near.select(F.col("a").alias("id")).unionByName(near.select(F.col("b").alias("id"))).distinct()
-        return kept(confirm(near, sets(ids)))
+        links = kept(confirm(near, sets(ids)))
+        release(nodes.sparkSession)
+        return links
 
     edges = verified(star_pairs(shared.where("pmod(key, 8) = 0")))
     roots = kept(components(edges))
@@ -214,6 +216,7 @@ def link_components(nodes: DataFrame, sets, confirm, limit: float, lanes: int =
         full = sets(many.select("id").distinct())
         contract(central_pairs(many, holdings(full, roots)))
         mixed = _mixed(shared, roots)
+        release(nodes.sparkSession)
         still = mixed.where(F.col("members") > SMALL).select("id").distinct()
         bounds = kept(bounded(full.join(still, "id", "left_semi"), roots, limit))
     contract(cross_pairs(mixed, bounds, nodes, sigs, limit, least, lanes))

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textkit import kept
+from .textkit import kept, release
 
 
 def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
@@ -26,6 +26,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
         if not seen[0]:
             break
         e = kept(_small_star(_large_star(e)))
+        release(edges.sparkSession)
         now = _checksum(e)
         if now == seen:
             break

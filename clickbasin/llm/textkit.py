@@ -74,6 +74,11 @@ def kept(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def release(spark: SparkSession) -> None:
+    """Asks the driver to collect plans that nothing refers to, whereupon Spark removes the shuffle files of finished steps."""
+    spark.sparkContext._jvm.System.gc()
+
+
 def beside(rows: DataFrame, small: DataFrame, on: str, how: str = "inner", most: int = 500_000) -> DataFrame:
     """Joins ``rows`` with the distinct keys of ``small``, which is broadcast up to ``most`` rows, so that long rows are not shuffled; beyond that both are."""
     small = kept(small)
