@@ -52,7 +52,8 @@ def near_components(docs: DataFrame, num: int = LIMIT_NUM, den: int = LIMIT_DEN)
     base = kept(docs.mapInPandas(signatures, "doc_id bigint, n bigint, k1 bigint, k2 bigint, bands array<bigint>, sig array<bigint>"))
     classes = base.where("n > 0 and doc_id is not null").groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"))
     own = kept(base.where("n > 0 and doc_id is not null").select("doc_id", "k1", "k2", "n").join(classes, ["k1", "k2", "n"]).select("doc_id", "rep"))
-    nodes = base.join(own.where("doc_id = rep").select("doc_id").distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("id"), "bands", "sig")
+    reps = base.join(own.where("doc_id = rep").select("doc_id").distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    nodes = kept(reps.select(F.col("doc_id").alias("id"), "bands", "sig"))
 
     def sets(ids: DataFrame) -> DataFrame:
         some = beside(docs, ids.withColumnRenamed("id", "doc_id"), "doc_id", "left_semi").mapInPandas(full_sets, "id bigint, s array<bigint>")

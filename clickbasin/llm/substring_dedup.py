@@ -76,7 +76,7 @@ def passage_classes(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
         some = beside(docs, chosen, "doc_id").mapInPandas(_sets(min_words), "id bigint, s array<bigint>")
         return kept(some.join(ids, "id", "left_semi").dropDuplicates(["id"]))
 
-    nodes = base.where("bands is not null").select("id", "bands", "sig")
+    nodes = kept(base.where("bands is not null").select("id", "bands", "sig").dropDuplicates(["id"]))  # each task sends a class once
     _, roots = banding.link_components(nodes, sets, lambda pairs, full: confirm_sets(pairs, full, LIMIT_NUM, LIMIT_DEN), LIMIT_NUM / LIMIT_DEN, LANES, slack=0.2)
     where = kept(spots.join(roots, "id", "left").select("doc_id", "para", F.coalesce("root", "id").alias("root")))
     first = where.groupBy("root").agg(F.min(F.struct("doc_id", "para")).alias("at"), F.count("*").alias("spots"))
