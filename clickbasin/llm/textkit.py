@@ -69,14 +69,14 @@ def shared_dir(spark: SparkSession) -> None:
 
 
 def kept(df: DataFrame) -> DataFrame:
-    """Writes ``df`` to the shared checkpoint folder, which cuts its lineage and survives lost executors."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
-
+    """Writes ``df`` to the shared checkpoint folder, which cuts its lineage and survives lost executors.
 
-def release(spark: SparkSession) -> None:
-    """Asks the driver to collect plans that nothing refers to, whereupon Spark removes the shuffle files of finished steps."""
-    spark.sparkContext._jvm.System.gc()
+    The driver then collects plans that nothing refers to, whereupon Spark removes the shuffle files of finished steps.
+    """
+    shared_dir(df.sparkSession)
+    out = df.checkpoint(eager=True)
+    df.sparkSession.sparkContext._jvm.System.gc()
+    return out
 
 
 def beside(rows: DataFrame, small: DataFrame, on: str, how: str = "inner", most: int = 500_000) -> DataFrame:
