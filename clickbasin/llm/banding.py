@@ -12,8 +12,8 @@ pairs a member. Then the same in all buckets, for members whose component is not
 Last, in buckets that still hold several components, members of different components meet where the
 packed estimate passes. In buckets of up to ``SMALL`` members that is at most ``SMALL`` pairs a member.
 
-In larger buckets all members first meet the one whose shingles are the most widely held: the centre of
-a group of edited copies, if it is there, which links with most copies that link with any. After that,
+In larger buckets all members first meet the one with the largest share of shingles that other
+components hold too: the centre of a group of edited copies, if it is there, which links with most copies that link with any. After that,
 the shingles that no set of another component holds bound what a set can share: with u of them, a set
 of n links with sets of t*n to (n - u)/t - u shingles only, and with none if that range is empty; two
 sets share at most the smaller of their n - u. Members outside the bucket's largest component look for
@@ -133,10 +133,14 @@ def _met(x: DataFrame, y: DataFrame, on: list[str], least: float, lanes: int, mo
 
 
 def holdings(sets: DataFrame, roots: DataFrame) -> DataFrame:
-    """``sets``: id, s array of distinct shingles. id, n, u, spread: the size, how many shingles no set of another component holds, and by how many sets a shingle is held on average."""
+    """``sets``: id, s array of distinct shingles. id, n, u: the size, and how many shingles no set of another component holds.
+
+    Only those shingles, which the aggregate over all leaves, meet the sets again.
+    """
     each = sets.join(roots, "id", "left").select("id", F.coalesce("root", "id").alias("root"), F.explode("s").alias("h"))
-    by = each.groupBy("h").agg(F.count("*").alias("c"), F.min("root").alias("lo"), F.max("root").alias("hi"))
-    return each.join(by, "h").groupBy("id").agg(F.count("*").alias("n"), F.count_if(F.col("lo") == F.col("hi")).alias("u"), F.avg("c").alias("spread"))
+    by = each.groupBy("h").agg(F.min("root").alias("lo"), F.max("root").alias("hi"))
+    own = each.join(by.where("lo = hi").select("h"), "h").groupBy("id").agg(F.count("*").alias("u"))
+    return sets.select("id", F.size("s").cast("bigint").alias("n")).join(own, "id", "left").select("id", "n", F.coalesce("u", F.lit(0)).alias("u"))
 
 
 def size_class(n: Column) -> Column:
@@ -146,14 +150,14 @@ def size_class(n: Column) -> Column:
 
 def bounded(sets: DataFrame, roots: DataFrame, limit: float) -> DataFrame:
     """id, n, u, lo, hi of the sets that can reach ``limit`` with a set of another component: those have lo to hi shingles."""
-    rows = holdings(sets, roots).drop("spread").withColumn("lo", F.col("n") * limit - 1e-6).withColumn("hi", (F.col("n") - F.col("u")) / limit - F.col("u") + 1e-6)
+    rows = holdings(sets, roots).withColumn("lo", F.col("n") * limit - 1e-6).withColumn("hi", (F.col("n") - F.col("u")) / limit - F.col("u") + 1e-6)
     return rows.where("lo <= hi")
 
 
-def central_pairs(many: DataFrame, spreads: DataFrame) -> DataFrame:
-    """Each member of a bucket with the member of the largest spread, where their components differ."""
-    rows = kept(many.join(spreads.select("id", "spread"), "id").select("key", "id", "root", "spread"))
-    heads = rows.groupBy("key").agg(F.max(F.struct("spread", "id", "root")).alias("h"))
+def central_pairs(many: DataFrame, held: DataFrame) -> DataFrame:
+    """Each member of a bucket with the member whose shingles other components hold the most, where their components differ; of equals, the largest set."""
+    rows = kept(many.join(held, "id").select("key", "id", "root", "n", (1 - F.col("u") / F.col("n")).alias("shared")))
+    heads = rows.groupBy("key").agg(F.max(F.struct("shared", "n", "id", "root")).alias("h"))
     met = rows.join(heads, "key").where("root <> h.root")
     return met.select(F.least("id", "h.id").alias("a"), F.greatest("id", "h.id").alias("b")).distinct()
 
