@@ -1,7 +1,8 @@
 """Repeated passages across documents: paragraph MinHash banding, exact verification, components.
 
-A paragraph is a line of a text; those of ``min_words`` words or more take part. Equal shingle sets
-are one class, known by 64 bits of the set, and classes link at a Jaccard similarity of 0.8 or more
+A paragraph is a line of ``min_words`` words or more, or a block of consecutive shorter lines, which
+ends at an empty line, at a long one and at the ends of the text; blocks of ``min_words`` words or more
+take part, so line breaks hide no paragraph. It is numbered by its first line. Equal shingle sets are one class, known by 64 bits of the set, and classes link at a Jaccard similarity of 0.8 or more
 on five-word shingles. Of each component the first occurrence by (doc_id, paragraph) stays; later
 ones, in the same document too, are removed.
 
@@ -26,10 +27,19 @@ LANES, ROWS = banding.tuned(LIMIT_NUM / LIMIT_DEN, miss=1e-5, most=128)
 
 
 def long_paragraphs(text: str | None, min_words: int = MIN_WORDS):
-    """(number, shingle set) of each paragraph that is long enough."""
-    for no, line in enumerate(text.split("\n") if isinstance(text, str) else ()):
-        if len(line) >= 2 * min_words - 1 and len(line.encode("utf-8", "surrogatepass").split()) >= min_words:
-            yield no, shingle_set(line)
+    """(first line, last line, shingle set) of each paragraph that is long enough."""
+    block, size = [], 0
+    for no, line in enumerate([*text.split("\n"), ""] if isinstance(text, str) else ()):  # the empty line closes the last block
+        n = len(line.encode("utf-8", "surrogatepass").split())
+        if 0 < n < min_words:
+            block.append(line)
+            size += n
+            continue
+        if size >= min_words:
+            yield no - len(block), no - 1, shingle_set("\n".join(block))
+        if n:
+            yield no, no, shingle_set(line)
+        block, size = [], 0
 
 
 def _occurrences(min_words: int):
@@ -40,16 +50,16 @@ def _occurrences(min_words: int):
         for b in batches:
             out = []
             for d, t in zip(b["doc_id"], b["text"], strict=True):
-                for no, s in long_paragraphs(t, min_words):
+                for no, last, s in long_paragraphs(t, min_words):
                     key = banding.set_key(s)[0]
                     if key in seen:
-                        out.append((d, no, key, None, None))
+                        out.append((d, no, last, key, None, None))
                         continue
                     if len(seen) < SEEN:
                         seen.add(key)
                     best = banding.minima(s, LANES)
-                    out.append((d, no, key, banding.band_keys(best, ROWS), banding.packed(best)))
-            yield pd.DataFrame(out, columns=["doc_id", "para", "id", "bands", "sig"])
+                    out.append((d, no, last, key, banding.band_keys(best, ROWS), banding.packed(best)))
+            yield pd.DataFrame(out, columns=["doc_id", "para", "last", "id", "bands", "sig"])
 
     return run
 
@@ -57,18 +67,18 @@ def _occurrences(min_words: int):
 def _sets(min_words: int):
     def run(batches: Frames) -> Frames:
         for b in batches:
-            out = [(banding.set_key(s)[0], signed(s)) for t, chosen in zip(b["text"], b["paras"], strict=True) for no, s in long_paragraphs(t, min_words) if no in set(chosen)]
+            out = [(banding.set_key(s)[0], signed(s)) for t, chosen in zip(b["text"], b["paras"], strict=True) for no, _, s in long_paragraphs(t, min_words) if no in set(chosen)]
             yield pd.DataFrame(out, columns=["id", "s"])
 
     return run
 
 
 def passage_classes(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """doc_id, para, root, first_doc, first_para, spots: every long paragraph with its component's first place and size."""
+    """doc_id, para, last, root, first_doc, first_para, spots: every long paragraph with its component's first place and size."""
     small_batches(docs.sparkSession)
     docs = docs.select("doc_id", "text").where("doc_id is not null")
-    base = kept(docs.mapInPandas(_occurrences(min_words), "doc_id bigint, para int, id bigint, bands array<bigint>, sig array<bigint>"))
-    spots = kept(base.select("doc_id", "para", "id").distinct())
+    base = kept(docs.mapInPandas(_occurrences(min_words), "doc_id bigint, para int, last int, id bigint, bands array<bigint>, sig array<bigint>"))
+    spots = kept(base.select("doc_id", "para", "last", "id").distinct())
 
     def sets(ids: DataFrame) -> DataFrame:
         firsts = spots.join(ids, "id", "left_semi").groupBy("id").agg(F.min(F.struct("doc_id", "para")).alias("at"))
@@ -78,7 +88,7 @@ def passage_classes(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
 
     nodes = kept(base.where("bands is not null").select("id", "bands", "sig").dropDuplicates(["id"]))  # each task sends a class once
     _, roots = banding.link_components(nodes, sets, lambda pairs, full: confirm_sets(pairs, full, LIMIT_NUM, LIMIT_DEN), LIMIT_NUM / LIMIT_DEN, LANES, slack=0.2)
-    where = kept(spots.join(roots, "id", "left").select("doc_id", "para", F.coalesce("root", "id").alias("root")))
+    where = kept(spots.join(roots, "id", "left").select("doc_id", "para", "last", F.coalesce("root", "id").alias("root")))
     first = where.groupBy("root").agg(F.min(F.struct("doc_id", "para")).alias("at"), F.count("*").alias("spots"))
     first = first.select("root", F.col("at.doc_id").alias("first_doc"), F.col("at.para").alias("first_para"), "spots")
     return where.join(first, "root")
@@ -87,7 +97,7 @@ def passage_classes(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
 def drop_repeats(docs: DataFrame, min_words: int = MIN_WORDS, classes: DataFrame | None = None) -> DataFrame:
     """``docs`` without later occurrences of a repeated passage; every row stays."""
     classes = passage_classes(docs, min_words) if classes is None else classes
-    gone = classes.where("not (doc_id = first_doc and para = first_para)").groupBy(F.col("doc_id").alias("_d")).agg(F.collect_set("para").alias("_gone"))
+    gone = classes.where("not (doc_id = first_doc and para = first_para)").groupBy(F.col("doc_id").alias("_d")).agg(F.array_distinct(F.flatten(F.collect_list(F.sequence("para", "last")))).alias("_gone"))
     cut = docs.withColumn("_lines", F.split("text", "\n")).join(gone, F.col("doc_id") == F.col("_d"), "left")
     left = F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), F.col("_gone"))
     text = F.when(F.col("_gone").isNull(), F.col("text")).otherwise(F.array_join(F.transform(left, lambda i: F.element_at("_lines", i + 1)), "\n"))

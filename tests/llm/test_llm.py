@@ -150,6 +150,18 @@ def test_substring_dedup(spark):
     assert rep[1]["component_id"] == 0 and rep[2]["component_id"] == 0 and rep[5]["component_id"] == 5 and rep[2]["n_removed"] == 1
 
 
+def test_substring_dedup_joins_short_lines(spark):
+    p = prose(15, 90).split()
+    lines = lambda w, *at: "\n".join(" ".join(w[a:b]) for a, b in zip((0, *at), (*at, len(w)), strict=True))
+    copy, near = lines(p, 38, 62, 71), lines(["new", *p[1:45], "new", *p[46:]], 20, 45)
+    d = documents(spark, [copy, copy, f"head\n\n{near}\n\nend", " ".join(p), lines(prose(16, 80).split(), 40)])
+    rep = {r["doc_id"]: r for r in substring_dedup.report(d).collect()}
+    assert [rep[i]["n_repeated"] > 0 for i in range(5)] == [True, True, True, True, False]
+    assert [rep[i]["component_id"] for i in range(5)] == [0, 0, 0, 0, 4]
+    out = {r["doc_id"]: r["text"] for r in substring_dedup.drop_repeats(d).collect()}
+    assert out[0] == copy and out[1] == "" and out[2] == "head\n\n\nend" and out[3] == "" and out[4] == lines(prose(16, 80).split(), 40)
+
+
 def test_line_dedup(spark):
     d = documents(spark, ["a\nb\nc\nd", "x\na\nb\nc\nd\ny", None, "", "a\nb", "\n\n\n\n", "q\nq\nq\nq"])
     out = {r["doc_id"]: r["text"] for r in line_dedup.drop_lines(d).collect()}
