@@ -4,7 +4,8 @@ A paragraph is a line of ``min_words`` words or more, or a block of consecutive
 ends at an empty line, at a long one and at the ends of the text; blocks of ``min_words`` words or more
 take part, so line breaks hide no paragraph. It is numbered by its first line. Equal shingle sets are one class, known by 64 bits of the set, and classes link at a Jaccard similarity of 0.8 or more
 on five-word shingles. Of each component the first occurrence by (doc_id, paragraph) stays; later
-ones, in the same document too, are removed.
+ones, in the same document too, are removed. Runs of ``min_words`` equal words inside differing
+paragraphs, or across them, are found by ``runs`` and cut as well, the first place stays.
 
 Null and empty texts have no paragraph. Rows that repeat a doc_id are one document: their equal
 paragraphs are the same occurrence. A row with a null doc_id takes no part and keeps its text. An
@@ -20,6 +21,7 @@ from pyspark.sql import functions as F
 from . import banding
 from .graph import components
 from .near_dedup import confirm_sets
+from .runs import cut_texts, repeated_runs
 from .textkit import Frames, beside, kept, read, shingle_set, signed, small_batches
 
 MIN_WORDS, LIMIT_NUM, LIMIT_DEN, SEEN = 50, 4, 5, 500_000
@@ -94,21 +96,32 @@ def passage_classes(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     return where.join(first, "root")
 
 
+def passage_runs(docs: DataFrame, classes: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+    """Runs of ``min_words`` words or more that stand elsewhere too, in paragraphs that do not link as a whole as well: see ``runs.repeated_runs``."""
+    lines = classes.where("spots > 1").withColumn("no", F.explode(F.sequence("para", "last")))
+    lines = lines.groupBy("doc_id").agg(F.collect_set("no").alias("again"), F.collect_set(F.expr("case when not (doc_id = first_doc and para = first_para) then no end")).alias("gone"))
+    texts = docs.where("doc_id is not null").select("doc_id", "text", F.xxhash64("text").alias("key"))
+    return repeated_runs(texts, lines, min_words)
+
+
 def drop_repeats(docs: DataFrame, min_words: int = MIN_WORDS, classes: DataFrame | None = None) -> DataFrame:
     """``docs`` without later occurrences of a repeated passage; every row stays."""
-    classes = passage_classes(docs, min_words) if classes is None else classes
+    classes = kept(passage_classes(docs, min_words) if classes is None else classes)
     gone = classes.where("not (doc_id = first_doc and para = first_para)").groupBy(F.col("doc_id").alias("_d")).agg(F.array_distinct(F.flatten(F.collect_list(F.sequence("para", "last")))).alias("_gone"))
-    cut = docs.withColumn("_lines", F.split("text", "\n")).join(gone, F.col("doc_id") == F.col("_d"), "left")
-    left = F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), F.col("_gone"))
-    text = F.when(F.col("_gone").isNull(), F.col("text")).otherwise(F.array_join(F.transform(left, lambda i: F.element_at("_lines", i + 1)), "\n"))
-    return cut.withColumn("text", text).select(*docs.columns)
+    runs = passage_runs(docs, classes, min_words).where("size(spans) > 0").groupBy(F.col("doc_id").alias("_d")).agg(F.collect_list(F.struct("key", "spans")).alias("_runs"))
+    marked = docs.join(gone.join(runs, "_d", "full"), F.col("doc_id") == F.col("_d"), "left").withColumn("_key", F.xxhash64("text"))
+    marked = marked.withColumn("_spans", F.expr("get(filter(_runs, r -> r.key = _key), 0).spans"))
+    some = F.col("_gone").isNotNull() | F.col("_spans").isNotNull()
+    left = cut_texts(F.when(some, F.col("text")), F.col("_gone"), F.col("_spans"))
+    return marked.withColumn("text", F.when(some, left).otherwise(F.col("text"))).select(*docs.columns)
 
 
 def report(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """One row a document: its repeated and removed passages, where their first places are, and its component.
 
     ``component_id`` is the smallest doc_id reachable over shared passages (its own, if it shares none);
-    ``passage_ids`` are the components of its repeated passages.
+    ``passage_ids`` are the components of its repeated paragraphs, ``removed`` its removed paragraphs. The
+    counts also hold runs that reach beyond such paragraphs.
     """
     classes = kept(passage_classes(docs, min_words))
     again = classes.where("spots > 1")
@@ -119,13 +132,18 @@ def report(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
         F.array_sort(F.collect_set(F.expr("case when not (doc_id = first_doc and para = first_para) then para end"))).alias("removed"),
         F.array_sort(F.collect_set("first_doc")).alias("first_docs"),
     )
-    roots = components(again.where("doc_id <> first_doc").select(F.col("doc_id").alias("a"), F.col("first_doc").alias("b")))
-    out = docs.select("doc_id").join(own, "doc_id", "left").join(roots.withColumnRenamed("id", "doc_id"), "doc_id", "left")
+    runs = passage_runs(docs, classes, min_words)
+    more = runs.groupBy("doc_id").agg(F.sum("n_runs").alias("n_runs"), F.sum("n_cut").alias("n_cut"), F.array_distinct(F.flatten(F.collect_list("firsts"))).alias("firsts"))
+    links = again.select(F.col("doc_id").alias("a"), F.col("first_doc").alias("b")).unionByName(runs.select(F.col("doc_id").alias("a"), F.explode("firsts").alias("b")))
+    roots = components(links.where("a <> b"))
+    out = docs.select("doc_id").join(own.join(more, "doc_id", "full"), "doc_id", "left").join(roots.withColumnRenamed("id", "doc_id"), "doc_id", "left")
     none = F.array().cast("array<bigint>")
+    total = lambda *names: sum((F.coalesce(n, F.lit(0)) for n in names), F.lit(0).cast("bigint"))
     return out.select(
-        "doc_id", F.coalesce("n_repeated", F.lit(0)).alias("n_repeated"), F.coalesce("n_removed", F.lit(0)).alias("n_removed"),
+        "doc_id", total("n_repeated", "n_runs").alias("n_repeated"), total("n_removed", "n_cut").alias("n_removed"),
         F.coalesce("root", "doc_id").alias("component_id"), F.coalesce("passage_ids", none).alias("passage_ids"),
-        F.coalesce("removed", F.array().cast("array<int>")).alias("removed"), F.coalesce("first_docs", none).alias("first_docs"),
+        F.coalesce("removed", F.array().cast("array<int>")).alias("removed"),
+        F.array_sort(F.array_union(F.coalesce("first_docs", none), F.coalesce("firsts", none))).alias("first_docs"),
     )
 
 

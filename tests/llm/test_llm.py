@@ -8,7 +8,7 @@ import zlib
 import numpy as np
 import pytest
 
-from clickbasin.llm import banding, bpe, graph, jpeg, line_dedup, lm, media, near_dedup, packing, quality, substring_dedup, topk_search, toxicity
+from clickbasin.llm import banding, bpe, graph, jpeg, line_dedup, lm, media, near_dedup, packing, quality, runs, substring_dedup, topk_search, toxicity
 from clickbasin.llm.textkit import words
 
 ODD = [None, "", " ", "a", "\n\n\n", "Hello  WORLD's é́ <|endoftext|> x1234!! ΑΣ", "x" * 3000, "tab\tand\x1cmore", "İ ǅ ½ 中文字 🎉"]
@@ -162,6 +162,29 @@ def test_substring_dedup_joins_short_lines(spark):
     assert out[0] == copy and out[1] == "" and out[2] == "head\n\n\nend" and out[3] == "" and out[4] == lines(prose(16, 80).split(), 40)
 
 
+def test_substring_dedup_finds_runs_inside_lines(spark):
+    r, wrap = prose(21, 60), [prose(30 + i, 40) for i in range(4)]
+    broken = " ".join(r.split()[:22]) + "\n" + " ".join(r.split()[22:])
+    texts = [f"{wrap[0]} {r} {wrap[1]}", f"{wrap[2]} {r.upper()} {wrap[3]}", f"{prose(40, 30)}\n{broken} tail", " ".join(r.split()[:49]), "spam " * 200, None]
+    rep = {x["doc_id"]: x for x in substring_dedup.report(documents(spark, texts)).collect()}
+    assert [rep[i]["component_id"] for i in range(6)] == [0, 0, 0, 3, 4, 5] and [rep[i]["n_removed"] for i in range(6)] == [0, 1, 1, 0, 1, 0]
+    assert rep[0]["n_repeated"] == 1 and rep[3]["n_repeated"] == 0 and rep[2]["first_docs"] == [0]
+    out = {x["doc_id"]: x["text"] for x in substring_dedup.drop_repeats(documents(spark, texts)).collect()}
+    assert out == {0: texts[0], 1: f"{wrap[2]} {wrap[3]}", 2: f"{prose(40, 30)}\ntail", 3: texts[3], 4: ("spam " * 50).strip(), 5: None}
+
+
+def test_anchors_lose_no_window():
+    rng = np.random.default_rng(12)
+    text = " ".join(f"v{int(k)}" for k in rng.integers(0, 3, 400))
+    for n in (7, 50):
+        for at in (0, 13, 300):
+            part = runs.anchored(" ".join(text.split()[at : at + n]), n)
+            whole = runs.anchored(text, n)
+            assert (whole[1][at], whole[2][at]) == (part[1][0], part[2][0])
+        w = text.split()
+        assert len(set(runs.anchored(text, n)[2].tolist())) == len({tuple(w[i : i + n]) for i in range(len(w) - n + 1)})
+
+
 def test_line_dedup(spark):
     d = documents(spark, ["a\nb\nc\nd", "x\na\nb\nc\nd\ny", None, "", "a\nb", "\n\n\n\n", "q\nq\nq\nq"])
     out = {r["doc_id"]: r["text"] for r in line_dedup.drop_lines(d).collect()}
