@@ -66,9 +66,9 @@ def near_components(docs: DataFrame, num: int = LIMIT_NUM, den: int = LIMIT_DEN)
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
-def drop_near(docs: DataFrame) -> DataFrame:
+def drop_near(docs: DataFrame, num: int = LIMIT_NUM, den: int = LIMIT_DEN) -> DataFrame:
     """The rows of ``docs`` that stand for their group: the smallest doc_id of each component."""
-    gone = near_components(docs).where("not kept").select("doc_id").distinct()
+    gone = near_components(docs, num, den).where("not kept").select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
 
 

@@ -94,6 +94,17 @@ def test_near_dedup_equals_brute_force(spark):
     assert near_dedup.near_components(documents(spark, texts).limit(0)).count() == 0
 
 
+def test_near_stage_links_from_four_fifths(spark):
+    import corpus_pipeline
+
+    base = prose(50, 104).split()  # 100 shingles; one changed word spoils five of them
+    near = [("new1" if i == 20 else "new2" if i == 60 else w) for i, w in enumerate(base)]  # 90 of 110: 0.818
+    far = [("new3" if i in (15, 40, 80) else w) for i, w in enumerate(base)]  # 85 of 115 at most: 0.739
+    d = documents(spark, [" ".join(w) for w in (base, near, far)])
+    assert {r["doc_id"] for r in corpus_pipeline.near_stage(spark, d, "").collect()} == {0, 2}
+    assert near_dedup.drop_near(d).count() == 3
+
+
 def test_large_group_just_under_the_limit(spark):
     """A bucket of many members: some within the limit of the first, most too far from all, two alike far from the first."""
     rng, base = np.random.default_rng(4), prose(11, 200).split()
