@@ -1,24 +1,22 @@
-"""b-bit MinHash signatures, bands, and candidate links that never list all pairs of a group.
-
-192 minima over 32-bit permuted shingle hashes make 32 bands of 6 rows: a pair of similarity 0.85
-shares no band with probability (1 - 0.85^6)^32 = 2.6e-7. Only the two low bits of each minimum are
-kept, packed in six 64-bit words. With C = 1/4 the chance that unrelated minima agree, the estimate
-(matches / 192 - C) / (1 - C) has a standard deviation of at most 0.05.
-
-Candidates come in three rounds, each verified on full sets and contracted before the next, since
-links inside a component change nothing. First every member of a bucket meets the bucket's smallest
-member only, in an eighth of the buckets by hash; that joins large groups of near copies with a few
-pairs a member. Then the same in all buckets, for members whose component is not the smallest one's.
-Last, in buckets that still hold several components, members of different components meet where the
-packed estimate passes. In buckets of up to ``SMALL`` members that is at most ``SMALL`` pairs a member.
-
-In larger buckets all members first meet the one with the largest share of shingles that other
-components hold too: the centre of a group of edited copies, if it is there, which links with most copies that link with any. After that,
-the shingles that no set of another component holds bound what a set can share: with u of them, a set
-of n links with sets of t*n to (n - u)/t - u shingles only, and with none if that range is empty; two
-sets share at most the smaller of their n - u. Members outside the bucket's largest component look for
-partners by size class within their range. These bounds are exact. What stays quadratic is a large
-group without such a centre, of sets that resemble each other just under the limit.
+"""b-bit MinHash signatures, bands, and components of linked sets that never list all pairs of a group.
+
+Minima over 32-bit permuted shingle hashes make bands, tuned so that a pair at the limit shares none
+with probability 1e-5 at most. Only the two low bits of each minimum are kept, 32 to a word. With C =
+1/4 the chance that unrelated minima agree, the estimate is (matches / lanes - C) / (1 - C).
+
+Nodes are distinct sets, and links inside a component change nothing, so candidates come in two
+rounds, each confirmed on full sets. In the first every set meets one other: of each bucket the head
+is the member that most other sets meet in any bucket, the likely centre of a group of edited copies,
+and a set meets the head that most of its buckets name. That joins most of a group, however large,
+with one pair a set. The second round is in buckets that still hold several components. There the
+members outside the component of most members, the outsiders, meet all members of other components.
+
+With at most ``FEW`` outsiders in a bucket that is at most ``FEW`` pairs a member. With more, shingles
+that no set of another component holds bound what a set can share: with u of them, a set of n links
+with sets of t*n to (n - u)/t - u shingles only, and with none if that range is empty; two sets share
+at most the smaller of their n - u. Outsiders look for partners by size class within their range.
+These bounds are exact. What stays quadratic is a large group without a centre, of sets that resemble
+each other just under the limit.
 """
 
 from __future__ import annotations
@@ -27,35 +25,38 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .textkit import kept, mix, signed
+from .graph import components
+from .textkit import beside, kept, mix, signed
 
-LANES, ROWS, BITS = 192, 6, 2
+MOST_LANES, BITS = 192, 2
 
-#: Members of a bucket that are compared with each other without further bounds.
-SMALL = 32
+#: Members outside a bucket's largest component that meet all its members without further bounds.
+FEW = 8
 
 
-def tuned(limit: float, miss: float = 1e-6, most: int = 192) -> tuple[int, int]:
-    """(lanes, rows): the longest bands that lose a pair at ``limit`` with probability ``miss`` at most.
+def tuned(limit: float, miss: float = 1e-5, most: int = MOST_LANES) -> tuple[int, int, float]:
+    """(lanes, rows, slack): the longest bands that lose a pair at ``limit`` with probability ``miss`` at most.
 
     Lanes are a multiple of 32, so that packed words are full; among equal rows the fewest lanes win.
+    ``slack`` is 4.3 standard deviations of the estimate at the limit, so that the estimate loses less than a band does.
     """
     for rows in range(8, 1, -1):
         for lanes in range(32, most + 1, 32):
             if lanes % rows == 0 and (1 - limit**rows) ** (lanes // rows) <= miss:
-                return lanes, rows
-    return most, 2
+                same = limit + (1 - limit) / 2**BITS
+                return lanes, rows, 4.3 * (same * (1 - same) / lanes) ** 0.5 / (1 - 1 / 2**BITS)
+    raise ValueError(f"no bands of {most} minima find pairs from a similarity of {limit} on")
 
 
 def _permutations(seed: int = 20240611) -> tuple[np.ndarray, np.ndarray]:
     rng = np.random.default_rng(seed)
-    return (rng.integers(0, 2**31, LANES, dtype=np.uint32) * np.uint32(2) + np.uint32(1), rng.integers(0, 2**32, LANES, dtype=np.uint32))
+    return (rng.integers(0, 2**31, MOST_LANES, dtype=np.uint32) * np.uint32(2) + np.uint32(1), rng.integers(0, 2**32, MOST_LANES, dtype=np.uint32))
 
 
 _A, _B = _permutations()
 
 
-def minima(shingles: np.ndarray, lanes: int = LANES) -> np.ndarray:
+def minima(shingles: np.ndarray, lanes: int = MOST_LANES) -> np.ndarray:
     """The minima of one set, a block of shingles at a time."""
     x = (shingles ^ (shingles >> np.uint64(32))).astype(np.uint32)
     best = np.full(lanes, 0xFFFFFFFF, np.uint32)
@@ -66,7 +67,7 @@ def minima(shingles: np.ndarray, lanes: int = LANES) -> np.ndarray:
     return best
 
 
-def band_keys(best: np.ndarray, rows: int = ROWS) -> np.ndarray:
+def band_keys(best: np.ndarray, rows: int) -> np.ndarray:
     grid = best.reshape(-1, rows).astype(np.uint64)
     acc = np.arange(len(grid), dtype=np.uint64) + np.uint64(1)
     for i in range(rows):
@@ -87,7 +88,7 @@ def set_key(shingles: np.ndarray) -> tuple[int, int]:
     return int(signed(np.array([s.sum(dtype=np.uint64)]))[0]), int(signed(np.array([np.bitwise_xor.reduce(mix(s + np.uint64(len(s))))]))[0])
 
 
-def estimate(x: Column, y: Column, lanes: int = LANES) -> Column:
+def estimate(x: Column, y: Column, lanes: int) -> Column:
     """Collision-corrected similarity of two packed signatures."""
     odd = F.lit(0x5555555555555555).cast("bigint")
     differ = None
@@ -99,37 +100,26 @@ def estimate(x: Column, y: Column, lanes: int = LANES) -> Column:
     return ((1 - differ / lanes) - chance) / (1 - chance)
 
 
-def shared_buckets(bands: DataFrame) -> DataFrame:
-    """``bands``: id, key. The rows of buckets with two ids or more, with the bucket's smallest id as ``head``."""
-    heads = bands.groupBy("key").agg(F.min("id").alias("head"), F.max("id").alias("top")).where("head <> top").select("key", "head")
-    return bands.join(heads, "key").select("key", "id", "head").distinct()
+def shared_buckets(nodes: DataFrame) -> DataFrame:
+    """key, id, members of the buckets that hold two nodes or more. ``nodes``: id, bands."""
+    bands = nodes.select("id", F.explode("bands").alias("key"))
+    return bands.join(bands.groupBy("key").agg(F.count("*").alias("members")).where("members > 1"), "key")
 
 
-def star_pairs(shared: DataFrame, roots: DataFrame | None = None) -> DataFrame:
-    """Each member of a bucket with the bucket's smallest id, distinct; with ``roots``, only if their components differ."""
-    rows = shared.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b")).distinct()
-    if roots is None:
-        return rows
-    for c in ("a", "b"):
-        rows = rows.join(roots.select(F.col("id").alias(c), F.col("root").alias(f"r{c}")), c, "left")
-    return rows.where("coalesce(ra, a) <> coalesce(rb, b)").select("a", "b")
+def first_pairs(shared: DataFrame) -> DataFrame:
+    """Each node with the head that most of its buckets name; of a bucket, the node with the most company in all its buckets is the head."""
+    company = shared.groupBy("id").agg(F.sum("members").alias("company"))
+    heads = shared.join(company, "id").groupBy("key").agg(F.max(F.struct("company", (-F.col("id")).alias("less"))).alias("top"))
+    met = shared.join(heads.select("key", (-F.col("top.less")).alias("head")), "key").where("id <> head")
+    return met.groupBy("id").agg(F.mode("head", True).alias("a")).select("a", F.col("id").alias("b"))
 
 
-def _mixed(shared: DataFrame, roots: DataFrame) -> DataFrame:
-    """key, id, root, members, main: the rows of buckets that hold several components, with the component of most members."""
-    own = kept(shared.select("key", "id").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id")))
+def mixed_buckets(shared: DataFrame, roots: DataFrame) -> DataFrame:
+    """key, id, root, main, outside: the rows of buckets that hold several components, with the component of most members and how many others there are."""
+    own = shared.select("key", "id").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
     parts = own.groupBy("key", "root").agg(F.count("*").alias("n"))
-    mixed = parts.groupBy("key").agg(F.sum("n").alias("members"), F.max(F.struct("n", "root"))["root"].alias("main"), F.min("root").alias("lo"), F.max("root").alias("hi"))
-    return kept(own.join(mixed.where("lo <> hi").select("key", "members", "main"), "key"))
-
-
-def _met(x: DataFrame, y: DataFrame, on: list[str], least: float, lanes: int, more: Column | None = None) -> DataFrame:
-    x, y = x.alias("x"), y.alias("y")
-    cond = (F.col("x.root") != F.col("y.root")) & (estimate(F.col("x.sig"), F.col("y.sig"), lanes) >= least)
-    for c in on:
-        cond &= F.col(f"x.{c}") == F.col(f"y.{c}")
-    cond &= F.lit(True) if more is None else more
-    return x.join(y, cond).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b"))
+    many = parts.groupBy("key").agg(F.sum("n").alias("members"), F.max(F.struct("n", "root")).alias("top"), F.count("*").alias("roots"))
+    return own.join(many.where("roots > 1").select("key", F.col("top.root").alias("main"), (F.col("members") - F.col("top.n")).alias("outside")), "key")
 
 
 def holdings(sets: DataFrame, roots: DataFrame) -> DataFrame:
@@ -154,71 +144,64 @@ def bounded(sets: DataFrame, roots: DataFrame, limit: float) -> DataFrame:
     return rows.where("lo <= hi")
 
 
-def central_pairs(many: DataFrame, held: DataFrame) -> DataFrame:
-    """Each member of a bucket with the member whose shingles other components hold the most, where their components differ; of equals, the largest set."""
-    rows = kept(many.join(held, "id").select("key", "id", "root", "n", (1 - F.col("u") / F.col("n")).alias("shared")))
-    heads = rows.groupBy("key").agg(F.max(F.struct("shared", "n", "id", "root")).alias("h"))
-    met = rows.join(heads, "key").where("root <> h.root")
-    return met.select(F.least("id", "h.id").alias("a"), F.greatest("id", "h.id").alias("b")).distinct()
+def _met(x: DataFrame, y: DataFrame, on: list[str], limit: float, slack: float, lanes: int, more: Column | None = None) -> DataFrame:
+    """Pairs of an outsider in ``x`` and a row of another component in ``y`` that agree on ``on``."""
+    cond = (F.col("x.root") != F.col("y.root")) & ((F.col("y.root") == F.col("y.main")) | (F.col("x.id") < F.col("y.id")))
+    for c in on:
+        cond &= F.col(f"x.{c}") == F.col(f"y.{c}")
+    cond &= F.least("x.n", "y.n") >= F.greatest("x.n", "y.n") * limit - 1e-6
+    cond &= estimate(F.col("x.sig"), F.col("y.sig"), lanes) >= limit - slack
+    cond &= F.lit(True) if more is None else more
+    return x.where("root <> main").alias("x").join(y.alias("y"), cond).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b"))
 
 
-def cross_pairs(mixed: DataFrame, bounds: DataFrame | None, nodes: DataFrame, sigs: DataFrame, limit: float, least: float, lanes: int) -> DataFrame:
-    """Pairs that share a bucket, lie in different components, are not excluded by ``bounds`` and whose estimate is at least ``least``."""
-    few = kept(mixed.where(F.col("members") <= SMALL).select("key", "id", "root").join(sigs, "id"))
-    pairs = _met(few, few, ["key"], least, lanes, F.col("x.root") < F.col("y.root"))
-    if bounds is not None:
-        bands = nodes.join(bounds.select("id"), "id", "left_semi").select("id", "bands").dropDuplicates(["id"])
-        rows = kept(mixed.where(F.col("members") > SMALL).join(bounds, "id").join(sigs, "id").join(bands, "id"))
-        seek = rows.where("root <> main").withColumn("cls", F.explode(F.sequence(size_class(F.greatest("lo", F.lit(1))), size_class(F.greatest("hi", F.lit(1))))))
+def later_pairs(mixed: DataFrame, nodes: DataFrame, full: DataFrame, roots: DataFrame, limit: float, slack: float, lanes: int) -> DataFrame:
+    """Pairs that share a bucket, lie in different components, and that neither size nor bounds nor estimate exclude."""
+    few = mixed.where(F.col("outside") <= FEW).join(nodes.select("id", "n", "sig"), "id")
+    pairs = _met(few, few, ["key"], limit, slack, lanes)
+    many = mixed.where(F.col("outside") > FEW)
+    if not many.isEmpty():
+        bounds = kept(bounded(full.join(many.select("id").distinct(), "id", "left_semi"), roots, limit))
+        rows = kept(many.join(bounds, "id").join(nodes.select("id", "bands", "sig"), "id"))
+        seek = rows.withColumn("cls", F.explode(F.sequence(size_class(F.greatest("lo", F.lit(1))), size_class(F.greatest("hi", F.lit(1))))))
         common = F.least(F.col("x.n") - F.col("x.u"), F.col("y.n") - F.col("y.u"))
         fits = F.col("x.n").between(F.col("y.lo"), F.col("y.hi")) & (common >= limit * (F.col("x.n") + F.col("y.n") - common) - 1e-6)
-        fits &= (F.col("y.root") == F.col("y.main")) | (F.col("x.id") < F.col("y.id"))
-        fits &= F.array_min(F.array_intersect("x.bands", "y.bands")) == F.col("x.key")  # a pair of several buckets comes from one
-        pairs = pairs.unionByName(_met(seek, rows.withColumn("cls", size_class(F.col("n"))), ["key", "cls"], least, lanes, fits))
+        # of the buckets that a pair shares, one gives it: a mixed one whose key comes first
+        fits &= F.array_min(F.array_intersect("x.bands", "y.bands")) == F.col("x.key")
+        pairs = pairs.unionByName(_met(seek, rows.withColumn("cls", size_class(F.col("n"))), ["key", "cls"], limit, slack, lanes, fits))
     return pairs.distinct()
 
 
-def promising(pairs: DataFrame, sigs: DataFrame, least: float, lanes: int) -> DataFrame:
+def promising(pairs: DataFrame, nodes: DataFrame, least: float, lanes: int) -> DataFrame:
     """Drops pairs whose packed estimate lies far below the limit."""
-    x, y = sigs.select(F.col("id").alias("a"), F.col("sig").alias("sa")), sigs.select(F.col("id").alias("b"), F.col("sig").alias("sb"))
+    x, y = nodes.select(F.col("id").alias("a"), F.col("sig").alias("sa")), nodes.select(F.col("id").alias("b"), F.col("sig").alias("sb"))
     return pairs.join(y, "b").join(x, "a").where(estimate(F.col("sa"), F.col("sb"), lanes) >= least).select("a", "b")
 
 
-def link_components(nodes: DataFrame, sets, confirm, limit: float, lanes: int = LANES, slack: float = 0.2) -> tuple[DataFrame, DataFrame]:
-    """``nodes``: id, bands array, sig array; an id may have several equal rows. Verified edges (a, b) and components (id, root).
+def confirm_sets(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """Pairs a, b whose sets (id, s) hold den * |intersection| >= num * |union|."""
+    pairs = kept(pairs)
+    sets = beside(sets, pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct(), "id", "left_semi")
+    x, y = sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), sets.select(F.col("id").alias("b"), F.col("s").alias("sb"))
+    met = pairs.join(x, "a").join(y, "b").withColumn("both", F.size(F.array_intersect("sa", "sb")))
+    return met.where(F.col("both") * den >= num * (F.size("sa") + F.size("sb") - F.col("both"))).select("a", "b")
 
-    ``sets(ids)`` gives the full sets id, s; ``confirm(pairs, sets)`` keeps the pairs that pass on them. ``slack`` is at least four standard
-    deviations of the estimate, so the estimate alone loses no link worth naming.
+
+def link_components(nodes: DataFrame, sets, num: int, den: int, lanes: int, slack: float, given: DataFrame | None = None) -> DataFrame:
+    """Components (id, root) of nodes that link at a similarity of num / den or more; a node without a link may have no row.
+
+    ``nodes``: id, n, bands array, sig array, one row for each distinct set, written already. ``sets(ids)`` gives the full sets
+    id, s. ``given``: links a, b that hold anyway.
     """
-    from .graph import components
-
-    shared = kept(shared_buckets(nodes.select("id", F.explode("bands").alias("key"))))
-    sigs = kept(nodes.select("id", "sig").join(shared.select("id").distinct(), "id", "left_semi").dropDuplicates(["id"]))
-    least = limit - slack
-
-    def verified(pairs: DataFrame) -> DataFrame:
-        near = kept(promising(pairs, sigs, least, lanes))
-        ids = near.select(F.col("a").alias("id")).unionByName(near.select(F.col("b").alias("id"))).distinct()
-        return kept(confirm(near, sets(ids)))
-
-    edges = verified(star_pairs(shared.where("pmod(key, 8) = 0")))
-    roots = kept(components(edges))
-
-    def contract(pairs: DataFrame) -> None:
-        nonlocal edges, roots
-        found = verified(pairs)
-        if not found.isEmpty():
-            edges = edges.unionByName(found)
-            roots = kept(components(roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(found)))
-
-    contract(star_pairs(shared, roots))
-    mixed, bounds = _mixed(shared, roots), None
-    many = mixed.where(F.col("members") > SMALL)
-    if not many.isEmpty():
-        full = sets(many.select("id").distinct())
-        contract(central_pairs(many, holdings(full, roots)))
-        mixed = _mixed(shared, roots)
-        still = mixed.where(F.col("members") > SMALL).select("id").distinct()
-        bounds = kept(bounded(full.join(still, "id", "left_semi"), roots, limit))
-    contract(cross_pairs(mixed, bounds, nodes, sigs, limit, least, lanes))
-    return edges, roots
+    limit = num / den
+    shared = kept(shared_buckets(nodes))
+    ids = kept(shared.select("id").distinct())
+    full = kept(sets(ids))
+    nodes = kept(beside(nodes, ids, "id", "left_semi"))
+    found = confirm_sets(promising(first_pairs(shared), nodes, limit - slack, lanes), full, num, den)
+    roots = components(found if given is None else found.unionByName(given))
+    mixed = kept(mixed_buckets(shared, roots))
+    if mixed.isEmpty():
+        return roots
+    more = kept(confirm_sets(later_pairs(mixed, nodes, full, roots, limit, slack, lanes), full, num, den))
+    return roots if more.isEmpty() else components(roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(more))

@@ -2,8 +2,8 @@
 
 Every round groups by vertex with a partial aggregate and joins the minimum back, so a vertex with a
 third of all edges is pre-aggregated on the map side and the join may be split by AQE. Edges stay on
-the executors; the driver sees one count and one checksum a round. Rounds are checkpointed to the
-shared folder.
+the executors; the driver sees one count and one checksum a round, gathered while the round is
+written to the shared folder.
 """
 
 from __future__ import annotations
@@ -11,32 +11,27 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textkit import kept
+from .textkit import kept, observed
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """Vertices of ``edges`` with the smallest vertex they reach: columns ``id``, ``root``.
 
     Self loops, nulls and repeated edges are ignored; a vertex without an edge has no row.
     """
-    e = edges.where(f"{a} <> {b}").select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
-    e = kept(e)
-    seen = _checksum(e)
-    for _ in range(max_rounds):
-        if not seen[0]:
-            break
-        e = kept(_small_star(_large_star(e)))
-        now = _checksum(e)
+    e, seen = _written(edges.where(f"{a} <> {b}").select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct())
+    while seen[0]:
+        e, now = _written(_small_star(_large_star(e)))
         if now == seen:
             break
         seen = now
     roots = e.groupBy("u").agg(F.min("v").alias("root")).select(F.col("u").alias("id"), "root")
-    return roots.unionByName(roots.select(F.col("root").alias("id"), "root").distinct())
+    return kept(roots.unionByName(roots.select(F.col("root").alias("id"), "root").distinct()))
 
 
-def _checksum(e: DataFrame) -> tuple:
-    row = e.agg(F.count("*"), F.coalesce(F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.lit(0))).first()
-    return tuple(row)
+def _written(e: DataFrame) -> tuple[DataFrame, tuple]:
+    out, found = observed(e, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("sum"))
+    return out, (found["n"], found["sum"])
 
 
 def _large_star(e: DataFrame) -> DataFrame:

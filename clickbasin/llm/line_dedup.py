@@ -1,10 +1,11 @@
 """Line dedup with overlapping three-line windows, in DataFrame functions only.
 
 Lines are what newlines separate. Each run of three consecutive lines that are not all blank is a
-window; windows are equal if their 64-bit hashes are. The first occurrence by (doc_id, position)
-stays, and every line that a later occurrence covers goes, so overlapping later windows merge into
-longer cuts. Texts of fewer than three lines, empty texts and nulls have no window and stay as they
-are. Rows that repeat a doc_id are one document. A null doc_id takes no part. Further columns stay.
+window; windows are equal if two 64-bit hashes of their lines are. The first occurrence by (doc_id,
+position) stays, and every line that a later occurrence covers goes, so overlapping later windows
+merge into longer cuts. Texts of fewer than three lines, empty texts and nulls have no window and stay
+as they are. Rows that repeat a doc_id are one document. A null doc_id takes no part. Further columns
+stay, whatever their names. An empty table gives an empty result.
 
 Frequent windows are pre-aggregated to their first place before anything is joined, and only
 windows that occur twice meet the rows again.
@@ -15,50 +16,50 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .textkit import read
+from .textkit import fresh, read
 
 SPAN = 3
 
 
 def windows(docs: DataFrame) -> DataFrame:
-    """doc_id, pos, h of every window."""
+    """doc_id, pos, h of every window; h holds two hashes."""
     cut = docs.where("doc_id is not null").select("doc_id", F.split("text", "\n").alias("ls"), F.size(F.split("text", "\n")).alias("n")).where(F.col("n") >= SPAN)
-    hashed = F.transform(
-        F.sequence(F.lit(1), F.col("n") - SPAN + 1),
-        lambda i: F.when(F.length(F.trim(F.concat(*[F.element_at("ls", i + k) for k in range(SPAN)]))) > 0, F.xxhash64(*[F.element_at("ls", i + k) for k in range(SPAN)])),
-    )
-    return cut.select("doc_id", F.posexplode(hashed).alias("pos", "h")).where("h is not null")
 
+    def hashed(i: F.Column) -> F.Column:
+        lines = [F.element_at("ls", i + k) for k in range(SPAN)]
+        return F.when(F.length(F.trim(F.concat(*lines))) > 0, F.struct(F.xxhash64(*lines).alias("a"), F.xxhash64(F.lit("again"), *lines).alias("b")))
 
-def cut_lines(docs: DataFrame) -> DataFrame:
-    """``docs`` with further columns _lines, _left (positions that stay; null: all of them)."""
-    spots = windows(docs)
-    again = spots.groupBy("h").agg(F.min(F.struct("doc_id", "pos")).alias("first"), F.max(F.struct("doc_id", "pos")).alias("last")).where("first <> last").select("h", "first")
-    later = spots.join(again, "h").where(F.struct("doc_id", "pos") > F.col("first"))
-    gone = later.groupBy(F.col("doc_id").alias("_d")).agg(F.collect_set("pos").alias("_at"))
-    rows = docs.withColumn("_lines", F.split("text", "\n")).join(gone, F.col("doc_id") == F.col("_d"), "left")
-    covered = F.flatten(F.array(*map(_shifted, range(SPAN))))
-    return rows.withColumn("_left", F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), covered)).drop("_d", "_at")
+    spots = cut.select("doc_id", F.posexplode(F.transform(F.sequence(F.lit(1), F.col("n") - SPAN + 1), hashed)).alias("pos", "h"))
+    return spots.where("h is not null").select("doc_id", "pos", F.col("h.a").alias("a"), F.col("h.b").alias("b"))
 
 
-def _shifted(k: int) -> F.Column:
-    return F.transform("_at", lambda p: p + F.lit(k))
+def cut_lines(docs: DataFrame) -> tuple[DataFrame, str, str]:
+    """``docs`` with two further columns, whose names are returned too: its lines, and the positions that stay (null: all of them)."""
+    lines, left, own, at = fresh(docs.columns, "lines", "left", "own", "at")
+    spots = windows(docs.select("doc_id", "text"))
+    again = spots.groupBy("a", "b").agg(F.min(F.struct("doc_id", "pos")).alias("first"), F.max(F.struct("doc_id", "pos")).alias("last")).where("first <> last").select("a", "b", "first")
+    later = spots.join(again, ["a", "b"]).where(F.struct("doc_id", "pos") > F.col("first"))
+    gone = later.groupBy(F.col("doc_id").alias(own)).agg(F.collect_set("pos").alias(at))
+    rows = docs.withColumn(lines, F.split("text", "\n")).join(gone, F.col("doc_id") == F.col(own), "left")
+    covered = F.flatten(F.array(*(F.transform(F.col(at), lambda p, k=k: p + F.lit(k)) for k in range(SPAN))))
+    return rows.withColumn(left, F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), covered)).drop(own, at), lines, left
 
 
-def _text() -> F.Column:
-    return F.when(F.col("_left").isNull(), F.col("text")).otherwise(F.array_join(F.transform("_left", lambda i: F.element_at("_lines", i + 1)), "\n"))
+def _text(lines: str, left: str) -> F.Column:
+    return F.when(F.col(left).isNull(), F.col("text")).otherwise(F.array_join(F.transform(F.col(left), lambda i: F.element_at(F.col(lines), i + 1)), "\n"))
 
 
 def drop_lines(docs: DataFrame) -> DataFrame:
-    return cut_lines(docs).withColumn("text", _text()).select(*docs.columns)
+    cut, lines, left = cut_lines(docs)
+    return cut.withColumn("text", _text(lines, left)).select(*docs.columns)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    cut = cut_lines(read(spark, sf_dir, "documents").select("doc_id", "text"))
-    n = F.when(F.col("text").isNull(), F.lit(0)).otherwise(F.size("_lines"))
+    cut, lines, left = cut_lines(read(spark, sf_dir, "documents").select("doc_id", "text"))
+    n = F.when(F.col("text").isNull(), F.lit(0)).otherwise(F.size(lines))
     return cut.select(
-        "doc_id", n.cast("bigint").alias("n_lines"), F.when(F.col("_left").isNull(), F.lit(0)).otherwise(n - F.size("_left")).cast("bigint").alias("n_removed"),
-        F.md5(F.coalesce(_text(), F.lit("")).cast("binary")).alias("text_md5"),
+        "doc_id", n.cast("bigint").alias("n_lines"), F.when(F.col(left).isNull(), F.lit(0)).otherwise(n - F.size(left)).cast("bigint").alias("n_removed"),
+        F.md5(F.coalesce(_text(lines, left), F.lit("")).cast("binary")).alias("text_md5"),
     )
 
 

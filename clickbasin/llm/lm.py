@@ -2,17 +2,20 @@
 
 Counts of words and word pairs of all training texts are gathered by hash, quantised to the levels
 of CODEBOOK, and each n-gram enters a Bloom filter once a level up to its own. A count is read back
-by probing level after level until one misses. The filter is made in segments by hash, each in one
-task from the aggregated counts, with BITS bits an entry.
+by probing level after level until one misses. The filter is made in segments by hash of about
+SEGMENT_BYTES of text each, one after the other from the sorted counts, with BITS bits an entry. An
+entry sets PROBES bits of one 64-bit word, so a probe reads one word.
 
 A token's probability is w * c(v, t) / c(v) + (1 - w) * (c(t) + 1) / (N + V + 1), where v is the word
 before it. The weight w depends on the size of c(v) and maximises, on a grid, the probability that
 the pairs of all training texts have when each occurrence is left out of its own counts.
 
-What is broadcast has a bound: MAX_FILTER bytes of segments and HEAD frequent words. If the filter
-is larger, it goes out in groups of segments, one pass over the texts a group, and each pass fills in
-the levels of the n-grams that fall in it. The base score is exact: frequent words are looked up in
-the broadcast head, all other words are joined with their counts.
+Texts are probed once: what is written has the levels of their n-grams, two bytes a token, from which
+weights and scores are computed. What is broadcast has a bound: a filter of MAX_FILTER bytes, or a
+sixteenth of an executor's memory if that is more, and HEAD frequent words. A larger filter goes out
+in groups of segments, one pass over the texts a group, and each pass fills in the levels of the
+n-grams that fall in it. The base score is exact: frequent words are looked up in the broadcast head,
+all other words are joined with their counts.
 
 Null and empty texts are one end token. Rows that repeat a doc_id are texts of their own; a null
 doc_id is never held out. Without any training text N and V are 0 and every token has probability 1
@@ -21,6 +24,8 @@ in the base score as in the formula. An empty table gives an empty result.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -28,8 +33,10 @@ from pyspark.sql import functions as F
 
 from .textkit import Frames, kept, mix, read, remainder, signed, small_batches, word_hashes, words
 
-BITS, PROBES, MAX_FILTER, HEAD, SEGMENT_BYTES, FLUSH = 9, 5, 96 << 20, 1 << 17, 16 << 20, 2_000_000
-END, START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
+BITS, PROBES, MAX_FILTER, HEAD, SEGMENT_BYTES, FLUSH = 9, 5, 96 << 20, 1 << 17, 4 << 20, 2_000_000
+#: The two lowest bits of a hash are the kind of n-gram: word or end 0, pair 1, start 2.
+KIND = np.uint64(3)
+END, START = np.uint64(0x5851F42D4C957F2C), np.uint64(0x14057B7EF767814E)
 GRID = np.round(np.concatenate([[0.0, 0.002, 0.01, 0.03], np.arange(0.06, 0.96, 0.06)]), 3)
 BINS = 26
 
@@ -53,11 +60,11 @@ def levels_of(counts: np.ndarray) -> np.ndarray:
 
 def tokens(text: str | None) -> np.ndarray:
     """Hashes of a text's words and its end."""
-    return np.append(word_hashes(words(text)), END)
+    return np.append(word_hashes(words(text)) & ~KIND, END)
 
 
 def pair_hash(before: np.ndarray, token: np.ndarray) -> np.ndarray:
-    return mix(mix(before) + token * np.uint64(0x9E3779B97F4A7C15))
+    return mix(mix(before) + token * np.uint64(0x9E3779B97F4A7C15)) & ~KIND | np.uint64(1)
 
 
 def joined(texts: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -72,23 +79,18 @@ def joined(texts: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def count_grams(batches: Frames) -> Frames:
-    """g, kind (0 word, 1 pair, 2 start), n: counts of a part of the texts, merged up to FLUSH n-grams."""
-    held: list[list[np.ndarray]] = [[], []]
+    """g, n: counts of a part of the texts, merged up to FLUSH n-grams."""
+    held: list[np.ndarray] = []
     starts = size = 0
 
     def flush() -> pd.DataFrame:
-        frames = []
-        for kind, parts in enumerate(held):
-            if parts:
-                g, n = np.unique(np.concatenate(parts), return_counts=True)
-                frames.append(pd.DataFrame({"g": signed(g), "kind": np.int32(kind), "n": n}))
-            parts.clear()
-        return pd.concat(frames)
+        g, n = np.unique(np.concatenate(held), return_counts=True)
+        held.clear()
+        return pd.DataFrame({"g": signed(g), "n": n})
 
     for b in batches:
         tok, before, n = joined(list(b["text"]))
-        held[0].append(tok)
-        held[1].append(pair_hash(before, tok))
+        held += [tok, pair_hash(before, tok)]
         starts += len(n)
         size += 2 * len(tok)
         if size >= FLUSH:
@@ -96,82 +98,91 @@ def count_grams(batches: Frames) -> Frames:
             size = 0
     if size:
         yield flush()
-    yield pd.DataFrame({"g": signed(np.array([START])), "kind": np.int32([2]), "n": [starts]})
-
-
-class Segment:
-    """One Bloom filter: bits for (n-gram, level)."""
-
-    def __init__(self, bits: np.ndarray):
-        self.bits, self.size = bits, np.uint64(len(bits) * 8)
-
-    @classmethod
-    def build(cls, grams: np.ndarray, levels: np.ndarray) -> Segment:
-        entries = int(levels.sum())
-        own = cls(np.zeros(max(16, -(-entries * BITS // 8)), np.uint8))
-        flat = np.repeat(grams, levels)
-        level = np.arange(entries) - np.repeat(np.cumsum(levels) - levels, levels) + 1
-        for k in range(PROBES):
-            at = own.place(flat, level.astype(np.uint64), k)
-            np.bitwise_or.at(own.bits, (at >> np.uint64(3)).astype(np.int64), np.uint8(1) << (at & np.uint64(7)).astype(np.uint8))
-        return own
-
-    def place(self, grams: np.ndarray, level, k: int) -> np.ndarray:
-        with np.errstate(over="ignore"):
-            h = mix(grams + np.uint64(0x632BE59BD9B4E019) * level)
-        step = (h >> np.uint64(17)) | np.uint64(1)
-        return (h + np.uint64(k) * step) % self.size
-
-    def level(self, grams: np.ndarray) -> np.ndarray:
-        """Level of each n-gram: probes go on while every bit of the next level is set."""
-        out = np.zeros(len(grams), np.int64)
-        live = np.arange(len(grams))
-        for level in range(1, len(CODEBOOK) + 1):
-            if not len(live):
-                break
-            for k in range(PROBES):
-                at = self.place(grams[live], np.uint64(level), k)
-                live = live[(self.bits[(at >> np.uint64(3)).astype(np.int64)] >> (at & np.uint64(7)).astype(np.uint8)) & 1 > 0]
-            out[live] = level
-        return out
+    if starts:
+        yield pd.DataFrame({"g": signed(np.array([START])), "n": [starts]})
+
+
+_RNG = np.random.default_rng(20250117)
+#: Words with PROBES bits set; an entry's is chosen by its hash.
+MASKS = np.array([np.bitwise_or.reduce(np.uint64(1) << _RNG.choice(64, PROBES, replace=False).astype(np.uint64)) for _ in range(4096)], np.uint64)
+
+
+def segment_of(grams: np.ndarray, parts: int) -> np.ndarray:
+    return np.mod(signed(grams) >> 2, parts)
+
+
+def place(grams: np.ndarray, level, size) -> tuple[np.ndarray, np.ndarray]:
+    """The word, of ``size``, and the bits in it of each (n-gram, level)."""
+    with np.errstate(over="ignore"):
+        h = mix(grams + np.uint64(0x632BE59BD9B4E019) * level)
+    return ((h >> np.uint64(32)) * size >> np.uint64(32)).astype(np.int64), MASKS[(h & np.uint64(4095)).astype(np.int64)]
+
+
+def filter_words(grams: np.ndarray, levels: np.ndarray) -> np.ndarray:
+    """The words of a segment that holds each n-gram once a level up to its own."""
+    entries = int(levels.sum())
+    own = np.zeros(max(2, -(-entries * BITS // 64)), np.uint64)
+    level = np.arange(entries) - np.repeat(np.cumsum(levels) - levels, levels) + 1
+    np.bitwise_or.at(own, *place(np.repeat(grams, levels), level.astype(np.uint64), np.uint64(len(own))))
+    return own
 
 
 def build_segments(batches: Frames) -> Frames:
-    """seg, bits, and the words of each segment with their counts (u, c); a task has whole segments."""
-    got = [b for b in batches if len(b)]
-    if not got:
-        return
-    for seg, rows in pd.concat(got).groupby("seg"):
-        g, n, kind = rows["g"].to_numpy(np.int64), rows["n"].to_numpy(np.int64), rows["kind"].to_numpy()
-        made = Segment.build(g.view(np.uint64), levels_of(n))
-        yield pd.DataFrame({"seg": [seg], "bits": [made.bits.tobytes()], "u": [g[kind == 0]], "c": [n[kind == 0]]})
+    """seg, bits, and the words of each segment with their counts (u, c). Rows come sorted by segment; one segment at a time is held."""
+
+    def made(seg: int, parts: list[pd.DataFrame]) -> pd.DataFrame:
+        g, n = (np.concatenate([p[c].to_numpy(np.int64) for p in parts]) for c in ("g", "n"))
+        word = g & 3 == 0
+        return pd.DataFrame({"seg": [seg], "bits": [filter_words(g.view(np.uint64), levels_of(n)).tobytes()], "u": [g[word]], "c": [n[word]]})
+
+    own, held = None, []
+    for b in batches:
+        for seg, rows in b.groupby("seg", sort=True):
+            if seg != own and held:
+                yield made(own, held)
+                held = []
+            own = seg
+            held.append(rows)
+    if held:
+        yield made(own, held)
 
 
 class Filter:
-    """Some of a filter's ``parts`` segments."""
+    """Some of a filter's ``parts`` segments, laid end to end."""
 
     def __init__(self, segments: dict[int, bytes], parts: int):
-        self.parts, self.own = parts, {k: Segment(np.frombuffer(v, np.uint8)) for k, v in segments.items()}
+        self.parts, self.words = parts, np.frombuffer(b"".join(segments.values()), np.uint64)
+        self.size, self.begin = np.zeros(parts, np.uint64), np.zeros(parts, np.int64)
+        at = 0
+        for seg, own in segments.items():
+            self.size[seg], self.begin[seg] = len(own) // 8, at
+            at += len(own) // 8
 
     def fill(self, grams: np.ndarray, levels: np.ndarray) -> None:
-        """Sets the levels of those n-grams whose segments are here; repeated ones are probed once."""
-        some, back = np.unique(grams, return_inverse=True)
-        seg = np.mod(signed(some), self.parts)
-        found = np.full(len(some), -1, np.int64)
-        order = np.argsort(seg, kind="stable")
-        cuts = np.flatnonzero(np.diff(seg[order], prepend=-1))
-        for a, b in zip(cuts, np.append(cuts[1:], len(order)), strict=True):
-            rows = order[a:b]
-            if (s := self.own.get(int(seg[rows[0]]))) is not None:
-                found[rows] = s.level(some[rows])
-        hit = found[back] >= 0
-        levels[hit] = found[back][hit]
-
-
-def _levels(filters: Filter, tok: np.ndarray, before: np.ndarray, held: np.ndarray) -> np.ndarray:
-    """Levels (3, tokens) of the token, the word before and the pair; ``held`` are those of earlier passes."""
-    for row, grams in enumerate((tok, before, pair_hash(before, tok))):
-        filters.fill(grams, held[row])
+        """Sets the levels of those n-grams whose segments are here: probes go on until one misses."""
+        seg = segment_of(grams, self.parts)
+        live = np.flatnonzero(self.size[seg] > 0)
+        levels[live] = 0
+        g, size, begin = grams[live], self.size[seg[live]], self.begin[seg[live]]
+        for level in range(1, len(CODEBOOK) + 1):
+            if not len(live):
+                break
+            at, mask = place(g, np.uint64(level), size)
+            hit = np.flatnonzero(self.words[at + begin] & mask == mask)
+            live, g, size, begin = live[hit], g[hit], size[hit], begin[hit]
+            levels[live] = level
+
+
+def fill_levels(own: Filter, tok: np.ndarray, before: np.ndarray, held: np.ndarray) -> np.ndarray:
+    """Levels (3, tokens) of the token, the word before and the pair; ``held`` are those of earlier passes. Repeated words are probed once."""
+    some, back = np.unique(np.append(tok, START), return_inverse=True)
+    found = np.full(len(some), -1, np.int64)
+    own.fill(some, found)
+    opening = before == START
+    for row, level in ((0, found[back[:-1]]), (1, np.where(opening, found[back[-1]], np.append(0, found[back[:-2]]) if len(tok) else found[:0]))):
+        hit = level >= 0
+        held[row][hit] = level[hit]
+    own.fill(pair_hash(before, tok), held[2])
     return held
 
 
@@ -180,14 +191,15 @@ def size_class(context: np.ndarray) -> np.ndarray:
 
 
 def weigh(levels: np.ndarray, total: int, distinct: int) -> np.ndarray:
-    """Sums of log10 probabilities (BINS, GRID) with each occurrence left out of its own counts."""
-    t, v, p = VALUES[levels[0]], VALUES[levels[1]], VALUES[levels[2]]
+    """Sums of log10 probabilities (BINS, GRID) with each occurrence left out of its own counts; tokens of equal levels count together."""
+    code, times = np.unique((levels[0] * 256 + levels[1]) * 256 + levels[2], return_counts=True)
+    t, v, p = VALUES[code >> 16], VALUES[code >> 8 & 255], VALUES[code & 255]
     low = np.maximum(t, 1) / (total + distinct + 1)
     high = np.where(v > 1, np.maximum(np.minimum(p, v) - 1, 0) / np.maximum(v - 1, 1), 0)
     out = np.zeros((BINS, len(GRID)))
     cls = size_class(v)
     for j, w in enumerate(GRID):
-        out[:, j] = np.bincount(cls, weights=np.log10(w * high + (1 - w) * low), minlength=BINS)
+        out[:, j] = np.bincount(cls, weights=times * np.log10(w * high + (1 - w) * low), minlength=BINS)
     return out
 
 
@@ -198,18 +210,23 @@ def log_probability(levels: np.ndarray, weights: np.ndarray, total: int, distinc
     return np.minimum(np.log10(w * high + (1 - w) * (t + 1) / (total + distinct + 1)), 0.0)
 
 
+def unpacked(levels: pd.Series) -> np.ndarray:
+    """Written levels of several texts side by side, (3, tokens)."""
+    return np.concatenate([np.zeros((3, 0), np.int64), *[np.frombuffer(x, np.uint8).reshape(3, -1).astype(np.int64) for x in levels]], axis=1)
+
+
 class Model:
     """A filter's written segments, exact word counts, and what scoring needs of them."""
 
-    def __init__(self, segments: DataFrame, parts: int, max_filter: int = MAX_FILTER):
+    def __init__(self, segments: DataFrame, parts: int, max_filter: int | None = None):
         self.segments, self.parts = segments, parts
         self.words = segments.select(F.explode(F.arrays_zip("u", "c")).alias("w")).select(F.col("w.u").alias("u"), F.col("w.c").alias("c"))
         row = self.words.agg(F.sum("c"), F.count("*")).first()
         self.total, self.distinct = int(row[0] or 0), int(row[1] or 0)
         self.groups: list[list[int]] = [[]]
-        size = 0
+        size, most = 0, max_filter or max(MAX_FILTER, executor_bytes(segments.sparkSession) // 16)
         for seg, n in segments.select("seg", F.length("bits")).orderBy("seg").collect():  # two numbers a segment
-            if self.groups[-1] and size + n > max_filter:
+            if self.groups[-1] and size + n > most:
                 self.groups.append([])
                 size = 0
             self.groups[-1].append(seg)
@@ -224,90 +241,111 @@ class Model:
         rows = self.words.orderBy(F.desc("c"), "u").limit(HEAD).toPandas().sort_values("u")
         return rows["u"].to_numpy(np.int64), rows["c"].to_numpy(np.int64)
 
-    def with_levels(self, texts: DataFrame, finish, schema: str) -> DataFrame:
-        """Runs ``finish(batch, tokens, lengths, levels)`` on batches of ``texts`` once all levels are known."""
-        parts, names = self.parts, texts.columns
+    def probed(self, docs: DataFrame) -> DataFrame:
+        """``docs``: doc_id, text, train. doc_id, train, n_tokens, known, base, u, k, levels: all that weights and scores need, written."""
+        parts, scale = self.parts, np.log10(self.total + self.distinct + 1.0)
+        common = docs.sparkSession.sparkContext.broadcast(self.head())
+
+        def finish(b: pd.DataFrame, tok: np.ndarray, n: np.ndarray, packed: list[bytes]) -> pd.DataFrame:
+            u, c = common.value
+            s = signed(tok)
+            at = np.minimum(np.searchsorted(u, s), max(len(u) - 1, 0))
+            hit = (u[at] == s) if len(u) else np.zeros(len(s), bool)
+            base = np.where(hit, np.log10((c[at] if len(u) else 0) + 1.0), 0.0) - scale
+            begin = np.cumsum(n) - n
+            rare = [np.unique(s[a : a + k][~hit[a : a + k]], return_counts=True) for a, k in zip(begin, n, strict=True)]
+            return pd.DataFrame({
+                "doc_id": b["doc_id"], "train": b["train"], "n_tokens": n, "known": np.add.reduceat(hit.astype(np.int64), begin), "base": np.add.reduceat(base, begin),
+                "u": [r[0] for r in rare], "k": [r[1] for r in rare], "levels": packed,
+            })
+
+        schema = "doc_id bigint, train boolean, n_tokens bigint, known bigint, base double, u array<bigint>, k array<bigint>, levels binary"
+        texts = docs.select("doc_id", "text", "train")
         for i, group in enumerate(self.groups):
             last, sent = i == len(self.groups) - 1, self.load(group)
 
             def run(batches: Frames, sent=sent, last=last) -> Frames:
                 own = Filter(sent.value, parts)
                 for b in batches:
+                    if not len(b):
+                        continue
                     tok, before, n = joined(list(b["text"]))
-                    if "levels" in b:
-                        held = np.concatenate([np.zeros((3, 0), np.int64), *[np.frombuffer(x, np.int8).reshape(3, -1).astype(np.int64) for x in b["levels"]]], axis=1)
-                    else:
-                        held = np.zeros((3, len(tok)), np.int64)
-                    levels = _levels(own, tok, before, held)
-                    if last:
-                        yield finish(b, tok, n, levels)
-                    else:
-                        ends = np.cumsum(n)
-                        yield b[names].assign(levels=[levels[:, e - k : e].astype(np.int8).tobytes() for e, k in zip(ends, n, strict=True)])
+                    held = fill_levels(own, tok, before, unpacked(b["levels"]) if "levels" in b else np.zeros((3, len(tok)), np.int64)).astype(np.uint8)
+                    packed = [held[:, e - k : e].tobytes() for e, k in zip(np.cumsum(n), n, strict=True)]
+                    yield finish(b, tok, n, packed) if last else b[["doc_id", "text", "train"]].assign(levels=packed)
 
             if last:
-                return texts.mapInPandas(run, schema)
-            carried = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in texts.schema if f.name != "levels")
-            texts = kept(texts.mapInPandas(run, f"{carried}, levels binary"))
+                return kept(texts.mapInPandas(run, schema))
+            texts = kept(texts.mapInPandas(run, "doc_id bigint, text string, train boolean, levels binary"))
         raise AssertionError
 
-    def fit_weights(self, train: DataFrame) -> None:
+    def fit_weights(self, rows: DataFrame) -> None:
+        """``rows``: of ``probed``, those of training texts."""
         total, distinct = self.total, self.distinct
 
-        def finish(b, tok, n, levels):
-            s = weigh(levels, total, distinct)
-            return pd.DataFrame({"bin": np.repeat(np.arange(BINS), len(GRID)), "w": np.tile(np.arange(len(GRID)), BINS), "s": s.ravel()})
+        def run(batches: Frames) -> Frames:
+            out = np.zeros((BINS, len(GRID)))
+            for b in batches:
+                if len(b):
+                    out += weigh(unpacked(b["levels"]), total, distinct)
+            yield pd.DataFrame({"bin": np.repeat(np.arange(BINS), len(GRID)), "w": np.tile(np.arange(len(GRID)), BINS), "s": out.ravel()})
 
-        sums = self.with_levels(train.select("text"), finish, "bin int, w int, s double").groupBy("bin", "w").agg(F.sum("s").alias("s")).toPandas()
-        for b, rows in sums.groupby("bin"):
-            self.weights[b] = GRID[int(rows.loc[rows["s"].idxmax(), "w"])]
+        sums = rows.select("levels").mapInPandas(run, "bin int, w int, s double").groupBy("bin", "w").agg(F.sum("s").alias("s")).toPandas()
+        for b, own in sums.groupby("bin"):
+            self.weights[b] = GRID[int(own.sort_values(["s", "w"], ascending=[False, True])["w"].iloc[0])]
 
-    def score(self, docs: DataFrame) -> DataFrame:
-        """doc_id, n_tokens, n_known, base_score, score of every row of ``docs`` (doc_id, text)."""
+    def scored(self, rows: DataFrame) -> DataFrame:
+        """doc_id, train, n_tokens, n_known, base_score, score of every row of ``probed``."""
         total, distinct, weights = self.total, self.distinct, self.weights
-        scale = np.log10(total + distinct + 1.0)
-        sent = docs.sparkSession.sparkContext.broadcast(self.head())
 
-        def finish(b, tok, n, levels):
-            u, c = sent.value
-            logp = log_probability(levels, weights, total, distinct)
-            s = signed(tok)
-            at = np.minimum(np.searchsorted(u, s), max(len(u) - 1, 0))
-            hit = (u[at] == s) if len(u) else np.zeros(len(s), bool)
-            base = np.where(hit, np.log10((c[at] if len(u) else 0) + 1.0), 0.0) - scale
-            begin = np.cumsum(n) - n
-            rare = [np.unique(s[a : a + k][~hit[a : a + k]], return_counts=True) for a, k in zip(begin, n, strict=True)]
-            return pd.DataFrame({
-                "doc_id": b["doc_id"], "n_tokens": n, "known": np.add.reduceat(hit.astype(np.int64), begin), "base": np.add.reduceat(base, begin),
-                "score": np.add.reduceat(logp, begin), "u": [r[0] for r in rare], "k": [r[1] for r in rare],
-            })
+        def run(batches: Frames) -> Frames:
+            for b in batches:
+                if len(b):
+                    n = b["n_tokens"].to_numpy()
+                    logp = log_probability(unpacked(b["levels"]), weights, total, distinct)
+                    yield b.drop(columns="levels").assign(score=np.add.reduceat(logp, np.cumsum(n) - n))
 
-        schema = "doc_id bigint, n_tokens bigint, known bigint, base double, score double, u array<bigint>, k array<bigint>"
-        rows = kept(self.with_levels(docs.select("doc_id", "text"), finish, schema).withColumn("row", F.monotonically_increasing_id()))
+        schema = "row bigint, doc_id bigint, train boolean, n_tokens bigint, known bigint, base double, score double"
+        rows = rows.withColumn("row", F.monotonically_increasing_id())  # of a written table, so always the same
         rare = rows.select("row", F.explode(F.arrays_zip("u", "k")).alias("r")).select("row", F.col("r.u").alias("u"), F.col("r.k").alias("k"))
         extra = rare.join(self.words, "u").groupBy("row").agg(F.sum("k").alias("more"), F.sum(F.col("k") * F.log10(F.col("c") + F.lit(1.0))).alias("gain"))
-        out = rows.drop("u", "k").join(extra, "row", "left")
+        out = rows.select("row", "doc_id", "train", "n_tokens", "known", "base", "levels").mapInPandas(run, schema).join(extra, "row", "left")
         return out.select(
-            "doc_id", "n_tokens", (F.col("known") + F.coalesce("more", F.lit(0))).alias("n_known"),
+            "doc_id", "train", "n_tokens", (F.col("known") + F.coalesce("more", F.lit(0))).alias("n_known"),
             (F.col("base") + F.coalesce("gain", F.lit(0.0))).alias("base_score"), "score",
         )
 
+    def score(self, docs: DataFrame) -> DataFrame:
+        """doc_id, n_tokens, n_known, base_score, score of every row of ``docs`` (doc_id, text)."""
+        return self.scored(self.probed(docs.withColumn("train", F.lit(False)))).drop("train")
 
-def train_model(train: DataFrame, max_filter: int = MAX_FILTER) -> Model:
-    """A model of all of ``train`` (text)."""
+
+def executor_bytes(spark: SparkSession) -> int:
+    size = str(spark.conf.get("spark.executor.memory", "1g")).lower()
+    return int(float(size.rstrip("bkmgt")) * 1024 ** "bkmgt".find(size[-1])) if size[-1] in "bkmgt" else int(size)
+
+
+def counted(train: DataFrame, max_filter: int | None = None) -> Model:
+    """A model of all of ``train`` (text), but for its weights."""
     small_batches(train.sparkSession)
     train = train.select("text")
     size = train.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     parts = max(1, -(-int(size) // SEGMENT_BYTES))
-    grams = train.mapInPandas(count_grams, "g bigint, kind int, n bigint").withColumn("seg", F.pmod("g", F.lit(parts)).cast("int"))
-    summed = grams.repartition("seg").groupBy("seg", "g", "kind").agg(F.sum("n").alias("n"))
-    model = Model(kept(summed.mapInPandas(build_segments, "seg int, bits binary, u array<bigint>, c array<bigint>")), parts, max_filter)
-    model.fit_weights(train)
+    grams = train.mapInPandas(count_grams, "g bigint, n bigint").withColumn("seg", F.pmod(F.shiftright("g", 2), F.lit(parts)).cast("int"))
+    summed = grams.repartition("seg").groupBy("seg", "g").agg(F.sum("n").alias("n")).sortWithinPartitions("seg")
+    return Model(kept(summed.mapInPandas(build_segments, "seg int, bits binary, u array<bigint>, c array<bigint>")), parts, max_filter)
+
+
+def train_model(train: DataFrame, max_filter: int | None = None) -> Model:
+    """A model of all of ``train`` (text)."""
+    model = counted(train, max_filter)
+    model.fit_weights(model.probed(train.select(F.lit(0).cast("bigint").alias("doc_id"), "text", F.lit(True).alias("train"))))
     return model
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = read(spark, sf_dir, "documents").select("doc_id", "text")
-    held = F.coalesce(remainder("doc_id", 7) == 2, F.lit(False))
-    model = train_model(docs.where(~held))
-    return model.score(docs).select("doc_id", held.alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("bigint").alias("train_tokens"), "base_score", "score")
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text").withColumn("train", ~F.coalesce(remainder("doc_id", 7) == 2, F.lit(False)))
+    model = counted(docs.where("train"))
+    rows = model.probed(docs)
+    model.fit_weights(rows.where("train"))
+    return model.scored(rows).select("doc_id", (~F.col("train")).alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("bigint").alias("train_tokens"), "base_score", "score")

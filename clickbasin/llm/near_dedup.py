@@ -1,8 +1,9 @@
 """Near-duplicate documents by b-bit MinHash.
 
-Empty or null texts have an empty set and link with nothing. Equal sets are one class, met once.
-Rows that repeat a doc_id are one document. A null doc_id links with nothing and is kept. An empty
-table gives an empty result; further columns are ignored by the query and kept by ``drop_near``.
+Empty or null texts have an empty set and link with nothing. Equal sets, by 128 bits and their size,
+are one class, met once. Rows that repeat a doc_id are one document: their classes are linked, and so
+is whatever links with any of them. A null doc_id links with nothing and is kept. An empty table
+gives an empty result; further columns are ignored by the query and kept by ``drop_near``.
 """
 
 from __future__ import annotations
@@ -15,55 +16,63 @@ from pyspark.sql import functions as F
 from . import banding
 from .textkit import Frames, beside, kept, read, shingle_set, signed, small_batches
 
-#: Similarity of linked documents, and 4.3 standard deviations of the estimate below it.
-LIMIT_NUM, LIMIT_DEN, SLACK = 85, 100, 0.13
+#: Similarity of linked documents.
+LIMIT_NUM, LIMIT_DEN = 85, 100
 
+CLASS = ["k1", "k2", "n"]
 
-def signatures(batches: Frames) -> Frames:
-    for b in batches:
-        out = []
-        for doc_id, text in zip(b["doc_id"], b["text"], strict=True):
-            s = shingle_set(text if isinstance(text, str) else None)
-            if len(s):
-                best = banding.minima(s)
-                out.append((doc_id, len(s), *banding.set_key(s), banding.band_keys(best), banding.packed(best)))
-            else:
-                out.append((doc_id, 0, 0, 0, np.empty(0, np.int64), np.empty(0, np.int64)))
-        yield pd.DataFrame(out, columns=["doc_id", "n", "k1", "k2", "bands", "sig"])
 
+def signatures(lanes: int, rows: int):
+    def run(batches: Frames) -> Frames:
+        for b in batches:
+            out = []
+            for doc_id, text in zip(b["doc_id"], b["text"], strict=True):
+                s = shingle_set(text if isinstance(text, str) else None)
+                if len(s):
+                    best = banding.minima(s, lanes)
+                    out.append((doc_id, *banding.set_key(s), len(s), banding.band_keys(best, rows), banding.packed(best)))
+                else:
+                    out.append((doc_id, 0, 0, 0, np.empty(0, np.int64), np.empty(0, np.int64)))
+            yield pd.DataFrame(out, columns=["doc_id", *CLASS, "bands", "sig"])
 
-def full_sets(batches: Frames) -> Frames:
-    for b in batches:
-        yield pd.DataFrame({"id": b["doc_id"], "s": [signed(shingle_set(t if isinstance(t, str) else None)) for t in b["text"]]})
+    return run
 
 
-def confirm_sets(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """Pairs a, b whose sets (id, s) hold den * |intersection| >= num * |union|."""
-    x, y = sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), sets.select(F.col("id").alias("b"), F.col("s").alias("sb"))
-    met = pairs.join(x, "a").join(y, "b").withColumn("both", F.size(F.array_intersect("sa", "sb")))
-    return met.where(F.col("both") * den >= num * (F.size("sa") + F.size("sb") - F.col("both"))).select("a", "b")
+def full_sets(batches: Frames) -> Frames:
+    """id, s of the rows whose set is the class they were chosen for: a repeated doc_id may have several texts."""
+    for b in batches:
+        out = []
+        for i, text, *key in zip(b["id"], b["text"], b["k1"], b["k2"], strict=True):
+            s = shingle_set(text if isinstance(text, str) else None)
+            if banding.set_key(s) == tuple(key):
+                out.append((i, signed(s)))
+        yield pd.DataFrame(out, columns=["id", "s"])
 
 
 def near_components(docs: DataFrame, num: int = LIMIT_NUM, den: int = LIMIT_DEN) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of ``docs`` (doc_id, text)."""
-    spark = docs.sparkSession
-    small_batches(spark)
+    small_batches(docs.sparkSession)
     docs = docs.select("doc_id", "text")
-    base = kept(docs.mapInPandas(signatures, "doc_id bigint, n bigint, k1 bigint, k2 bigint, bands array<bigint>, sig array<bigint>"))
-    classes = base.where("n > 0 and doc_id is not null").groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"))
-    own = kept(base.where("n > 0 and doc_id is not null").select("doc_id", "k1", "k2", "n").join(classes, ["k1", "k2", "n"]).select("doc_id", "rep"))
-    reps = base.join(own.where("doc_id = rep").select("doc_id").distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    nodes = kept(reps.select(F.col("doc_id").alias("id"), "bands", "sig"))
+    lanes, rows, slack = banding.tuned(num / den)
+    base = kept(docs.mapInPandas(signatures(lanes, rows), "doc_id bigint, k1 bigint, k2 bigint, n bigint, bands array<bigint>, sig array<bigint>"))
+    own = base.where("n > 0 and doc_id is not null")
+    classes = own.groupBy(CLASS).agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("sig").alias("sig"))
+    classes = kept(classes.withColumn("id", F.monotonically_increasing_id()))
 
     def sets(ids: DataFrame) -> DataFrame:
-        some = beside(docs, ids.withColumnRenamed("id", "doc_id"), "doc_id", "left_semi").mapInPandas(full_sets, "id bigint, s array<bigint>")
-        return kept(some.dropDuplicates(["id"]))
-
-    _, roots = banding.link_components(nodes, sets, lambda pairs, full: confirm_sets(pairs, full, num, den), num / den, slack=SLACK)
-    found = own.join(roots.select(F.col("id").alias("rep"), "root"), "rep", "left").groupBy("doc_id").agg(F.min(F.coalesce("root", "rep")).alias("root"))
-    out = base.select("doc_id", F.col("n").alias("n_shingles")).join(found, "doc_id", "left")
-    out = out.select("doc_id", "n_shingles", F.coalesce("root", "doc_id").alias("component_id"))
-    return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+        chosen = classes.join(ids, "id", "left_semi").select(F.col("rep").alias("doc_id"), "id", "k1", "k2")
+        return beside(docs, chosen, "doc_id").mapInPandas(full_sets, "id bigint, s array<bigint>").dropDuplicates(["id"])
+
+    known = own.select("doc_id", *CLASS).join(classes.select(*CLASS, "id"), CLASS)
+    same = known.groupBy("doc_id").agg(F.min("id").alias("a"), F.max("id").alias("z"), F.collect_set("id").alias("ids")).where("a <> z")
+    same = same.select("a", F.explode("ids").alias("b")).where("a <> b")
+    roots = banding.link_components(classes.select("id", "n", "bands", "sig"), sets, num, den, lanes, slack, given=same)
+    rooted = classes.select(*CLASS, "rep", "id").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
+    least = rooted.groupBy("root").agg(F.min("rep").alias("component_id"))
+    places = rooted.join(least, "root").select(*CLASS, "component_id")
+    linked = own.select("doc_id", *CLASS).join(places, CLASS).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
+    alone = base.where("not (n > 0 and doc_id is not null)").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
+    return linked.unionByName(alone).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
 def drop_near(docs: DataFrame, num: int = LIMIT_NUM, den: int = LIMIT_DEN) -> DataFrame:

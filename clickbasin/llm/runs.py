@@ -24,7 +24,7 @@ from .textkit import Frames, beside, kept, mix, signed, word_hashes, words
 _BASE = 0x9E3779B97F4A7C15
 _BACK = pow(_BASE, -1, 2**64)
 _WORD = re.compile(r"[^\t-\r ]+")
-ROWS = 200_000
+ROWS = 50_000
 
 
 @lru_cache(maxsize=8)
@@ -48,28 +48,22 @@ def sliding_min(x: np.ndarray, span: int) -> np.ndarray:
     return x
 
 
-def anchored(text: str | None, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray] | None:
-    """Hashes of half windows, anchors of windows and hashes of windows; none for a shorter text."""
-    ws = words(text if isinstance(text, str) else None)
-    if len(ws) < min_words:
+def anchored(h: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray] | None:
+    """Hashes of half windows, anchors of windows and hashes of windows, given the words' hashes; none for fewer words."""
+    if len(h) < min_words:
         return None
     half = (min_words + 1) // 2
-    g = grams(word_hashes(ws), half)
+    g = grams(h, half)
     span = min_words - half + 1
     return g, sliding_min(g, span), mix(mix(g[: len(g) - span + 1]) + g[span - 1 :])
 
 
-def _anchors(min_words: int):
-    def run(batches: Frames) -> Frames:
-        for b in batches:
-            out = []
-            for d, key, t in zip(b["doc_id"], b["key"], b["text"], strict=True):
-                if (found := anchored(t, min_words)) is not None:
-                    a, n = np.unique(found[0][np.isin(found[0], found[1])], return_counts=True)
-                    out.append((d, key, signed(a), signed(a[n > 1])))
-            yield pd.DataFrame(out, columns=["doc_id", "key", "anchors", "twice"])
-
-    return run
+def anchors_of(h: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct anchors of all windows, and those that stand at several places."""
+    if (found := anchored(h, min_words)) is None:
+        return np.empty(0, np.int64), np.empty(0, np.int64)
+    a, n = np.unique(found[0][np.isin(found[0], found[1])], return_counts=True)
+    return signed(a), signed(a[n > 1])
 
 
 def _marked(text: str, lines) -> np.ndarray:
@@ -81,28 +75,49 @@ def _marked(text: str, lines) -> np.ndarray:
 
 
 def _windows(min_words: int):
-    """Windows whose anchor occurs again. ``lost``: some word lies in a removed line; ``known``, ``gone``: all words lie in repeated, in removed lines."""
+    """Windows whose anchor occurs again, but for those that removed lines hold; of equal windows of a text, the first.
 
-    def of(d, key, t, chosen, again, gone) -> pd.DataFrame | None:
-        if (found := anchored(t, min_words)) is None:
+    ``place`` is twice the first word's number, and one more if all words lie in repeated lines; ``lost``: some word lies in a removed
+    line. One further row a text has in ``own`` the words that its other equal windows cover beside the first, as start, stop, ...
+    """
+
+    names = ["doc_id", "t", "place", "h", "lost", "n", "own"]
+
+    def of(d, t, text, chosen, again, gone) -> list[list] | None:
+        if (found := anchored(word_hashes(words(text)), min_words)) is None:
             return None
         at = np.flatnonzero(np.isin(signed(found[1]), np.asarray(chosen, np.int64)))
-        count = [np.concatenate(([0], np.cumsum(_marked(t, x)))) for x in (again, gone)]
-        inside = [c[at + min_words] - c[at] for c in count]
-        return pd.DataFrame({"doc_id": d, "key": key, "pos": at.astype(np.int32), "h": signed(found[2][at]), "lost": inside[1] > 0, "known": inside[0] == min_words, "gone": inside[1] == min_words})
+        known, lost = (c[at + min_words] - c[at] for c in (np.concatenate(([0], np.cumsum(_marked(text, x)))) for x in (again, gone)))
+        left = lost < min_words
+        at, known, lost, h = at[left], known[left] == min_words, lost[left] > 0, found[2][at[left]]
+        if not len(at):
+            return None
+        order = np.lexsort((at, lost, h))
+        begins = np.append(True, h[order][1:] != h[order][:-1])
+        first = order[begins]
+        later, of = order[~begins], first[np.cumsum(begins) - 1][~begins]
+        apart = at[later] - at[of]
+        # words of a later window that the first covers stay
+        start = np.where((apart > 0) & (apart < min_words), at[of] + min_words, at[later])
+        stop = np.where((apart < 0) & (-apart < min_words), at[of], at[later] + min_words)
+        by = np.argsort(start, kind="stable")
+        own, n = _merged(start[by], stop[by], ~known[later][by])
+        k = len(first)
+        out = [[d] * k, [t] * k, (2 * at + known)[first].tolist(), signed(h[first]).tolist(), lost[first].tolist(), [0] * k, [None] * k]
+        return [x + y for x, y in zip(out, ([d], [t], [0], [0], [False], [n], [own]), strict=True)] if own else out
 
     def run(batches: Frames) -> Frames:
         for b in batches:
-            held, size = [], 0
-            for row in b[["doc_id", "key", "text", "chosen", "again", "gone"]].itertuples(index=False):
+            held: list[list] = [[] for _ in names]
+            for row in b[["doc_id", "t", "text", "chosen", "again", "gone"]].itertuples(index=False):
                 if (part := of(*row)) is not None:
-                    held.append(part)
-                    size += len(part)
-                if size >= ROWS:
-                    yield pd.concat(held)
-                    held, size = [], 0
-            if held:
-                yield pd.concat(held)
+                    for x, y in zip(held, part, strict=True):
+                        x.extend(y)
+                if len(held[0]) >= ROWS:
+                    yield pd.DataFrame(dict(zip(names, held, strict=True)))
+                    held = [[] for _ in names]
+            if held[0]:
+                yield pd.DataFrame(dict(zip(names, held, strict=True)))
 
     return run
 
@@ -121,44 +136,45 @@ def _spans(min_words: int):
     def run(batches: Frames) -> Frames:
         for b in batches:
             out = []
-            for d, key, codes, firsts in zip(b["doc_id"], b["key"], b["codes"], b["firsts"], strict=True):
-                codes = np.unique(np.asarray(codes, np.int64))
-                pos, off = codes // 4 // (min_words + 1), codes // 4 % (min_words + 1)
-                _, n = _merged(pos, pos + min_words, codes & 1 == 0)
-                cut = off < min_words
-                order = np.argsort((pos + off)[cut], kind="stable")
-                spans, m = _merged((pos + off)[cut][order], (pos + min_words)[cut][order], (codes & 2 == 0)[cut][order])
-                out.append((d, key, n, m, spans, firsts))
-            yield pd.DataFrame(out, columns=["doc_id", "key", "n_runs", "n_cut", "spans", "firsts"])
+            for d, t, codes, firsts, own, more in zip(b["doc_id"], b["t"], b["codes"], b["firsts"], b["own"], b["n"], strict=True):
+                codes = np.unique(np.asarray([] if codes is None else codes, np.int64))
+                place, off = codes // (min_words + 1), codes % (min_words + 1)
+                pos, fresh = place // 2, place % 2 == 0
+                _, n = _merged(pos, pos + min_words, fresh)
+                inner = np.asarray([] if own is None else own, np.int64).reshape(-1, 2)
+                start, stop = np.concatenate([(pos + off)[off < min_words], inner[:, 0]]), np.concatenate([(pos + min_words)[off < min_words], inner[:, 1]])
+                order = np.argsort(start, kind="stable")
+                spans, m = _merged(start[order], stop[order], np.ones(len(order), bool))
+                out.append((d, t, n + (0 if pd.isna(more) else int(more)), m, spans, [d] if firsts is None else firsts))
+            yield pd.DataFrame(out, columns=["doc_id", "t", "n_runs", "n_cut", "spans", "firsts"])
 
     return run
 
 
-def repeated_runs(docs: DataFrame, lines: DataFrame, min_words: int) -> DataFrame:
-    """doc_id, key, n_runs, n_cut, spans, firsts of the rows of ``docs`` (doc_id, text, key) that hold windows which occur again.
+def repeated_runs(docs: DataFrame, texts: DataFrame, lines: DataFrame, min_words: int) -> DataFrame:
+    """doc_id, t, n_runs, n_cut, spans, firsts of the texts that hold windows which occur again.
 
-    ``lines``: doc_id, again, gone, the lines of repeated and of removed paragraphs. Of equal windows the first outside removed lines
-    stays. ``spans`` are the words to cut, as start, stop, start, stop, ...; ``firsts`` the documents of the first places. ``n_runs`` and
-    ``n_cut`` count joined windows that repeat and that are cut, but for those which repeated or removed lines hold already.
+    ``docs``: doc_id, t, text; ``texts``: one row a distinct text, known by its least doc_id and t, with arrays anchors and twice;
+    ``lines``: doc_id, t, again, gone, the lines of repeated and of removed paragraphs. Of equal windows the first outside removed
+    lines stays; windows inside removed lines go with them and take no part. ``spans`` are the words to cut, as start, stop, start,
+    stop, ...; ``firsts`` the documents of the first places. ``n_runs`` and ``n_cut`` count joined windows that repeat, but for those
+    which repeated lines hold already, and that are cut.
     """
-    base = kept(docs.mapInPandas(_anchors(min_words), "doc_id bigint, key bigint, anchors array<bigint>, twice array<bigint>"))
-    each = base.select("doc_id", "key", F.explode("anchors").alias("h"))
+    each = texts.select("doc_id", "t", F.explode("anchors").alias("h"))
     again = each.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
-    again = kept(again.unionByName(base.select(F.explode("twice").alias("h"))).distinct())
-    chosen = each.join(again, "h").groupBy("doc_id", "key").agg(F.collect_set("h").alias("chosen"))
-    some = beside(docs, chosen.join(lines, "doc_id", "left"), ["doc_id", "key"], most=100_000)
-    found = kept(some.mapInPandas(_windows(min_words), "doc_id bigint, key bigint, pos int, h bigint, lost boolean, known boolean, gone boolean"))
-    place = F.struct("lost", "doc_id", "key", "pos")
-    first = found.groupBy("h").agg(F.min(place).alias("at"), F.max(place).alias("end")).where("at <> end").select("h", "at")
-    rows = found.join(first, "h")
-    same = (F.col("doc_id") == F.col("at.doc_id")) & (F.col("key") == F.col("at.key"))
-    apart = F.col("pos") - F.col("at.pos")
-    # words of a window from which on it is cut: all of a later one, none of the first, and none that the first covers
-    off = F.when(~same | (F.abs(apart) >= min_words), 0).when(apart > 0, F.lit(min_words) - apart).otherwise(min_words)
-    code = ((F.col("pos").cast("bigint") * (min_words + 1) + off) * 4 + F.col("gone").cast("int") * 2 + F.col("known").cast("int")).alias("code")
-    by = rows.select("doc_id", "key", code, F.col("at.doc_id").alias("first")).groupBy("doc_id", "key")
+    again = again.unionByName(texts.select(F.explode("twice").alias("h"))).distinct()
+    chosen = each.join(again, "h").groupBy("doc_id", "t").agg(F.collect_set("h").alias("chosen")).join(lines, ["doc_id", "t"], "left")
+    found = kept(beside(docs, chosen, ["doc_id", "t"]).mapInPandas(_windows(min_words), "doc_id bigint, t bigint, place bigint, h bigint, lost boolean, n int, own array<int>"))
+    windows = found.where("own is null")
+    first = windows.groupBy("h").agg(F.count("*").alias("n"), F.min(F.struct("lost", "doc_id", "t")).alias("at")).where("n > 1").select("h", "at")
+    rows = windows.select("doc_id", "t", "place", "h").join(first, "h")
+    here = (F.col("doc_id") == F.col("at.doc_id")) & (F.col("t") == F.col("at.t"))
+    code = F.col("place") * (min_words + 1) + F.when(here, min_words).otherwise(0)  # all words of a later window go, none of the first
+    by = rows.select("doc_id", "t", code.alias("code"), F.col("at.doc_id").alias("first")).groupBy("doc_id", "t")
     by = by.agg(F.collect_list("code").alias("codes"), F.collect_set("first").alias("firsts"))
-    return kept(by.mapInPandas(_spans(min_words), "doc_id bigint, key bigint, n_runs int, n_cut int, spans array<int>, firsts array<bigint>"))
+    inner = found.where("own is not null").select("doc_id", "t", "n", "own")
+    by = by.join(inner, ["doc_id", "t"], "full")
+    return by.mapInPandas(_spans(min_words), "doc_id bigint, t bigint, n_runs int, n_cut int, spans array<int>, firsts array<bigint>")
 
 
 def cut(text: str, gone, spans) -> str:

@@ -1,67 +1,91 @@
 """Repeated passages across documents: paragraph MinHash banding, exact verification, components.
 
+Texts that are equal, by their MD5, are one text, at its smallest doc_id. Of a text of ``min_words``
+words or more every later copy is cut as a whole, and only the first takes part in what follows.
+
 A paragraph is a line of ``min_words`` words or more, or a block of consecutive shorter lines, which
 ends at an empty line, at a long one and at the ends of the text; blocks of ``min_words`` words or more
-take part, so line breaks hide no paragraph. It is numbered by its first line. Equal shingle sets are one class, known by 64 bits of the set, and classes link at a Jaccard similarity of 0.8 or more
-on five-word shingles. Of each component the first occurrence by (doc_id, paragraph) stays; later
-ones, in the same document too, are removed. Runs of ``min_words`` equal words inside differing
-paragraphs, or across them, are found by ``runs`` and cut as well, the first place stays.
-
-Null and empty texts have no paragraph. Rows that repeat a doc_id are one document: their equal
-paragraphs are the same occurrence. A row with a null doc_id takes no part and keeps its text. An
-empty table gives an empty result. Further columns stay as they are.
+take part, so line breaks hide no paragraph. It is numbered by its first line. Equal shingle sets, by
+128 bits and their size, are one class, and classes link at a Jaccard similarity of 0.8 or more on
+five-word shingles. Of each component the first occurrence by (doc_id, paragraph) stays; later ones,
+in the same document too, are removed. What such paragraphs can't show, runs of ``min_words`` equal
+words inside differing paragraphs or across them, is found by ``runs`` and cut as well; the first
+place stays.
+
+Null and empty texts have no paragraph. Rows that repeat a doc_id are one document, and those with
+equal texts the same occurrence. A row with a null doc_id takes no part and keeps its text. An empty
+table gives an empty result. Further columns stay as they are, whatever their names.
 """
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import banding
-from .graph import components
-from .near_dedup import confirm_sets
-from .runs import cut_texts, repeated_runs
-from .textkit import Frames, beside, kept, read, shingle_set, signed, small_batches
+from .runs import anchors_of, cut_texts, repeated_runs
+from .textkit import Frames, beside, fresh, kept, read, shingles_of, signed, small_batches, word_hashes
+
+MIN_WORDS, LIMIT_NUM, LIMIT_DEN, SEEN = 50, 4, 5, 200_000
+LANES, ROWS, SLACK = banding.tuned(LIMIT_NUM / LIMIT_DEN, most=128)
+CLASS = ["k1", "k2", "n"]
 
-MIN_WORDS, LIMIT_NUM, LIMIT_DEN, SEEN = 50, 4, 5, 500_000
-LANES, ROWS = banding.tuned(LIMIT_NUM / LIMIT_DEN, miss=1e-5, most=128)
 
+def hashed_lines(text: str | None) -> tuple[np.ndarray, list[int]]:
+    """Hashes of all words, and how many each line has."""
+    lines = [x.split() for x in text.encode("utf-8", "surrogatepass").lower().split(b"\n")] if text else []
+    return word_hashes([w for x in lines for w in x]), [len(x) for x in lines]
 
-def long_paragraphs(text: str | None, min_words: int = MIN_WORDS):
+
+def long_paragraphs(h: np.ndarray, sizes: list[int], min_words: int = MIN_WORDS):
     """(first line, last line, shingle set) of each paragraph that is long enough."""
-    block, size = [], 0
-    for no, line in enumerate([*text.split("\n"), ""] if isinstance(text, str) else ()):  # the empty line closes the last block
-        n = len(line.encode("utf-8", "surrogatepass").split())
+    begin = at = 0  # the block's first line and the words before it
+    end = 0
+    for no, n in enumerate([*sizes, 0]):  # an empty line closes the last block
         if 0 < n < min_words:
-            block.append(line)
-            size += n
+            end += n
             continue
-        if size >= min_words:
-            yield no - len(block), no - 1, shingle_set("\n".join(block))
+        if end - at >= min_words:
+            yield begin, no - 1, shingles_of(h[at:end])
         if n:
-            yield no, no, shingle_set(line)
-        block, size = [], 0
+            yield no, no, shingles_of(h[end : end + n])
+        begin, at = no + 1, end + n
+        end = at
+
 
+SKETCH = "doc_id bigint, key string, words int, anchors array<bigint>, twice array<bigint>, para int, last int, k1 bigint, k2 bigint, n bigint, bands array<bigint>, sig array<bigint>"
 
-def _occurrences(min_words: int):
-    """Places of all long paragraphs; bands and signature come with the first place of each class in a task only."""
+
+def _sketches(min_words: int):
+    """A row for each document (para -1) and one for each long paragraph. In a task, a text is looked at once, and bands are made once a class."""
+    names = [f.split(" ")[0] for f in SKETCH.split(", ")]
 
     def run(batches: Frames) -> Frames:
-        seen: set[int] = set()
+        texts: set[str] = set()
+        classes: set[tuple[int, int]] = set()
         for b in batches:
             out = []
-            for d, t in zip(b["doc_id"], b["text"], strict=True):
-                for no, last, s in long_paragraphs(t, min_words):
-                    key = banding.set_key(s)[0]
-                    if key in seen:
-                        out.append((d, no, last, key, None, None))
+            for d, t, key in zip(b["doc_id"], b["text"], b["key"], strict=True):
+                if key in texts:
+                    out.append((d, key, None, None, None, -1, None, None, None, None, None, None))
+                    continue
+                if len(texts) < SEEN:
+                    texts.add(key)
+                h, sizes = hashed_lines(t if isinstance(t, str) else None)
+                out.append((d, key, len(h), *anchors_of(h, min_words), -1, None, None, None, None, None, None))
+                for no, last, s in long_paragraphs(h, sizes, min_words):
+                    own = banding.set_key(s)
+                    if own in classes:
+                        out.append((d, key, None, None, None, no, last, *own, len(s), None, None))
                         continue
-                    if len(seen) < SEEN:
-                        seen.add(key)
+                    if len(classes) < SEEN:
+                        classes.add(own)
                     best = banding.minima(s, LANES)
-                    out.append((d, no, last, key, banding.band_keys(best, ROWS), banding.packed(best)))
-            yield pd.DataFrame(out, columns=["doc_id", "para", "last", "id", "bands", "sig"])
+                    out.append((d, key, None, None, None, no, last, *own, len(s), banding.band_keys(best, ROWS), banding.packed(best)))
+            rows = pd.DataFrame(out, columns=names)
+            yield rows.astype({c: "Int64" for c in ("words", "para", "last", "k1", "k2", "n")})
 
     return run
 
@@ -69,82 +93,106 @@ def _occurrences(min_words: int):
 def _sets(min_words: int):
     def run(batches: Frames) -> Frames:
         for b in batches:
-            out = [(banding.set_key(s)[0], signed(s)) for t, chosen in zip(b["text"], b["paras"], strict=True) for no, _, s in long_paragraphs(t, min_words) if no in set(chosen)]
+            out = []
+            for t, paras, ids in zip(b["text"], b["paras"], b["ids"], strict=True):
+                chosen = dict(zip(paras, ids, strict=True))
+                out.extend((chosen[no], signed(s)) for no, _, s in long_paragraphs(*hashed_lines(t), min_words) if no in chosen)
             yield pd.DataFrame(out, columns=["id", "s"])
 
     return run
 
 
-def passage_classes(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """doc_id, para, last, root, first_doc, first_para, spots: every long paragraph with its component's first place and size."""
+def passages(docs: DataFrame, min_words: int = MIN_WORDS) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Three tables of ``docs`` (doc_id, text, key, t), where key is the text's MD5 and t a short form of it.
+
+    Rows (doc_id, key, times); texts (key, t, doc_id of the first row, copied, words, anchors, twice), each known by doc_id and t; places
+    (doc_id, t, para, last, root, first_doc, first_t, first_para, spots), long paragraphs that occur again with their component's
+    first place and size.
+    """
     small_batches(docs.sparkSession)
-    docs = docs.select("doc_id", "text").where("doc_id is not null")
-    base = kept(docs.mapInPandas(_occurrences(min_words), "doc_id bigint, para int, last int, id bigint, bands array<bigint>, sig array<bigint>"))
-    spots = kept(base.select("doc_id", "para", "last", "id").distinct())
+    base = kept(docs.mapInPandas(_sketches(min_words), SKETCH))
+    heads = base.where("para = -1")
+    texts = heads.groupBy("key").agg(F.min("doc_id").alias("doc_id"), F.max("doc_id").alias("top"), *[F.first(c, True).alias(c) for c in ("words", "anchors", "twice")])
+    texts = kept(texts.withColumn("t", short("key")).withColumn("copied", F.col("doc_id") < F.col("top")).drop("top"))
+    paras = base.where("para >= 0")
+    classes = paras.groupBy(CLASS).agg(F.first("bands", True).alias("bands"), F.first("sig", True).alias("sig"))
+    classes = kept(classes.withColumn("id", F.monotonically_increasing_id()))
+    spots = paras.select("key", "para", "last", *CLASS).distinct().join(classes.select(*CLASS, "id"), CLASS)
+    spots = kept(spots.join(texts.select("key", "t", "doc_id"), "key").select("doc_id", "t", "para", "last", "id"))
+    place = F.struct("doc_id", "t", "para")
 
     def sets(ids: DataFrame) -> DataFrame:
-        firsts = spots.join(ids, "id", "left_semi").groupBy("id").agg(F.min(F.struct("doc_id", "para")).alias("at"))
-        chosen = firsts.groupBy(F.col("at.doc_id").alias("doc_id")).agg(F.collect_set("at.para").alias("paras"))
-        some = beside(docs, chosen, "doc_id").mapInPandas(_sets(min_words), "id bigint, s array<bigint>")
-        return kept(some.join(ids, "id", "left_semi").dropDuplicates(["id"]))
+        firsts = spots.join(ids, "id", "left_semi").groupBy("id").agg(F.min(place).alias("at"))
+        chosen = firsts.groupBy("at.doc_id", "at.t").agg(F.collect_list(F.struct("at.para", "id")).alias("c")).select("doc_id", "t", F.col("c.para").alias("paras"), F.col("c.id").alias("ids"))
+        return beside(docs, chosen, ["doc_id", "t"]).mapInPandas(_sets(min_words), "id bigint, s array<bigint>").dropDuplicates(["id"])
 
-    nodes = kept(base.where("bands is not null").select("id", "bands", "sig").dropDuplicates(["id"]))  # each task sends a class once
-    _, roots = banding.link_components(nodes, sets, lambda pairs, full: confirm_sets(pairs, full, LIMIT_NUM, LIMIT_DEN), LIMIT_NUM / LIMIT_DEN, LANES, slack=0.2)
-    where = kept(spots.join(roots, "id", "left").select("doc_id", "para", "last", F.coalesce("root", "id").alias("root")))
-    first = where.groupBy("root").agg(F.min(F.struct("doc_id", "para")).alias("at"), F.count("*").alias("spots"))
-    first = first.select("root", F.col("at.doc_id").alias("first_doc"), F.col("at.para").alias("first_para"), "spots")
-    return where.join(first, "root")
+    roots = banding.link_components(classes.select("id", "n", "bands", "sig"), sets, LIMIT_NUM, LIMIT_DEN, LANES, SLACK)
+    where = spots.join(roots, "id", "left").withColumn("root", F.coalesce("root", "id")).drop("id")
+    first = where.groupBy("root").agg(F.min(place).alias("at"), F.count("*").alias("spots")).where("spots > 1")
+    first = first.select("root", F.col("at.doc_id").alias("first_doc"), F.col("at.t").alias("first_t"), F.col("at.para").alias("first_para"), "spots")
+    return kept(heads.groupBy("doc_id", "key").agg(F.count("*").alias("times"))), texts, kept(where.join(first, "root"))
 
 
-def passage_runs(docs: DataFrame, classes: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """Runs of ``min_words`` words or more that stand elsewhere too, in paragraphs that do not link as a whole as well: see ``runs.repeated_runs``."""
-    lines = classes.where("spots > 1").withColumn("no", F.explode(F.sequence("para", "last")))
-    lines = lines.groupBy("doc_id").agg(F.collect_set("no").alias("again"), F.collect_set(F.expr("case when not (doc_id = first_doc and para = first_para) then no end")).alias("gone"))
-    texts = docs.where("doc_id is not null").select("doc_id", "text", F.xxhash64("text").alias("key"))
-    return repeated_runs(texts, lines, min_words)
+def short(key: str) -> F.Column:
+    return F.xxhash64(key)
 
 
-def drop_repeats(docs: DataFrame, min_words: int = MIN_WORDS, classes: DataFrame | None = None) -> DataFrame:
+def marks(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+    """doc_id, key, n_repeated, n_removed, first_docs, whole, gone, spans of the rows of ``docs`` (doc_id, text, key, t) that hold repeated passages.
+
+    ``whole``: the text is a later copy; ``gone``: lines to remove; ``spans``: words to cut, as start, stop, start, stop, ...
+    """
+    rows, texts, places = passages(docs, min_words)
+    text = ["doc_id", "t"]
+    if not rows.where("times > 1").isEmpty():
+        docs = docs.dropDuplicates(["doc_id", "key"])
+    later = (F.col("doc_id") != F.col("first_doc")) | (F.col("t") != F.col("first_t")) | (F.col("para") != F.col("first_para"))
+    per = places.withColumn("later", later).withColumn("no", F.sequence("para", "last")).groupBy(text).agg(
+        F.count("*").alias("n_paras"), F.sum(F.col("later").cast("int")).alias("n_gone"), F.array_distinct(F.flatten(F.collect_list("no"))).alias("again"),
+        F.array_distinct(F.flatten(F.collect_list(F.when(F.col("later"), F.col("no"))))).alias("gone"), F.collect_set("first_doc").alias("para_firsts"),
+    )
+    per = kept(per)
+    runs = repeated_runs(docs, texts, per.select(*text, "again", "gone"), min_words)
+    copied = texts.where(F.col("copied") & (F.col("words") >= min_words)).select(*text, F.lit(1).alias("copies"))
+    found = per.join(runs, text, "full").join(copied, text, "full").join(texts.select(*text, "key"), text).withColumnRenamed("doc_id", "first")
+    none = F.array().cast("array<bigint>")
+    whole = (F.col("doc_id") != F.col("first")) & F.col("copies").isNotNull()
+    n = lambda *names: sum((F.coalesce(c, F.lit(0)) for c in names), F.lit(0).cast("bigint"))
+    out = rows.join(found, "key").where((F.col("doc_id") == F.col("first")) | whole)
+    return out.select(
+        "doc_id", "key", n("n_paras", "n_runs", "copies").alias("n_repeated"), F.when(whole, F.lit(1).cast("bigint")).otherwise(n("n_gone", "n_cut")).alias("n_removed"),
+        F.array_sort(F.array_union(F.array_union(F.coalesce("para_firsts", none), F.coalesce("firsts", none)), F.when(F.col("copies").isNotNull(), F.array("first")).otherwise(none))).alias("first_docs"),
+        whole.alias("whole"), F.when(F.size("gone") > 0, F.col("gone")).alias("gone"), F.when(F.size("spans") > 0, F.col("spans")).alias("spans"),
+    )
+
+
+def marked(docs: DataFrame, min_words: int = MIN_WORDS) -> tuple[DataFrame, dict[str, str]]:
+    """``docs`` with the columns of ``marks`` and the text that is left, under names that clash with none of its own; these names."""
+    known = ["doc_id", "key", "n_repeated", "n_removed", "first_docs", "whole", "gone", "spans"]
+    name = dict(zip([*known, "own", "left"], fresh(docs.columns, *known, "own", "left"), strict=True))
+    own = docs.select("doc_id", "text", F.md5(F.col("text").cast("binary")).alias("key")).where("doc_id is not null and text is not null").withColumn("t", short("key"))
+    found = marks(own, min_words).toDF(*(name[c] for c in known))
+    keyed = docs.withColumn(name["own"], F.md5(F.col("text").cast("binary")))
+    met = beside(keyed, found, (F.col("doc_id") == F.col(name["doc_id"])) & (F.col(name["own"]) == F.col(name["key"])), "left")
+    some = F.col(name["gone"]).isNotNull() | F.col(name["spans"]).isNotNull()
+    cut = cut_texts(F.when(some & ~F.col(name["whole"]), F.col("text")), F.col(name["gone"]), F.col(name["spans"]))
+    return met.withColumn(name["left"], F.when(F.col(name["whole"]), F.lit("")).when(some, cut).otherwise(F.col("text"))), name
+
+
+def drop_repeats(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """``docs`` without later occurrences of a repeated passage; every row stays."""
-    classes = kept(passage_classes(docs, min_words) if classes is None else classes)
-    gone = classes.where("not (doc_id = first_doc and para = first_para)").groupBy(F.col("doc_id").alias("_d")).agg(F.array_distinct(F.flatten(F.collect_list(F.sequence("para", "last")))).alias("_gone"))
-    runs = passage_runs(docs, classes, min_words).where("size(spans) > 0").groupBy(F.col("doc_id").alias("_d")).agg(F.collect_list(F.struct("key", "spans")).alias("_runs"))
-    marked = docs.join(gone.join(runs, "_d", "full"), F.col("doc_id") == F.col("_d"), "left").withColumn("_key", F.xxhash64("text"))
-    marked = marked.withColumn("_spans", F.expr("get(filter(_runs, r -> r.key = _key), 0).spans"))
-    some = F.col("_gone").isNotNull() | F.col("_spans").isNotNull()
-    left = cut_texts(F.when(some, F.col("text")), F.col("_gone"), F.col("_spans"))
-    return marked.withColumn("text", F.when(some, left).otherwise(F.col("text"))).select(*docs.columns)
+    met, name = marked(docs, min_words)
+    return met.select(*(F.col(name["left"]).alias("text") if c == "text" else F.col(c) for c in docs.columns))
 
 
 def report(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """One row a document: its repeated and removed passages, where their first places are, and its component.
-
-    ``component_id`` is the smallest doc_id reachable over shared passages (its own, if it shares none);
-    ``passage_ids`` are the components of its repeated paragraphs, ``removed`` its removed paragraphs. The
-    counts also hold runs that reach beyond such paragraphs.
-    """
-    classes = kept(passage_classes(docs, min_words))
-    again = classes.where("spots > 1")
-    own = again.groupBy("doc_id").agg(
-        F.count("*").alias("n_repeated"),
-        F.sum(F.expr("cast(not (doc_id = first_doc and para = first_para) as bigint)")).alias("n_removed"),
-        F.array_sort(F.collect_set("root")).alias("passage_ids"),
-        F.array_sort(F.collect_set(F.expr("case when not (doc_id = first_doc and para = first_para) then para end"))).alias("removed"),
-        F.array_sort(F.collect_set("first_doc")).alias("first_docs"),
-    )
-    runs = passage_runs(docs, classes, min_words)
-    more = runs.groupBy("doc_id").agg(F.sum("n_runs").alias("n_runs"), F.sum("n_cut").alias("n_cut"), F.array_distinct(F.flatten(F.collect_list("firsts"))).alias("firsts"))
-    links = again.select(F.col("doc_id").alias("a"), F.col("first_doc").alias("b")).unionByName(runs.select(F.col("doc_id").alias("a"), F.explode("firsts").alias("b")))
-    roots = components(links.where("a <> b"))
-    out = docs.select("doc_id").join(own.join(more, "doc_id", "full"), "doc_id", "left").join(roots.withColumnRenamed("id", "doc_id"), "doc_id", "left")
+    """One row a document: how many repeated passages it holds and how many of them are removed, the documents of their first places, and the text that is left."""
+    met, name = marked(docs.select("doc_id", "text"), min_words)
     none = F.array().cast("array<bigint>")
-    total = lambda *names: sum((F.coalesce(n, F.lit(0)) for n in names), F.lit(0).cast("bigint"))
-    return out.select(
-        "doc_id", total("n_repeated", "n_runs").alias("n_repeated"), total("n_removed", "n_cut").alias("n_removed"),
-        F.coalesce("root", "doc_id").alias("component_id"), F.coalesce("passage_ids", none).alias("passage_ids"),
-        F.coalesce("removed", F.array().cast("array<int>")).alias("removed"),
-        F.array_sort(F.array_union(F.coalesce("first_docs", none), F.coalesce("firsts", none))).alias("first_docs"),
-    )
+    return met.select(
+        "doc_id", F.coalesce(name["n_repeated"], F.lit(0)).cast("bigint").alias("n_repeated"), F.coalesce(name["n_removed"], F.lit(0)).cast("bigint").alias("n_removed"),
+        F.coalesce(name["first_docs"], none).alias("first_docs"), F.col(name["left"]).alias("text"),
+    )
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -12,8 +12,9 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType
 
 _PRIME = np.uint64(0x9E3779B97F4A7C15)
 _MULT = np.uint64(0xC2B2AE3D27D4EB4F)
@@ -35,9 +36,8 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-def shingle_set(text: str | None, width: int = 5) -> np.ndarray:
-    """Sorted distinct hashes of ``width``-word shingles; a shorter text is one shingle, no word gives none."""
-    h = word_hashes(words(text))
+def shingles_of(h: np.ndarray, width: int = 5) -> np.ndarray:
+    """Sorted distinct hashes of ``width``-word shingles, given the words' hashes; fewer words are one shingle, no word gives none."""
     if not len(h):
         return h
     span = min(width, len(h))
@@ -47,6 +47,10 @@ def shingle_set(text: str | None, width: int = 5) -> np.ndarray:
     return np.unique(mix(acc))
 
 
+def shingle_set(text: str | None, width: int = 5) -> np.ndarray:
+    return shingles_of(word_hashes(words(text)), width)
+
+
 def signed(x: np.ndarray) -> np.ndarray:
     return x.astype(np.uint64, copy=False).view(np.int64)
 
@@ -55,17 +59,22 @@ def text_or_empty(column: pd.Series) -> list[str]:
     return [t if isinstance(t, str) else "" for t in column]
 
 
-def small_batches(spark: SparkSession, rows: int = 512) -> None:
-    """Bounds what a Python worker holds at once: whole texts are long, so fewer rows go in an Arrow batch."""
-    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > rows:
-        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+def small_batches(spark: SparkSession, size: int = 1 << 20) -> None:
+    """Bounds what a Python worker gets at once: whole texts are long, so an Arrow batch ends at ``size`` bytes."""
+    known = str(spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch", "64m")).lower().rstrip("b")
+    if known.endswith(("m", "g")) or not known.isdigit() or int(known) > size:
+        spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(size))
 
 
-def shared_dir(spark: SparkSession) -> None:
-    """Checkpoints go to the folder the cluster names; a temporary one is made only where none is set (tests)."""
+def shared_dir(spark: SparkSession) -> str:
+    """The checkpoint folder: the one the cluster names. A temporary one is made only in local mode, where one machine does all."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="clickbasin-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not sc.master.startswith("local") or sc.master.startswith("local-cluster") and not named:
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="clickbasin-"))
+    return sc.getCheckpointDir()
 
 
 def kept(df: DataFrame) -> DataFrame:
@@ -79,10 +88,17 @@ def kept(df: DataFrame) -> DataFrame:
     return out
 
 
-def beside(rows: DataFrame, small: DataFrame, on: str, how: str = "inner", most: int = 500_000) -> DataFrame:
-    """Joins ``rows`` with the distinct keys of ``small``, which is broadcast up to ``most`` rows, so that long rows are not shuffled; beyond that both are."""
-    small = kept(small)
-    return rows.join(F.broadcast(small) if small.limit(most + 1).count() <= most else small, on, how)
+def observed(df: DataFrame, *measures: Column) -> tuple[DataFrame, dict]:
+    """``kept(df)`` and the aggregates ``measures`` over its rows, gathered in the same run."""
+    seen = Observation()
+    return kept(df.observe(seen, *measures)), seen.get
+
+
+def beside(rows: DataFrame, small: DataFrame, on: str | list[str] | Column, how: str = "inner", most: int = 32 << 20) -> DataFrame:
+    """Joins ``rows`` with the distinct keys of ``small``, which is broadcast up to ``most`` bytes, so that long rows are not shuffled; beyond that both are."""
+    width = sum((F.coalesce(F.size(f.name), F.lit(0)) * 8 + 16 if isinstance(f.dataType, ArrayType) else F.lit(32) for f in small.schema), F.lit(0))
+    small, found = observed(small, F.sum(width.cast("bigint")).alias("bytes"))
+    return rows.join(F.broadcast(small) if (found["bytes"] or 0) <= most else small, on, how)
 
 
 def remainder(doc_id: str | Column, parts: int) -> Column:
@@ -91,6 +107,17 @@ def remainder(doc_id: str | Column, parts: int) -> Column:
     return F.crc32(c.cast("string").cast("binary")) % F.lit(parts)
 
 
+def fresh(taken: list[str], *names: str) -> list[str]:
+    """Column names like ``names`` that clash with none of ``taken``, whatever the case."""
+    used, out = {t.lower() for t in taken}, []
+    for n in names:
+        while n.lower() in used:
+            n += "_"
+        used.add(n.lower())
+        out.append(n)
+    return out
+
+
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir.rstrip('/')}/{table}.parquet")
 

@@ -7,11 +7,16 @@ scores and has bound 0. Terms are split where the bounds of the rest sum to less
 score so far: vectors in no essential list cannot win, the essential lists are traversed, and the
 survivors are probed list by list while partial score plus remaining bounds stay competitive.
 
+Vectors are dense, so a list is a row of magnitudes over all vectors of the shard, zero where one is
+not in it, and traversing lists is a product of their weights and rows. All numbers are integers below
+2^53 in size, so products in floating point are exact; a query that could exceed that uses integers.
+
 Shards are blocks of rows, so no key gathers more than a block; each gives k rows a query, merged by
-score and id. Queries go out in blocks of bounded size. Vectors that are null or hold a null or
-non-finite component take no part; shorter vectors count as filled up with zeros. Each row of a
-repeated id is a candidate; a repeated query id asks once, with its least vector. An empty table
-gives no row.
+score and id. A task starts with the scores of long vectors as bounds, which then grow from shard to
+shard. Queries go out in blocks of QUERY_BYTES, one scan a block. Vectors that are null or hold a null
+or non-finite component take no part; shorter vectors count as filled up with zeros. Each row of a
+repeated id is a candidate; a repeated query id asks once, with its least vector. An empty table gives
+no row.
 """
 
 from __future__ import annotations
@@ -23,57 +28,50 @@ from pyspark.sql import functions as F
 
 from .textkit import Frames, read
 
-K, SCALE, SHARD_ROWS, QUERY_BLOCK = 10, 1024, 4096, 4096
+K, SCALE, SHARD_ROWS, QUERY_BYTES, SEEDS, GROUP = 10, 1024, 4096, 16 << 20, 64, 8
 
 
 class Shard:
-    """Posting lists of one block of vectors: for each dimension and sign the rows, magnitudes and largest magnitude."""
+    """Posting lists of one block of vectors: row d the positive, row width + d the negative components of dimension d, as magnitudes."""
 
     def __init__(self, ids: np.ndarray, vectors: np.ndarray):
         order = np.argsort(ids, kind="stable")
-        self.ids, self.vectors = ids[order], vectors[order]
-        self.lists = []
-        for d in range(vectors.shape[1]):
-            col = self.vectors[:, d]
-            up, down = np.flatnonzero(col > 0), np.flatnonzero(col < 0)
-            self.lists.append(((up, col[up], int(col[up].max(initial=0))), (down, -col[down], int(-(col[down].min(initial=0))))))
+        self.ids, own = ids[order], vectors[order].T
+        self.width, self.most = len(own), np.abs(own).sum(axis=0).max(initial=0)
+        self.lists = np.concatenate([np.maximum(own, 0), np.maximum(-own, 0)])
+        self.bound = self.lists.max(axis=1, initial=0)
+        self.long = np.argsort(-np.einsum("ij,ij->j", own.astype(np.float64), own.astype(np.float64)), kind="stable")[:SEEDS]
+        self.exact = self.lists.astype(np.float64)
 
     def best(self, own: int, query: np.ndarray, k: int, floor: int | None = None) -> tuple[np.ndarray, np.ndarray]:
         """Ids and scores of the k best rows but those with the query's own id; ``floor``: a score known to be reached by k rows elsewhere."""
-        n = len(self.ids)
+        lists = self.exact if int(np.abs(query).max(initial=0)) * int(self.most) < 2**53 else self.lists
+        dims = np.flatnonzero(query)
+        weight = np.abs(query[dims]).astype(lists.dtype)
+        good = np.where(query[dims] > 0, dims, dims + self.width)
+        bad = np.where(query[dims] > 0, dims + self.width, dims)
         allowed = self.ids != own
-        head = np.flatnonzero(allowed)[:k]
         limit = -(2**62) if floor is None else floor
-        if len(head) == k:
-            limit = max(limit, int((self.vectors[head] @ query).min()))
-        terms, lowering = [], []
-        for d in np.flatnonzero(query):
-            w = int(query[d])
-            good, bad = self.lists[d] if w > 0 else self.lists[d][::-1]
-            terms.append((abs(w) * good[2], abs(w), good))
-            lowering.append((abs(w), bad))
-        terms.sort(key=lambda t: -t[0])
-        rest = np.concatenate([np.cumsum([t[0] for t in terms][::-1])[::-1], [0]]) if terms else np.zeros(1, np.int64)
-        cut = next((i for i in range(len(terms) + 1) if rest[i] < limit), len(terms))
-        acc = np.zeros(n, np.int64)
-        if limit > 0:
-            seen = np.zeros(n, bool)
-            for _, w, (rows, values, _m) in terms[:cut]:
-                acc[rows] += w * values
-                seen[rows] = True
-            live = np.flatnonzero(seen & allowed)
-        else:  # a row in no list may still win
-            for _, w, (rows, values, _m) in terms[:cut]:
-                acc[rows] += w * values
-            live = np.flatnonzero(allowed)
-        live = live[acc[live] + rest[cut] >= limit]
-        for i in range(cut, len(terms)):
-            _, w, (rows, values, _m) = terms[i]
-            live = _probe(acc, live, rows, values, w, limit - rest[i + 1])
-        for w, (rows, values, _m) in lowering:
-            live = _probe(acc, live, rows, values, -w, limit)
-        top = live[np.lexsort((self.ids[live], -acc[live]))[:k]]
-        return self.ids[top], acc[top]
+        seeds = self.long[allowed[self.long]]
+        if len(seeds) >= k:
+            limit = max(limit, int(np.partition(weight @ (lists[np.ix_(good, seeds)] - lists[np.ix_(bad, seeds)]), -k)[-k]))
+        order = np.argsort(-weight * self.bound[good], kind="stable")
+        good, rise = good[order], weight[order]
+        bounds = rise * self.bound[good]
+        rest = np.append(np.cumsum(bounds[::-1])[::-1], 0)
+        cut = int(np.argmax(rest < limit)) if rest[-1] < limit else len(good)
+        acc = rise[:cut] @ lists[good[:cut]] if cut else np.zeros(len(self.ids), lists.dtype)
+        # with a limit above 0 a row in no essential list has no score yet and the rest can't lift it to the limit
+        live = np.flatnonzero(allowed & (acc + rest[cut] >= limit))
+        acc = acc[live]
+        for names, up, after in ((good[cut:], rise[cut:], rest[cut:]), (bad, -weight, np.zeros(len(bad) + 1, rest.dtype))):
+            for i in range(0, len(names), GROUP):
+                part = names[i : i + GROUP]
+                acc = acc + up[i : i + GROUP] @ lists[np.ix_(part, live)]
+                stay = acc + after[i + len(part)] >= limit
+                live, acc = live[stay], acc[stay]
+        top = np.lexsort((self.ids[live], -acc))[:k]
+        return self.ids[live[top]], acc[top].astype(np.int64)
 
 
 def filled(rows, least: int = 0) -> np.ndarray:
@@ -85,34 +83,38 @@ def filled(rows, least: int = 0) -> np.ndarray:
     return out
 
 
-def _probe(acc: np.ndarray, live: np.ndarray, rows: np.ndarray, values: np.ndarray, w: int, least: int) -> np.ndarray:
-    at = np.searchsorted(rows, live)
-    hit = at < len(rows)
-    hit[hit] = rows[at[hit]] == live[hit]
-    acc[live[hit]] += w * values[at[hit]]
-    return live[acc[live] >= least]
-
-
-def search_shards(queries: tuple[np.ndarray, np.ndarray], k: int):
-    """A mapInPandas function: the k best of each shard for each query; the bound grows from shard to shard of a task."""
-    asked, weights = queries
+def search_shards(sent, k: int):
+    """A mapInPandas function: the k best of each shard for each query of the broadcast block; bounds grow from shard to shard of a task."""
 
     def run(batches: Frames) -> Frames:
+        asked, weights = sent.value
         best: dict[int, np.ndarray] = {}
-        for b in batches:
-            if not len(b):
-                continue
-            shard = Shard(b["vec_id"].to_numpy(np.int64), filled(b["v"], weights.shape[1]))
-            out = []
-            for own, q in zip(asked, weights, strict=True):
+
+        def search(held: list[pd.DataFrame]) -> Frames:
+            rows = [v for b in held for v in b["v"]]
+            vectors = filled(rows, weights.shape[1])
+            shard = Shard(np.concatenate([b["vec_id"].to_numpy(np.int64) for b in held]), vectors)
+            found = []
+            for own, q in zip(asked.tolist(), filled(weights, vectors.shape[1]), strict=True):
                 known = best.get(own)
                 ids, scores = shard.best(own, q, k, int(known[-1]) if known is not None and len(known) == k else None)
                 if len(ids):
                     merged = scores if known is None else np.concatenate([known, scores])
                     best[own] = -np.sort(-merged)[:k]
-                    out.append(pd.DataFrame({"query_id": own, "vec_id": ids, "score": scores}))
-            if out:
-                yield pd.concat(out)
+                    found.append((own, ids, scores))
+            if found:
+                yield pd.DataFrame({"query_id": np.repeat([f[0] for f in found], [len(f[1]) for f in found]), "vec_id": np.concatenate([f[1] for f in found]), "score": np.concatenate([f[2] for f in found])})
+
+        held, size = [], 0
+        for b in batches:
+            for at in range(0, len(b), SHARD_ROWS):
+                held.append(b[at : at + SHARD_ROWS])
+                size += len(held[-1])
+                if size >= SHARD_ROWS:
+                    yield from search(held)
+                    held, size = [], 0
+        if size:
+            yield from search(held)
 
     return run
 
@@ -123,20 +125,17 @@ def quantised(vectors: DataFrame, scale: int = SCALE) -> DataFrame:
     return vectors.where(ok).select("vec_id", v.alias("v"))
 
 
-def top_k(vectors: DataFrame, queries: DataFrame, k: int = K, query_block: int = QUERY_BLOCK) -> DataFrame:
-    """``vectors``, ``queries``: vec_id, v (equal-length bigint arrays). query_id, rank, vec_id, score."""
-    spark = vectors.sparkSession
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(max(SHARD_ROWS, int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")))))
+def top_k(vectors: DataFrame, queries: DataFrame, k: int = K, query_bytes: int = QUERY_BYTES) -> DataFrame:
+    """``vectors``, ``queries``: vec_id, v (bigint arrays). query_id, rank, vec_id, score."""
     asked = queries.groupBy("vec_id").agg(F.min("v").alias("v"))
-    blocks = max(1, -(-asked.count() // query_block))
-    parts = []
+    size = asked.agg(F.sum(F.size("v") * 8 + 16)).first()[0] or 0
+    blocks = max(1, -(-int(size) // query_bytes))
+    found = None
     for i in range(blocks):
-        rows = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == i).orderBy("vec_id").collect()
-        block = (np.array([r[0] for r in rows], np.int64), filled([r[1] for r in rows]))
-        parts.append(vectors.mapInPandas(search_shards(block, k), "query_id bigint, vec_id bigint, score bigint"))
-    found = parts[0]
-    for p in parts[1:]:
-        found = found.unionByName(p)
+        rows = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == i).orderBy("vec_id").collect()  # a block of queries
+        sent = vectors.sparkSession.sparkContext.broadcast((np.array([r[0] for r in rows], np.int64), filled([r[1] for r in rows])))
+        part = vectors.mapInPandas(search_shards(sent, k), "query_id bigint, vec_id bigint, score bigint")
+        found = part if found is None else found.unionByName(part)
     w = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 

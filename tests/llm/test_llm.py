@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 
 from clickbasin.llm import banding, bpe, graph, jpeg, line_dedup, lm, media, near_dedup, packing, quality, runs, substring_dedup, topk_search, toxicity
-from clickbasin.llm.textkit import words
+from clickbasin.llm.textkit import word_hashes, words
 
 ODD = [None, "", " ", "a", "\n\n\n", "Hello  WORLD's é́ <|endoftext|> x1234!! ΑΣ", "x" * 3000, "tab\tand\x1cmore", "İ ǅ ½ 中文字 🎉"]
 SCHEMA = "doc_id bigint, text string, lang string, source string, n_chars bigint"
@@ -19,6 +19,10 @@ def documents(spark, texts):
     return spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in enumerate(texts)], SCHEMA)
 
 
+def hashes(text):
+    return word_hashes(words(text))
+
+
 def prose(seed, n):
     rng = np.random.default_rng(seed)
     return " ".join(f"w{int(k)}" for k in rng.integers(0, 4000, n))
@@ -62,7 +66,7 @@ def test_topk_equals_brute_force(spark):
     v[7] = 0
     rows = spark.createDataFrame([(i, r.tolist()) for i, r in enumerate(v)], "vec_id bigint, v array<bigint>")
     got = collections.defaultdict(list)
-    for r in topk_search.top_k(rows, rows.where("vec_id % 50 = 0"), query_block=2).orderBy("query_id", "rank").collect():
+    for r in topk_search.top_k(rows, rows.where("vec_id % 50 = 0"), query_bytes=300).orderBy("query_id", "rank").collect():
         got[r["query_id"]].append((r["score"], r["vec_id"]))
     for q in range(0, 300, 50):
         want = sorted((-int(v[q] @ v[i]), i) for i in range(300) if i != q)[:10]
@@ -147,8 +151,10 @@ def test_bounds_lose_no_link(spark):
 
 def test_tuned_bands_reach_recall():
     for limit in (0.8, 0.85):
-        lanes, rows = banding.tuned(limit)
-        assert (1 - limit**rows) ** (lanes // rows) <= 1e-6
+        lanes, rows, slack = banding.tuned(limit)
+        assert (1 - limit**rows) ** (lanes // rows) <= 1e-5 and 0 < slack < 0.25
+    with pytest.raises(ValueError):
+        banding.tuned(0.05)
 
 
 def test_substring_dedup(spark):
@@ -158,7 +164,8 @@ def test_substring_dedup(spark):
     out = {r["doc_id"]: r["text"] for r in substring_dedup.drop_repeats(d).collect()}
     assert out == {0: f"intro\n{p}\nend", 1: "other", 2: q, 3: None, 4: "", 5: "short\nshort"}
     rep = {r["doc_id"]: r for r in substring_dedup.report(d).collect()}
-    assert rep[1]["component_id"] == 0 and rep[2]["component_id"] == 0 and rep[5]["component_id"] == 5 and rep[2]["n_removed"] == 1
+    assert {i: r["text"] for i, r in rep.items()} == out
+    assert rep[1]["first_docs"] == [0] and 0 in rep[2]["first_docs"] and rep[5]["first_docs"] == [] and rep[2]["n_removed"] == 1
 
 
 def test_substring_dedup_joins_short_lines(spark):
@@ -168,7 +175,7 @@ def test_substring_dedup_joins_short_lines(spark):
     d = documents(spark, [copy, copy, f"head\n\n{near}\n\nend", " ".join(p), lines(prose(16, 80).split(), 40)])
     rep = {r["doc_id"]: r for r in substring_dedup.report(d).collect()}
     assert [rep[i]["n_repeated"] > 0 for i in range(5)] == [True, True, True, True, False]
-    assert [rep[i]["component_id"] for i in range(5)] == [0, 0, 0, 0, 4]
+    assert [rep[i]["first_docs"] for i in range(5)] == [[0], [0], [0], [0], []]
     out = {r["doc_id"]: r["text"] for r in substring_dedup.drop_repeats(d).collect()}
     assert out[0] == copy and out[1] == "" and out[2] == "head\n\n\nend" and out[3] == "" and out[4] == lines(prose(16, 80).split(), 40)
 
@@ -178,7 +185,7 @@ def test_substring_dedup_finds_runs_inside_lines(spark):
     broken = " ".join(r.split()[:22]) + "\n" + " ".join(r.split()[22:])
     texts = [f"{wrap[0]} {r} {wrap[1]}", f"{wrap[2]} {r.upper()} {wrap[3]}", f"{prose(40, 30)}\n{broken} tail", " ".join(r.split()[:49]), "spam " * 200, None]
     rep = {x["doc_id"]: x for x in substring_dedup.report(documents(spark, texts)).collect()}
-    assert [rep[i]["component_id"] for i in range(6)] == [0, 0, 0, 3, 4, 5] and [rep[i]["n_removed"] for i in range(6)] == [0, 1, 1, 0, 1, 0]
+    assert [rep[i]["first_docs"] for i in range(6)] == [[0], [0], [0], [], [4], []] and [rep[i]["n_removed"] for i in range(6)] == [0, 1, 1, 0, 1, 0]
     assert rep[0]["n_repeated"] == 1 and rep[3]["n_repeated"] == 0 and rep[2]["first_docs"] == [0]
     out = {x["doc_id"]: x["text"] for x in substring_dedup.drop_repeats(documents(spark, texts)).collect()}
     assert out == {0: texts[0], 1: f"{wrap[2]} {wrap[3]}", 2: f"{prose(40, 30)}\ntail", 3: texts[3], 4: ("spam " * 50).strip(), 5: None}
@@ -189,11 +196,11 @@ def test_anchors_lose_no_window():
     text = " ".join(f"v{int(k)}" for k in rng.integers(0, 3, 400))
     for n in (7, 50):
         for at in (0, 13, 300):
-            part = runs.anchored(" ".join(text.split()[at : at + n]), n)
-            whole = runs.anchored(text, n)
+            part = runs.anchored(hashes(" ".join(text.split()[at : at + n])), n)
+            whole = runs.anchored(hashes(text), n)
             assert (whole[1][at], whole[2][at]) == (part[1][0], part[2][0])
         w = text.split()
-        assert len(set(runs.anchored(text, n)[2].tolist())) == len({tuple(w[i : i + n]) for i in range(len(w) - n + 1)})
+        assert len(set(runs.anchored(hashes(text), n)[2].tolist())) == len({tuple(w[i : i + n]) for i in range(len(w) - n + 1)})
 
 
 def test_line_dedup(spark):
@@ -222,11 +229,35 @@ def test_lm_counts_base_and_shards(spark):
 
 def test_bloom_levels():
     g = np.arange(1, 3000, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
-    n = np.arange(1, 3000)
-    s = lm.Segment.build(g, lm.levels_of(n))
-    got = s.level(g)
-    assert (got >= lm.levels_of(n)).all() and (got == lm.levels_of(n)).mean() > 0.9
-    assert (s.level(g + np.uint64(12345)) > 0).mean() < 0.15
+    want = lm.levels_of(np.arange(1, 3000))
+    seg = lm.segment_of(g, 3)
+    f = lm.Filter({k: lm.filter_words(g[seg == k], want[seg == k]).tobytes() for k in (2, 0)}, 3)
+    got = np.full(len(g), -1)
+    f.fill(g, got)
+    assert (got[seg == 1] == -1).all() and (got[seg != 1] >= want[seg != 1]).all() and (got == want)[seg != 1].mean() > 0.9
+    other = np.full(len(g), -1)
+    f.fill(g + np.uint64(12345), other)
+    assert (other > 0).mean() < 0.15
+
+
+def test_lm_score_equals_formula(spark):
+    """With exact counts the score is the stated formula; levels and the filter add their known error only."""
+    texts = ["a b a b c", "a b", None, "b c a b"]
+    m = lm.train_model(documents(spark, texts))
+    per = [[b"^", *words(t), None] for t in texts]
+    one = collections.Counter(x for w in per for x in w[1:])
+    context = collections.Counter(x for w in per for x in w[:-1])
+    pair = collections.Counter(p for w in per for p in zip(w, w[1:], strict=False))
+    for r in m.score(documents(spark, texts)).collect():
+        want = 0.0
+        for v, t in zip(per[r["doc_id"]], per[r["doc_id"]][1:], strict=False):
+            w = m.weights[int(math.log2(context[v]))]
+            want += math.log10(w * pair[v, t] / context[v] + (1 - w) * (one[t] + 1) / (sum(one.values()) + len(one) + 1))
+        assert r["score"] == pytest.approx(want, abs=0.5)
+    empty = documents(spark, []).select("doc_id", "text")
+    assert lm.train_model(empty).score(empty).count() == 0
+    r = lm.train_model(empty).score(documents(spark, ["x y"])).first()
+    assert (r["n_tokens"], r["n_known"], r["base_score"]) == (3, 0, 0.0)
 
 
 def test_toxicity_kernel_tolerates_gaps():
