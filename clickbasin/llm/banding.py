@@ -56,36 +56,57 @@ def _permutations(seed: int = 20240611) -> tuple[np.ndarray, np.ndarray]:
 _A, _B = _permutations()
 
 
-def minima(shingles: np.ndarray, lanes: int = MOST_LANES) -> np.ndarray:
-    """The minima of one set, a block of shingles at a time."""
+def minima(shingles: np.ndarray, begins: np.ndarray, lanes: int = MOST_LANES, block: int = 4096) -> np.ndarray:
+    """Minima, a row a set, of sets that lie end to end in ``shingles`` and start at ``begins``; a block of shingles at a time."""
     x = (shingles ^ (shingles >> np.uint64(32))).astype(np.uint32)
-    best = np.full(lanes, 0xFFFFFFFF, np.uint32)
-    for at in range(0, len(x), 1024):
-        part = x[at : at + 1024]
-        h = _A[:lanes, None] * part[None, :] + _B[:lanes, None]
-        np.minimum(best, h.min(axis=1), out=best)
+    best = np.full((len(begins), lanes), 0xFFFFFFFF, np.uint32)
+    for at in range(0, len(x), block):
+        h = _A[:lanes, None] * x[None, at : at + block] + _B[:lanes, None]
+        lo = int(np.searchsorted(begins, at, "right")) - 1
+        hi = int(np.searchsorted(begins, at + block, "left"))
+        part = np.minimum.reduceat(h, np.maximum(begins[lo:hi] - at, 0), axis=1).T
+        np.minimum(best[lo:hi], part, out=best[lo:hi])
     return best
 
 
 def band_keys(best: np.ndarray, rows: int) -> np.ndarray:
-    grid = best.reshape(-1, rows).astype(np.uint64)
-    acc = np.arange(len(grid), dtype=np.uint64) + np.uint64(1)
+    """Keys of each set's bands, a row a set."""
+    grid = best.reshape(len(best), -1, rows).astype(np.uint64)
+    acc = np.broadcast_to(np.arange(grid.shape[1], dtype=np.uint64) + np.uint64(1), grid.shape[:2])
     for i in range(rows):
-        acc = mix(acc * np.uint64(0x100000001B3) + grid[:, i])
-    return signed(acc)
+        acc = mix(acc * np.uint64(0x100000001B3) + grid[:, :, i])
+    return signed(np.ascontiguousarray(acc))
 
 
 def packed(best: np.ndarray) -> np.ndarray:
-    """The two low bits of each scrambled minimum, 32 lanes in a 64-bit word."""
+    """The two low bits of each scrambled minimum, 32 lanes in a 64-bit word, a row a set."""
     low = ((best ^ (best >> np.uint32(15))) * np.uint32(0x2C1B3C6D)) >> np.uint32(30)
     shifts = np.arange(32, dtype=np.uint64) * np.uint64(BITS)
-    return signed(np.bitwise_or.reduce(low.astype(np.uint64).reshape(-1, 32) << shifts, axis=1))
+    return signed(np.bitwise_or.reduce(low.astype(np.uint64).reshape(len(best), -1, 32) << shifts, axis=2))
 
 
-def set_key(shingles: np.ndarray) -> tuple[int, int]:
-    """128 bits that stand for a whole shingle set."""
-    s = mix(shingles)
-    return int(signed(np.array([s.sum(dtype=np.uint64)]))[0]), int(signed(np.array([np.bitwise_xor.reduce(mix(s + np.uint64(len(s))))]))[0])
+def laid(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sets that are not empty, end to end, where each begins, and their sizes."""
+    n = np.fromiter(map(len, sets), np.int64, len(sets))
+    return (np.concatenate(sets) if sets else np.zeros(0, np.uint64)), np.cumsum(n) - n, n
+
+
+def set_keys(sets: list[np.ndarray]) -> list[tuple[int, int]]:
+    """128 bits that stand for each whole shingle set."""
+    flat, begins, n = laid(sets)
+    if not len(flat):
+        return [(0, 0)] * len(sets)
+    s = mix(flat)
+    k1 = np.add.reduceat(s, begins)
+    k2 = np.bitwise_xor.reduceat(mix(s + np.repeat(n.astype(np.uint64), n)), begins)
+    return list(zip(signed(k1).tolist(), signed(k2).tolist(), strict=True))
+
+
+def sketches(sets: list[np.ndarray], lanes: int, rows: int) -> tuple[np.ndarray, np.ndarray]:
+    """Band keys and packed signatures of sets that are not empty, a row a set."""
+    flat, begins, _ = laid(sets)
+    best = minima(flat, begins, lanes)
+    return band_keys(best, rows), packed(best)
 
 
 def estimate(x: Column, y: Column, lanes: int) -> Column:

@@ -25,15 +25,17 @@ CLASS = ["k1", "k2", "n"]
 def signatures(lanes: int, rows: int):
     def run(batches: Frames) -> Frames:
         for b in batches:
-            out = []
-            for doc_id, text in zip(b["doc_id"], b["text"], strict=True):
-                s = shingle_set(text if isinstance(text, str) else None)
-                if len(s):
-                    best = banding.minima(s, lanes)
-                    out.append((doc_id, *banding.set_key(s), len(s), banding.band_keys(best, rows), banding.packed(best)))
-                else:
-                    out.append((doc_id, 0, 0, 0, np.empty(0, np.int64), np.empty(0, np.int64)))
-            yield pd.DataFrame(out, columns=["doc_id", *CLASS, "bands", "sig"])
+            sets = [shingle_set(t if isinstance(t, str) else None) for t in b["text"]]
+            some = [i for i, s in enumerate(sets) if len(s)]
+            k1, k2 = np.zeros(len(sets), np.int64), np.zeros(len(sets), np.int64)
+            bands, sig = [[] for _ in sets], [[] for _ in sets]
+            if some:
+                own = [sets[i] for i in some]
+                keys, made = np.array(banding.set_keys(own), np.int64), banding.sketches(own, lanes, rows)
+                k1[some], k2[some] = keys[:, 0], keys[:, 1]
+                for i, x, y in zip(some, *made, strict=True):
+                    bands[i], sig[i] = x, y
+            yield pd.DataFrame({"doc_id": b["doc_id"], "k1": k1, "k2": k2, "n": [len(s) for s in sets], "bands": bands, "sig": sig})
 
     return run
 
@@ -44,7 +46,7 @@ def full_sets(batches: Frames) -> Frames:
         out = []
         for i, text, *key in zip(b["id"], b["text"], b["k1"], b["k2"], strict=True):
             s = shingle_set(text if isinstance(text, str) else None)
-            if banding.set_key(s) == tuple(key):
+            if len(s) and banding.set_keys([s]) == [tuple(key)]:
                 out.append((i, signed(s)))
         yield pd.DataFrame(out, columns=["id", "s"])
 

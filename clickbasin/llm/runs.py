@@ -160,10 +160,12 @@ def repeated_runs(docs: DataFrame, texts: DataFrame, lines: DataFrame, min_words
     stop, ...; ``firsts`` the documents of the first places. ``n_runs`` and ``n_cut`` count joined windows that repeat, but for those
     which repeated lines hold already, and that are cut.
     """
-    each = texts.select("doc_id", "t", F.explode("anchors").alias("h"))
+    texts = texts.withColumn("no", F.monotonically_increasing_id())  # of a written table, so always the same
+    each = texts.select("no", F.explode("anchors").alias("h"))
     again = each.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
     again = again.unionByName(texts.select(F.explode("twice").alias("h"))).distinct()
-    chosen = each.join(again, "h").groupBy("doc_id", "t").agg(F.collect_set("h").alias("chosen")).join(lines, ["doc_id", "t"], "left")
+    chosen = each.join(again, "h").groupBy("no").agg(F.collect_list("h").alias("chosen"))
+    chosen = texts.select("no", "doc_id", "t").join(chosen, "no").drop("no").join(lines, ["doc_id", "t"], "left")
     found = kept(beside(docs, chosen, ["doc_id", "t"]).mapInPandas(_windows(min_words), "doc_id bigint, t bigint, place bigint, h bigint, lost boolean, n int, own array<int>"))
     windows = found.where("own is null")
     first = windows.groupBy("h").agg(F.count("*").alias("n"), F.min(F.struct("lost", "doc_id", "t")).alias("at")).where("n > 1").select("h", "at")

@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from . import banding
 from .runs import anchors_of, cut_texts, repeated_runs
-from .textkit import Frames, beside, fresh, kept, read, shingles_of, signed, small_batches, word_hashes
+from .textkit import Frames, beside, five_grams, fresh, kept, read, shingles_of, signed, small_batches, word_hashes
 
 MIN_WORDS, LIMIT_NUM, LIMIT_DEN, SEEN = 50, 4, 5, 200_000
 LANES, ROWS, SLACK = banding.tuned(LIMIT_NUM / LIMIT_DEN, most=128)
@@ -39,22 +39,28 @@ def hashed_lines(text: str | None) -> tuple[np.ndarray, list[int]]:
     return word_hashes([w for x in lines for w in x]), [len(x) for x in lines]
 
 
-def long_paragraphs(h: np.ndarray, sizes: list[int], min_words: int = MIN_WORDS):
-    """(first line, last line, shingle set) of each paragraph that is long enough."""
-    begin = at = 0  # the block's first line and the words before it
-    end = 0
+def long_paragraphs(sizes: list[int], min_words: int = MIN_WORDS):
+    """(first line, last line, first word, end) of each paragraph that is long enough, given the lines' numbers of words."""
+    begin = at = end = 0  # the block's first line, the words before it, and the words read
     for no, n in enumerate([*sizes, 0]):  # an empty line closes the last block
         if 0 < n < min_words:
             end += n
             continue
         if end - at >= min_words:
-            yield begin, no - 1, shingles_of(h[at:end])
+            yield begin, no - 1, at, end
         if n:
-            yield no, no, shingles_of(h[end : end + n])
+            yield no, no, end, end + n
         begin, at = no + 1, end + n
         end = at
 
 
+def paragraph_sets(text: str | None, min_words: int = MIN_WORDS):
+    """(first line, last line, shingle set) of each long paragraph."""
+    h, sizes = hashed_lines(text)
+    for no, last, a, b in long_paragraphs(sizes, min_words):
+        yield no, last, shingles_of(h[a:b])
+
+
 SKETCH = "doc_id bigint, key string, words int, anchors array<bigint>, twice array<bigint>, para int, last int, k1 bigint, k2 bigint, n bigint, bands array<bigint>, sig array<bigint>"
 
 
@@ -66,26 +72,37 @@ def _sketches(min_words: int):
         texts: set[str] = set()
         classes: set[tuple[int, int]] = set()
         for b in batches:
-            out = []
+            heads, paras, sets = [], [], []
             for d, t, key in zip(b["doc_id"], b["text"], b["key"], strict=True):
                 if key in texts:
-                    out.append((d, key, None, None, None, -1, None, None, None, None, None, None))
+                    heads.append((d, key, -1, None, None))
                     continue
                 if len(texts) < SEEN:
                     texts.add(key)
                 h, sizes = hashed_lines(t if isinstance(t, str) else None)
-                out.append((d, key, len(h), *anchors_of(h, min_words), -1, None, None, None, None, None, None))
-                for no, last, s in long_paragraphs(h, sizes, min_words):
-                    own = banding.set_key(s)
-                    if own in classes:
-                        out.append((d, key, None, None, None, no, last, *own, len(s), None, None))
-                        continue
-                    if len(classes) < SEEN:
-                        classes.add(own)
-                    best = banding.minima(s, LANES)
-                    out.append((d, key, None, None, None, no, last, *own, len(s), banding.band_keys(best, ROWS), banding.packed(best)))
-            rows = pd.DataFrame(out, columns=names)
-            yield rows.astype({c: "Int64" for c in ("words", "para", "last", "k1", "k2", "n")})
+                heads.append((d, key, len(h), *anchors_of(h, min_words)))
+                if len(h) >= min_words:
+                    g = five_grams(h)
+                    for no, last, a, e in long_paragraphs(sizes, min_words):
+                        paras.append((d, key, no, last))
+                        sets.append(np.unique(g[a : e - 4]) if e - a >= 5 else shingles_of(h[a:e]))
+            keys, fresh, at = banding.set_keys(sets), [], {}
+            for i, k in enumerate(keys):
+                if k not in classes and k not in at:
+                    at[k] = len(fresh)
+                    fresh.append(i)
+            made = banding.sketches([sets[i] for i in fresh], LANES, ROWS) if fresh else ([], [])
+            sketch = {i: (x, y) for i, x, y in zip(fresh, *made, strict=True)}
+            if len(classes) < SEEN:
+                classes.update(at)
+            none, n = [None] * len(paras), len(heads)
+            cols = [[r[j] for r in heads] for j in range(5)]
+            for c, more in zip(cols, ([p[0] for p in paras], [p[1] for p in paras], [0] * len(paras), none, none), strict=True):
+                c += more
+            cols += [[-1] * n + [p[2] for p in paras], [0] * n + [p[3] for p in paras]]
+            cols += [[0] * n + [k[0] for k in keys], [0] * n + [k[1] for k in keys], [0] * n + [len(s) for s in sets]]
+            cols += [[None] * n + [sketch.get(i, (None, None))[j] for i in range(len(paras))] for j in (0, 1)]
+            yield pd.DataFrame(dict(zip(names, cols, strict=True)))
 
     return run
 
@@ -96,7 +113,7 @@ def _sets(min_words: int):
             out = []
             for t, paras, ids in zip(b["text"], b["paras"], b["ids"], strict=True):
                 chosen = dict(zip(paras, ids, strict=True))
-                out.extend((chosen[no], signed(s)) for no, _, s in long_paragraphs(*hashed_lines(t), min_words) if no in chosen)
+                out.extend((chosen[no], signed(s)) for no, _, s in paragraph_sets(t, min_words) if no in chosen)
             yield pd.DataFrame(out, columns=["id", "s"])
 
     return run
@@ -112,7 +129,7 @@ def passages(docs: DataFrame, min_words: int = MIN_WORDS) -> tuple[DataFrame, Da
     small_batches(docs.sparkSession)
     base = kept(docs.mapInPandas(_sketches(min_words), SKETCH))
     heads = base.where("para = -1")
-    texts = heads.groupBy("key").agg(F.min("doc_id").alias("doc_id"), F.max("doc_id").alias("top"), *[F.first(c, True).alias(c) for c in ("words", "anchors", "twice")])
+    texts = heads.groupBy("key").agg(F.min("doc_id").alias("doc_id"), F.max("doc_id").alias("top"), F.max("words").alias("words"), *[F.first(c, True).alias(c) for c in ("anchors", "twice")])
     texts = kept(texts.withColumn("t", short("key")).withColumn("copied", F.col("doc_id") < F.col("top")).drop("top"))
     paras = base.where("para >= 0")
     classes = paras.groupBy(CLASS).agg(F.first("bands", True).alias("bands"), F.first("sig", True).alias("sig"))
@@ -120,6 +137,8 @@ def passages(docs: DataFrame, min_words: int = MIN_WORDS) -> tuple[DataFrame, Da
     spots = paras.select("key", "para", "last", *CLASS).distinct().join(classes.select(*CLASS, "id"), CLASS)
     spots = kept(spots.join(texts.select("key", "t", "doc_id"), "key").select("doc_id", "t", "para", "last", "id"))
     place = F.struct("doc_id", "t", "para")
+    rows = kept(heads.groupBy("doc_id", "key").agg(F.count("*").alias("times")))
+    del base, heads, paras  # their files go before the next steps need room
 
     def sets(ids: DataFrame) -> DataFrame:
         firsts = spots.join(ids, "id", "left_semi").groupBy("id").agg(F.min(place).alias("at"))
@@ -130,7 +149,7 @@ def passages(docs: DataFrame, min_words: int = MIN_WORDS) -> tuple[DataFrame, Da
     where = spots.join(roots, "id", "left").withColumn("root", F.coalesce("root", "id")).drop("id")
     first = where.groupBy("root").agg(F.min(place).alias("at"), F.count("*").alias("spots")).where("spots > 1")
     first = first.select("root", F.col("at.doc_id").alias("first_doc"), F.col("at.t").alias("first_t"), F.col("at.para").alias("first_para"), "spots")
-    return kept(heads.groupBy("doc_id", "key").agg(F.count("*").alias("times"))), texts, kept(where.join(first, "root"))
+    return rows, texts, kept(where.join(first, "root"))
 
 
 def short(key: str) -> F.Column:

@@ -36,15 +36,18 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-def shingles_of(h: np.ndarray, width: int = 5) -> np.ndarray:
-    """Sorted distinct hashes of ``width``-word shingles, given the words' hashes; fewer words are one shingle, no word gives none."""
-    if not len(h):
-        return h
+def five_grams(h: np.ndarray, width: int = 5) -> np.ndarray:
+    """Hashes of all runs of ``width`` words, or of the one run if there are fewer words."""
     span = min(width, len(h))
     acc = np.full(len(h) - span + 1, span, np.uint64)
     for i in range(span):
         acc = (acc ^ (acc >> np.uint64(31))) * _PRIME + h[i : len(h) - span + 1 + i]
-    return np.unique(mix(acc))
+    return mix(acc)
+
+
+def shingles_of(h: np.ndarray, width: int = 5) -> np.ndarray:
+    """Sorted distinct hashes of ``width``-word shingles, given the words' hashes; fewer words are one shingle, no word gives none."""
+    return np.unique(five_grams(h, width)) if len(h) else h
 
 
 def shingle_set(text: str | None, width: int = 5) -> np.ndarray:
@@ -80,12 +83,12 @@ def shared_dir(spark: SparkSession) -> str:
 def kept(df: DataFrame) -> DataFrame:
     """Writes ``df`` to the shared checkpoint folder, which cuts its lineage and survives lost executors.
 
-    The driver then collects plans that nothing refers to, whereupon Spark removes the shuffle files of finished steps.
+    Before that the driver collects plans that nothing refers to any more, whereupon Spark removes the shuffle files and
+    checkpoints of finished steps, so that only one step's need room at a time.
     """
     shared_dir(df.sparkSession)
-    out = df.checkpoint(eager=True)
     df.sparkSession.sparkContext._jvm.System.gc()
-    return out
+    return df.checkpoint(eager=True)
 
 
 def observed(df: DataFrame, *measures: Column) -> tuple[DataFrame, dict]:
