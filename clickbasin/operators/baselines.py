@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from clickbasin.sources.tables import LAYOUT
 
 from .examples import DAY, WindowPlan, unit_hash
-from .learner import gradient, means
+from .learner import gradient, kept, means
 
 FTYPES = [f for f, _ in LAYOUT]
 
@@ -35,27 +35,80 @@ def linear_design(behavior: DataFrame, clicks: DataFrame, users: DataFrame, cut_
     return wide.join(clicked, "user_id", "left").select("user_id", *cols, F.coalesce("y", F.lit(0.0)).alias("y"))
 
 
-def gram(design: DataFrame) -> DataFrame:
-    """a, b, s: sums of products of all pairs of columns, an intercept and y among them; 14 x 14 numbers from one pass."""
-    names = ["one", *[f"n_{f}" for f in FTYPES], *[f"r_{f}" for f in FTYPES], "y"]
+def category_design(behavior: DataFrame, taxonomy: DataFrame, cut_us: int, history_us: int, response_us: int) -> DataFrame:
+    """user_id, cat and the columns of ``linear_design`` from events of the category alone, for every user and category.
+
+    An event belongs to the category of the entity it touches; the category of ads is the one clicked on.
+    """
+    named = taxonomy.select("entity", F.floor(F.col("k_click") / 2).cast("int").alias("cat"))
+    cats = [r[0] for r in named.select("cat").distinct().orderBy("cat").collect()]  # categories, not entities
+    events = behavior.join(named, "entity")
+    past = events.where((F.col("us") >= cut_us - history_us) & (F.col("us") < cut_us))
+    aggs = []
+    for f in FTYPES:
+        aggs += [F.sum(F.when(F.col("ftype") == f, F.col("cnt").cast("double"))).alias(f"n_{f}"), F.max(F.when(F.col("ftype") == f, F.col("us"))).alias(f"l_{f}")]
+    clicked = events.where((F.col("ftype") == "ad_click") & (F.col("us") >= cut_us) & (F.col("us") < cut_us + response_us)).select("user_id", "cat").distinct().withColumn("y", F.lit(1.0))
+    grid = behavior.select("user_id").distinct().select("user_id", F.explode(F.array(*map(F.lit, cats))).alias("cat"))
+    wide = grid.join(past.groupBy("user_id", "cat").agg(*aggs), ["user_id", "cat"], "left").join(clicked, ["user_id", "cat"], "left")
+    cols = [F.coalesce(f"n_{f}", F.lit(0.0)).alias(f"n_{f}") for f in FTYPES]
+    cols += [(F.coalesce(F.lit(cut_us) - F.col(f"l_{f}"), F.lit(history_us)) / F.lit(float(DAY))).alias(f"r_{f}") for f in FTYPES]
+    return wide.select("user_id", "cat", *cols, F.coalesce("y", F.lit(0.0)).alias("y"))
+
+
+NAMES = ["one", *[f"n_{f}" for f in FTYPES], *[f"r_{f}" for f in FTYPES], "y"]
+
+
+def gram(design: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
+    """a, b, s: sums of products of all pairs of columns, an intercept and y among them; 105 numbers, of each group ``by``, from one pass."""
     rows = design.withColumn("one", F.lit(1.0))
-    pairs = list(itertools.combinations_with_replacement(names, 2))
-    sums = rows.agg(*[F.sum(F.col(a) * F.col(b)).alias(f"{a}:{b}") for a, b in pairs])
+    pairs = list(itertools.combinations_with_replacement(NAMES, 2))
+    sums = rows.groupBy(*by).agg(*[F.sum(F.col(a) * F.col(b)).alias(f"{a}:{b}") for a, b in pairs])
     cells = F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b"), F.col(f"`{a}:{b}`").alias("s")) for a, b in pairs])
-    return sums.select(F.inline(cells))
+    return sums.select(*by, F.inline(cells))
 
 
 def fit_sign_constrained(cells: DataFrame, ad_view: str = "free") -> dict[str, float]:
     """Least squares with intensities >= 0 and recencies <= 0; those of ad views are free or reversed. Exact by an active set on the Gram matrix."""
-    names = ["one", *[f"n_{f}" for f in FTYPES], *[f"r_{f}" for f in FTYPES], "y"]
-    at, g = {n: i for i, n in enumerate(names)}, np.zeros((14, 14))
-    for a, b, s in cells.collect():  # 105 numbers
+    return solve_signed([tuple(r) for r in cells.select("a", "b", "s").collect()], ad_view)  # 105 numbers
+
+
+def solve_signed(cells: list[tuple[str, str, float]], ad_view: str = "free") -> dict[str, float]:
+    at, g = {n: i for i, n in enumerate(NAMES)}, np.zeros((14, 14))
+    for a, b, s in cells:
         g[at[a], at[b]] = g[at[b], at[a]] = s
     sign = {"one": 0, **{f"n_{f}": 1 for f in FTYPES}, **{f"r_{f}": -1 for f in FTYPES}}
     for n in ("n_ad_view", "r_ad_view"):
         sign[n] = 0 if ad_view == "free" else -sign[n]
-    coef = signed_least_squares(g[:13, :13], g[:13, 13], np.array([sign[n] for n in names[:13]]))
-    return dict(zip(names[:13], coef.tolist(), strict=True))
+    coef = signed_least_squares(g[:13, :13], g[:13, 13], np.array([sign[n] for n in NAMES[:13]]))
+    return dict(zip(NAMES[:13], coef.tolist(), strict=True))
+
+
+def fit_by_category(design: DataFrame) -> dict[int, dict[str, float]]:
+    """Coefficients of each category's model; 105 numbers a category reach the driver."""
+    cells: dict[int, list] = {}
+    for r in gram(design, ("cat",)).collect():
+        cells.setdefault(r["cat"], []).append((r["a"], r["b"], r["s"]))
+    return {c: solve_signed(x) for c, x in cells.items()}
+
+
+def predict_by_category(design: DataFrame, coefs: dict[int, dict[str, float]]) -> DataFrame:
+    """user_id, cat, y, score."""
+    rows = [(c, *[coef[n] for n in NAMES[:13]]) for c, coef in sorted(coefs.items())]
+    table = F.broadcast(design.sparkSession.createDataFrame(rows, "cat int, " + ", ".join(f"c_{n} double" for n in NAMES[:13])))  # a row a category
+    score = F.col("c_one")
+    for n in NAMES[1:13]:
+        score = score + F.col(f"c_{n}") * F.col(n)
+    return design.join(table, "cat").select("user_id", "cat", "y", score.alias("score"))
+
+
+def linear_clickability(behavior: DataFrame, taxonomy: DataFrame, train_us: int, test_us: int) -> DataFrame:
+    """user_id, cat, score at ``test_us``: long-term times short-term score, each fitted at ``train_us``, one model a category."""
+    out = None
+    for plan in (plan_long, plan_short):
+        coefs = fit_by_category(category_design(behavior, taxonomy, **plan(train_us)))
+        one = predict_by_category(category_design(behavior, taxonomy, **plan(test_us)), coefs).select("user_id", "cat", F.greatest("score", F.lit(0.0)).alias("score"))
+        out = one if out is None else out.join(one.withColumnRenamed("score", "other"), ["user_id", "cat"]).select("user_id", "cat", (F.col("score") * F.col("other")).alias("score"))
+    return out
 
 
 def signed_least_squares(a: np.ndarray, b: np.ndarray, sign: np.ndarray, ridge: float = 1e-9) -> np.ndarray:
@@ -120,6 +173,20 @@ def newton_diagonal_step(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame)
     return rows.select("k", "j", F.greatest(F.col("w") + F.try_divide(F.col("num") - F.col("u_total"), "hess"), F.lit(0.0)).alias("w"))
 
 
+def gradient_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps: int, rate: float) -> DataFrame:
+    """Projected gradient ascent, its weights written each step."""
+    for _ in range(steps):
+        w = kept(gradient_step(x, y, w, u, rate))
+    return w
+
+
+def newton_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps: int) -> DataFrame:
+    """Projected diagonal Newton steps, their weights written each step; a weight that falls to 0 may leave the sum of a pair at 0."""
+    for _ in range(steps):
+        w = kept(newton_diagonal_step(x, y, w, u))
+    return w
+
+
 def log_link(design: DataFrame, columns: list[str], label: str, link: str = "log"):
     """Poisson regression with an exponential link by iteratively reweighted least squares; for small numbers of columns."""
     from pyspark.ml.feature import VectorAssembler

@@ -6,8 +6,9 @@ not meet, so a step is one join, one aggregate by (k, j) and a division. Three p
 step:
 
 long       two joins over (eid, j), (eid, k) and (k, j); plain relational, and the shape of its SQL;
-vector     one row per active (example, target) with its arrays joins the target's weights as a map;
-           means are higher-order functions, and one aggregate by (k, j) follows;
+vector     active (example, target) rows are dealt by target, or by target and salt for frequent ones;
+           each share begins with the target's weights, which a task spreads into one dense vector at
+           a time, and emits sums by (k, j), so that nothing of size d m meets anywhere;
 broadcast  the weights, if d m 8 bytes are within a bound, go to all workers as a matrix; each task
            sums its share by (k, j) before one small shuffle. ``flush_limit`` bounds that share.
 
@@ -17,7 +18,6 @@ weights are checkpointed each step, so that no lineage grows.
 
 from __future__ import annotations
 
-import os
 import tempfile
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -29,7 +29,10 @@ from pyspark.sql import functions as F
 
 from . import init_weights
 
-MATRIX_BYTES = 256 << 20
+MATRIX_BYTES = 64 << 20
+
+#: Shares a target's rows are dealt into by default, so that a frequent target is no single task.
+SALTS = 4
 
 
 def bigram_key(k: Column | str, j: Column | str) -> Column:
@@ -64,31 +67,72 @@ def pairs(examples: DataFrame) -> DataFrame:
 
 
 def weight_vectors(w: DataFrame) -> DataFrame:
-    """k, wm: each target's weights as a map from feature to weight."""
+    """k, xi, xv: each target's weights as parallel arrays of features and weights."""
+    return w.groupBy("k").agg(F.sort_array(F.collect_list(F.struct("j", "w"))).alias("c")).select("k", F.col("c.j").alias("xi"), F.col("c.w").alias("xv"))
+
+
+def weight_maps(w: DataFrame) -> DataFrame:
+    """k, wm: each target's weights as a map, for the product of two sparse vectors."""
     return w.groupBy("k").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("j", "w")))).alias("wm"))
 
 
 def dot_map(wm: Column, xi: Column, xv: Column) -> Column:
-    """Sparse example times sparse weights."""
+    """Sparse example times sparse weights, which searches the weights for each feature: the baseline of the dense vector."""
     zero = F.lit(0.0)
     products = F.zip_with(xi, xv, lambda j, v: F.coalesce(F.try_element_at(wm, j), zero) * v)
     return F.aggregate(products, zero, lambda a, p: a + p)
 
 
-def dot_dense(w: Column, xi: Column, xv: Column) -> Column:
-    """Sparse example times a dense weight array."""
-    return F.aggregate(F.zip_with(xi, xv, lambda j, v: F.element_at(w, j + 1) * v), F.lit(0.0), lambda a, p: a + p)
+def dealt(examples: DataFrame, w: DataFrame, salts: int = SALTS) -> DataFrame:
+    """k, part, y, xi, xv: active pairs and, first of each share (k, part), the target's weights with a null y.
+
+    ``salts`` of 1 deals by target alone; more deal each target's pairs at random over so many shares, to all of which its weights go.
+    """
+    part = F.pmod(F.xxhash64("xi", "xv", "y"), F.lit(salts)).cast("int")
+    rows = pairs(examples).select(F.col("k").cast("int").alias("k"), part.alias("part"), F.col("y").cast("double").alias("y"), "xi", "xv")
+    vectors = weight_vectors(w).select(F.col("k").cast("int").alias("k"), F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("part"), F.lit(None).cast("double").alias("y"), "xi", "xv")
+    return rows.unionByName(vectors).repartition("k", "part").sortWithinPartitions("k", "part", F.col("y").asc_nulls_first())
+
+
+def sum_shares(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """k, j, num of each run of rows of one target; the target's weights lie in one dense vector while its rows pass."""
+    own, dense = None, np.zeros(0)
+    for b in frames:
+        if not len(b):
+            continue
+        k, part, y = b["k"].to_numpy(np.int64), b["part"].to_numpy(np.int64), b["y"].to_numpy(np.float64)
+        cuts = np.flatnonzero(np.append(True, (np.diff(k) != 0) | (np.diff(part) != 0) | np.isnan(y[1:])))
+        for lo, hi in zip(cuts, np.append(cuts[1:], len(b)), strict=True):
+            if np.isnan(y[lo]):  # a share begins
+                j = np.asarray(b["xi"].iloc[lo], np.int64)
+                own, dense = (k[lo], part[lo]), np.zeros(int(j.max(initial=-1)) + 1)
+                dense[j] = np.asarray(b["xv"].iloc[lo], np.float64)
+                lo += 1
+            if lo >= hi or own != (k[hi - 1], part[hi - 1]):  # a target without weights has no mean
+                continue
+            n = b["xi"].iloc[lo:hi].map(len).to_numpy()
+            j, v = np.concatenate(b["xi"].iloc[lo:hi].to_numpy()).astype(np.int64), np.concatenate(b["xv"].iloc[lo:hi].to_numpy()).astype(np.float64)
+            row = np.repeat(np.arange(hi - lo), n)
+            mu = np.bincount(row, weights=np.where(j < len(dense), dense[np.minimum(j, len(dense) - 1)], 0.0) * v, minlength=hi - lo)
+            r = np.divide(y[lo:hi], mu, out=np.zeros(hi - lo), where=mu > 0)
+            some, back = np.unique(j, return_inverse=True)
+            yield pd.DataFrame({"k": np.int32(k[hi - 1]), "j": some.astype(np.int32), "num": np.bincount(back, weights=r[row] * v)})
+
+
+def numerators_vector(examples: DataFrame, w: DataFrame, salts: int = SALTS) -> DataFrame:
+    return dealt(examples, w, salts).mapInPandas(sum_shares, "k int, j int, num double").groupBy("k", "j").agg(F.sum("num").alias("num"))
 
 
-def numerators_vector(examples: DataFrame, w: DataFrame) -> DataFrame:
-    met = pairs(examples).join(weight_vectors(w), "k").withColumn("mu", dot_map(F.col("wm"), F.col("xi"), F.col("xv")))
-    rows = met.select("k", F.try_divide("y", "mu").alias("r"), F.inline(F.arrays_zip(F.col("xi").alias("j"), F.col("xv").alias("x"))))
-    return rows.groupBy("k", "j").agg(F.sum(F.col("r") * F.col("x")).alias("num"))
+def numerators_by_feature(x: DataFrame, y: DataFrame, w: DataFrame) -> DataFrame:
+    """The same sums with examples and weights met by feature only, so that means of all targets are made, active or not."""
+    mu = x.join(w, "j").groupBy("eid", "k").agg(F.sum(F.col("w") * F.col("x")).alias("mu"))
+    ratio = mu.join(y, ["eid", "k"]).select("eid", "k", F.try_divide("y", "mu").alias("r"))
+    return ratio.join(x, "eid").groupBy("k", "j").agg(F.sum(F.col("r") * F.col("x")).alias("num"))
 
 
-def numerators_broadcast(examples: DataFrame, dense: np.ndarray, flush_limit: int = 4_000_000) -> DataFrame:
-    """``dense``: (d, m) weights. Each task keeps sums by (k, j) and emits them at ``flush_limit`` non-zeros or its end."""
-    sent = examples.sparkSession.sparkContext.broadcast(dense)
+def numerators_broadcast(examples: DataFrame, dense: np.ndarray, flush_limit: int = 4_000_000, sent=None) -> DataFrame:
+    """``dense``: (d, m) weights. Each task keeps sums by (k, j) and emits them at ``flush_limit`` non-zeros or its end. ``sent``: their broadcast, if made."""
+    sent = sent or examples.sparkSession.sparkContext.broadcast(dense)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         w = sent.value
@@ -211,10 +255,13 @@ class Model:
 
 
 def kept(df: DataFrame) -> DataFrame:
-    """Checkpointed to the folder the cluster names; a temporary one only where none is set."""
+    """Checkpointed to the folder the cluster names; a temporary one only in local mode, where one machine does all."""
     sc = df.sparkSession.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="clickbasin-"))
+        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if not named and (not sc.master.startswith("local") or sc.master.startswith("local-cluster")):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="clickbasin-"))
     return df.checkpoint(eager=True)
 
 
@@ -254,7 +301,9 @@ def fit(x: DataFrame, y: DataFrame, examples: DataFrame, init: str = "target", m
         dense = dense_matrix(w)
         for _ in range(max_iter):
             num = np.zeros((d, m))
-            rows = numerators_broadcast(examples, dense).toPandas()
+            sent = spark.sparkContext.broadcast(dense)
+            rows = numerators_broadcast(examples, dense, sent=sent).toPandas()
+            sent.destroy()
             num[rows["k"], rows["j"]] = rows["num"]
             dense = np.divide(dense * num, totals, out=np.zeros_like(dense), where=totals > 0)
         k, j = np.nonzero(dense)
@@ -284,6 +333,3 @@ def fit_local(x: pd.DataFrame, y: pd.DataFrame, max_iter: int = 17, init: str =
         w = np.divide(w * (r.T @ X), u, out=np.zeros_like(w), where=u > 0)
     return w
 
-
-def temporary() -> str:
-    return os.path.join(tempfile.mkdtemp(prefix="clickbasin-"), "model")

@@ -44,6 +44,15 @@ def predict_ctr(means: DataFrame, smoothing: DataFrame, examples: DataFrame | No
     return rows.select("eid", "cat", "mu_click", "mu_view", ((F.col("mu_click") + F.col("alpha")) / (F.col("mu_view") + F.col("beta"))).alias("ctr"))
 
 
+def score_rows(rows: DataFrame, means: DataFrame, smoothing: DataFrame) -> DataFrame:
+    """``rows`` (eid, cat, ..) with ctr; one whose example shares no feature with the category's targets gets alpha / beta."""
+    wide = means.withColumn("cat", F.floor(F.col("k") / 2).cast("int")).groupBy("eid", "cat").agg(
+        F.sum(F.when(F.col("k") % 2 == 0, F.col("mu")).otherwise(0.0)).alias("mu_click"), F.sum(F.when(F.col("k") % 2 == 1, F.col("mu")).otherwise(0.0)).alias("mu_view")
+    )
+    met = rows.join(wide, ["eid", "cat"], "left").join(F.broadcast(smoothing), "cat", "left").fillna({"mu_click": 0.0, "mu_view": 0.0, "alpha": 0.0, "beta": 1.0})
+    return met.withColumn("ctr", (F.col("mu_click") + F.col("alpha")) / (F.col("mu_view") + F.col("beta"))).drop("mu_click", "mu_view", "alpha", "beta")
+
+
 def _decay(us: Column, half_life_us: float) -> Column:
     return F.pow(F.lit(2.0), us / F.lit(half_life_us))
 

@@ -296,8 +296,9 @@ SQL["m4_init_feature_example"] = fit_sql(_SHARE + "\nselect k::int k, j::int j,
 SQL["m4_init_feature_global"] = fit_sql("select k::int k, j::int j, round(b / u_total, 6) w6 from co join u using (j)")
 SQL["m4_init_target"] = fit_sql(W6.format("w0"))
 SQL["m4_init_uniform"] = fit_sql("uz as (select k, sum(u_total) z from co join u using (j) group by k)\nselect k::int k, j::int j, round(t_total / z, 6) w6 from co join uz using (k) join t using (k)")
-for _k in ("m4_init_feature", "m4_init_feature_example", "m4_init_uniform"):
-    SQL[_k] = SQL[_k].replace("w0 as", "w0 as")
+SQL["m4_init_random"] = fit_sql("""rn as (select k, j, b, u_total, ('0x' || left(md5(k::int::varchar || ':' || j::int::varchar || ':42'), 8))::bigint / 4294967296.0 + 1e-6 r from co join u using (j)),
+rz as (select k, sum(r * u_total) z from rn group by k)
+select k::int k, j::int j, round(r * t_total / z, 6) w6 from rn join rz using (k) join t using (k)""")
 for _n, _i in (("m4_init_feature", "feature"), ("m4_init_feature_global", "feature_global"), ("m4_init_feature_example", "feature_example"), ("m4_init_target", "target"), ("m4_init_uniform", "uniform"), ("m4_init_random", "random")):
 
     @add(_n)
@@ -328,9 +329,10 @@ def _(spark, d):
     return w6(Setting(spark, d).fitted(3).weights)
 
 
-@add("m5_fit17")
+@add("m5_fit17", re.sub(r"\b((?:mu|nu|w)\d+|x|y|u) as \(", r"\1 as materialized (", after(17, "select k::int k, j::int j, round(w, 5) w5 from w17")))
 def _(spark, d):
-    return w6(Setting(spark, d).fitted(17).weights)
+    w = Setting(spark, d).fitted(17).weights
+    return w.select(F.col("k").cast("int").alias("k"), F.col("j").cast("int").alias("j"), rounded("w", 5).alias("w5"))
 
 
 @add("m5_l1", after(1, W6.format("w1"), "u_total + 0.5"))
@@ -377,7 +379,7 @@ def _(spark, d):
 @add("m5_dot_sparse", after(1, "select eid, k::int k, round(mu, 6) mu6 from mu0"))
 def _(spark, d):
     s = Setting(spark, d)
-    met = s.sparse.select("eid", "xi", "xv", F.explode("yi").alias("k")).join(learner.weight_vectors(s.w0), "k")
+    met = s.sparse.select("eid", "xi", "xv", F.explode("yi").alias("k")).join(learner.weight_maps(s.w0), "k")
     return met.select("eid", "k", rounded(learner.dot_map(F.col("wm"), F.col("xi"), F.col("xv"))).alias("mu6"))
 
 
@@ -436,13 +438,25 @@ def _(spark, d):
     return scoring.snapshot_scores(Setting(spark, d).online(), EVAL_DAY, HALF_LIFE).select("user_id", "k", rounded("lam").alias("lam6"))
 
 
-CURVE = """sc as (select ct.eid, ct.cat, round(ctr, 9) score, coalesce(sum(y) filter (k % 2 = 0), 0) clicks, coalesce(sum(y) filter (k % 2 = 1), 0) views from ct join y on y.eid = ct.eid and y.k // 2 = ct.cat group by all),
-pt as (select cat, score, sum(clicks) c, sum(views) v from sc group by all),
+SEEN = "se as (select eid, k // 2 cat, coalesce(sum(y) filter (k % 2 = 0), 0) clicks, coalesce(sum(y) filter (k % 2 = 1), 0) views from y group by 1, 2)"
+LABELLED = "sc as (select se.eid, se.cat, round(coalesce(ctr, coalesce(pop.clicks / pop.views, 0)), 9) score, se.clicks, se.views from se left join ct using (eid, cat) left join pop on pop.cat = se.cat)"
+CURVE = """pt as (select cat, score, sum(clicks) c, sum(views) v from sc group by all),
 cu as (select cat, score, sum(v) over w / sum(v) over (partition by cat) reach, sum(c) over w / sum(c) over (partition by cat) recall, sum(c) over w clicks, sum(v) over w views from pt window w as (partition by cat order by score desc rows unbounded preceding)),
 st as (select *, lag(reach, 1, 0) over v r0, lag(recall, 1, 0) over v c0 from cu window v as (partition by cat order by score desc)),
 ar as (select cat, sum((reach - r0) * (recall + c0) / 2) area from st group by cat),
 pr as (select cat, min(c0 + (0.1 - r0) / (reach - r0) * (recall - c0)) / 0.1 prec from st where r0 < 0.1 and reach >= 0.1 group by cat)"""
-_EVAL = (BASE, INDEX, windows_sql(PLAN), TOTALS, MEANS, CTR, CURVE)
+_SCORED = (BASE, INDEX, windows_sql(PLAN), TOTALS, MEANS, CTR, SEEN)
+_EVAL = (*_SCORED, LABELLED, CURVE)
+
+
+def again(sql: str, names: str) -> str:
+    """``sql`` with its tables ``names`` under names that end in 2, to stand beside the first."""
+    return re.sub(rf"\b({names.replace(' ', '|')})\b(?!\s*\()", r"\g<1>2", sql)
+
+
+_BESIDE = "w0 me ct sc pt cu st ar pr"
+_UNIFORM = "uz as (select k, sum(u_total) z from co join u using (j) group by k),\nw02 as (select k, j, t_total / z w from co join uz using (k) join t using (k))"
+_LIFT = (*_EVAL, _UNIFORM, again(MEANS, _BESIDE), again(CTR.split("\n", 1)[1], _BESIDE), again(LABELLED, _BESIDE), again(CURVE, _BESIDE))
 
 
 @add("m6_qualify", chain(*_EVAL, "select eid, cat::int cat from sc where score > 0.9"))
@@ -489,21 +503,23 @@ def _(spark, d):
     return evaluation.relative_precision_at(Setting(spark, d).curve(), 0.1).select("cat", rounded("precision").alias("precision6"))
 
 
-@add("a6_weighted", chain(*_EVAL, "m as (select cat, max(clicks) c, max(views) v from cu group by cat)", "select round(sum(area * c) / sum(c), 6) roc6 from m join ar using (cat)"))
+@add("a6_weighted", chain(*_LIFT, "m as (select cat, max(clicks) c, max(views) v from cu group by cat), li as (select cat, pr.prec / pr2.prec - 1 lift from pr join pr2 using (cat))",
+     "select round(sum(area * c) / sum(c) filter (area is not null), 6) roc6, round(sum(lift * v) / sum(v) filter (lift is not null), 6) lift6 from m left join ar using (cat) left join li using (cat)"))
 def _(spark, d):
-    c = Setting(spark, d).curve()
-    return evaluation.weighted_report(evaluation.roc_area(c), evaluation.ctr_lift(c, c, 0.1), c).select(rounded("roc").alias("roc6"))
+    s = Setting(spark, d)
+    c, base = s.curve(), s.curve(init="uniform")
+    return evaluation.weighted_report(evaluation.roc_area(c), evaluation.ctr_lift(c, base, 0.1), c).select(rounded("roc").alias("roc6"), rounded("lift").alias("lift6"))
 
 
-@add("a4_lift")
+@add("a4_lift", chain(*_LIFT, "select cat::int cat, round(pr.prec / pr2.prec - 1, 6) lift6 from pr join pr2 using (cat)"))
 def _(spark, d):
     s = Setting(spark, d)
-    return evaluation.ctr_lift(s.curve(), s.curve(init="uniform"), 0.1)
+    return evaluation.ctr_lift(s.curve(), s.curve(init="uniform"), 0.1).select("cat", rounded("lift").alias("lift6"))
 
 
-@add("a9_binned_roc")
+@add("a9_binned_roc", chain(*_SCORED, LABELLED.replace("sc as", "fs as"), "sc as (select eid, cat, floor(score * 256) / 256 score, clicks, views from fs)", CURVE, "select cat::int cat, round(area, 6) area6 from ar"))
 def _(spark, d):
-    return evaluation.roc_area(evaluation.roc_curve(Setting(spark, d).labelled(), bins=256))
+    return evaluation.roc_area(evaluation.roc_curve(Setting(spark, d).labelled(), bins=256)).select("cat", rounded("area").alias("area6"))
 
 
 # --- costs
@@ -586,9 +602,29 @@ for _n, _p in _HIST.items():
         return x.select("user_id", *[f"n_{f}" for f in baselines.FTYPES], *[rounded(f"r_{f}").alias(f"r_{f}") for f in baselines.FTYPES], "y")
 
 
-@add("b1_gram")
+def _gram_sql(p: dict) -> str:
+    cols = ", ".join(f"count(*) filter (ftype = '{f}')::double n_{f}, max(us) filter (ftype = '{f}') l_{f}" for f in baselines.FTYPES)
+    outs = ", ".join([f"coalesce(n_{f}, 0.0) n_{f}" for f in baselines.FTYPES] + [f"coalesce({p['cut_us']} - l_{f}, {p['history_us']}) / {float(DAY)} r_{f}" for f in baselines.FTYPES])
+    names = baselines.NAMES
+    cells = " union all ".join(f"select cat, '{a}' a, '{b}' b, round(sum({a} * {b}), 4) s4 from de group by cat" for i, a in enumerate(names) for b in names[i:])
+    return chain(BASE, f"""ev as (select b.*, k_click // 2 cat from b join tax using (entity)),
+h as (select user_id, cat, {cols} from ev where us >= {p['cut_us'] - p['history_us']} and us < {p['cut_us']} group by 1, 2),
+cl as (select distinct user_id, cat, 1.0::double y from ev where ftype = 'ad_click' and us >= {p['cut_us']} and us < {p['cut_us'] + p['response_us']}),
+gr as (select * from (select distinct user_id from b), (select distinct k_click // 2 cat from tax)),
+de as materialized (select cat, 1.0::double one, {outs}, coalesce(y, 0.0)::double y from gr left join h using (user_id, cat) left join cl using (user_id, cat))""", f"select cat::int cat, a, b, s4 from ({cells})")
+
+
+@add("b1_gram", _gram_sql(_HIST["long"]))
 def _(spark, d):
-    return baselines.gram(Setting(spark, d).design(_HIST["long"])).select("a", "b", rounded("s", 4).alias("s4"))
+    s = Setting(spark, d)
+    x = baselines.category_design(s.behavior, tables.taxonomy(spark, d), **_HIST["long"])
+    return baselines.gram(x, ("cat",)).select("cat", "a", "b", rounded("s", 4).alias("s4"))
+
+
+@add("b1_category_fit")
+def _(spark, d):
+    coefs = baselines.fit_by_category(baselines.category_design(Setting(spark, d).behavior, tables.taxonomy(spark, d), **_HIST["long"]))
+    return spark.createDataFrame([(c, n, v) for c, x in sorted(coefs.items()) for n, v in x.items()], "cat int, name string, coef double")
 
 
 @add("b1_fit")
@@ -599,9 +635,7 @@ def _(spark, d):
 
 @add("b1_clickability")
 def _(spark, d):
-    s = Setting(spark, d)
-    got = [baselines.predict_linear(x, baselines.fit_sign_constrained(baselines.gram(x))) for x in (s.design(_HIST["long"]), s.design(_HIST["short"]))]
-    return baselines.clickability(*got)
+    return baselines.linear_clickability(Setting(spark, d).behavior, tables.taxonomy(spark, d), EVAL_DAY - DAY, EVAL_DAY)
 
 
 @add("b6_gradient_step", after(1, "select k::int k, j::int j, round(greatest(w0.w + 0.0001 * (num - u_total), 0), 6) w6 from w0 join nu0 using (k, j) join u using (j)"))
@@ -624,17 +658,50 @@ def _(spark, d):
     return spark.createDataFrame([(f, float(c)) for f, c in zip(baselines.FTYPES, m.coefficients, strict=True)], "ftype string, coef double")
 
 
-@add("b11_population")
+@add("b11_population", chain(*_SCORED, "sc as (select se.eid, se.cat, pop.clicks / pop.views score, se.clicks, se.views from se join pop on pop.cat = se.cat)", CURVE, "select cat::int cat, round(area, 6) area6 from ar"))
 def _(spark, d):
     s = Setting(spark, d)
-    rows = baselines.population_scores(s.labelled().drop("score"), scoring.population_ctr(s.y))
-    return evaluation.roc_area(evaluation.roc_curve(rows))
+    rows = baselines.population_scores(s.seen(), scoring.population_ctr(s.y))
+    return evaluation.roc_area(evaluation.roc_curve(rows)).select("cat", rounded("area").alias("area6"))
 
 
-@add("b11_random")
+@add("b11_random", chain(*_SCORED, "sc as (select eid, cat, ('0x' || left(md5(eid::bigint::varchar || ':0:' || cat::int::varchar || ':42'), 8))::bigint / 4294967296.0 score, clicks, views from se)", CURVE, "select cat::int cat, round(area, 6) area6 from ar"))
 def _(spark, d):
-    rows = Setting(spark, d).labelled().drop("score").withColumn("user_id", F.col("eid")).withColumn("win", F.lit(0))
-    return evaluation.roc_area(evaluation.roc_curve(baselines.random_scores(rows)))
+    rows = Setting(spark, d).seen().withColumn("user_id", F.col("eid")).withColumn("win", F.lit(0))
+    return evaluation.roc_area(evaluation.roc_curve(baselines.random_scores(rows))).select("cat", rounded("area").alias("area6"))
+
+
+@add("b6_gradient_fit")
+def _(spark, d):
+    s = Setting(spark, d)
+    w = baselines.gradient_fit(s.x, s.y, learner.kept(s.w0), learner.kept(s.u), 5, 0.0001)
+    return learner.log_likelihood(s.x, s.y, w, s.u)
+
+
+@add("b7_newton_diag_fit")
+def _(spark, d):
+    s = Setting(spark, d)
+    w = baselines.newton_fit(s.x, s.y, learner.kept(s.w0), learner.kept(s.u), 5)
+    return learner.log_likelihood(s.x, s.y, w, s.u)
+
+
+# --- ways to deal the work out: all give the same step
+@add("b5_by_target", after(1, W6.format("w1")))
+def _(spark, d):
+    s = Setting(spark, d)
+    return w6(learner.update(s.w0, learner.numerators_vector(s.sparse, s.w0, salts=1), s.u))
+
+
+@add("b5_by_feature", after(1, W6.format("w1")))
+def _(spark, d):
+    s = Setting(spark, d)
+    return w6(learner.update(s.w0, learner.numerators_by_feature(s.x, s.y, s.w0), s.u))
+
+
+@add("m5_step1_salted", after(1, W6.format("w1")))
+def _(spark, d):
+    s = Setting(spark, d)
+    return w6(learner.update(s.w0, learner.numerators_vector(s.sparse, s.w0, salts=16), s.u))
 
 
 def queries() -> dict:

@@ -97,8 +97,13 @@ class Setting:
     def held(self) -> Setting:
         """Keeps examples on disk or in memory for several passes."""
         self.x, self.y = self.x.persist(), self.y.persist()
+        self.sparse = self.sparse.persist()
         return self
 
+    def released(self) -> None:
+        for rows in (self.x, self.y, self.sparse):
+            rows.unpersist()
+
     def step(self, plan: str, reg=None) -> DataFrame:
         return learner.step(self.x, self.y, self.w0, self.u, plan, self.sparse if plan != "long" else None, reg)
 
@@ -110,18 +115,22 @@ class Setting:
         try:
             return learner.fit(self.x, self.y, self.sparse, init=self.init, max_iter=steps, **kw)
         finally:
-            self.x.unpersist()
-            self.y.unpersist()
+            self.released()
 
     def ctr(self, w: DataFrame | None = None) -> DataFrame:
         return scoring.predict_ctr(scoring.predict_means(self.x, self.w0 if w is None else w), scoring.smoothing_from_population(self.y))
 
-    def labelled(self, w: DataFrame | None = None) -> DataFrame:
-        """eid, cat, score, clicks, views of examples and categories with a click or view."""
-        seen = self.y.withColumn("cat", F.floor(F.col("k") / 2).cast("int")).groupBy("eid", "cat").agg(
+    def seen(self) -> DataFrame:
+        """eid, cat, clicks, views of examples and categories with a click or view."""
+        return self.y.withColumn("cat", F.floor(F.col("k") / 2).cast("int")).groupBy("eid", "cat").agg(
             F.sum(F.when(F.col("k") % 2 == 0, F.col("y")).otherwise(0)).alias("clicks"), F.sum(F.when(F.col("k") % 2 == 1, F.col("y")).otherwise(0)).alias("views")
         )
-        return self.ctr(w).select("eid", "cat", rounded("ctr", 9).alias("score")).join(seen, ["eid", "cat"])
+
+    def labelled(self, w: DataFrame | None = None, smoothing: DataFrame | None = None) -> DataFrame:
+        """eid, cat, score, clicks, views of examples and categories with a click or view; without history the score is alpha / beta."""
+        means = scoring.predict_means(self.x, self.w0 if w is None else w)
+        rows = scoring.score_rows(self.seen(), means, scoring.smoothing_from_population(self.y) if smoothing is None else smoothing)
+        return rows.select("eid", "cat", rounded("ctr", 9).alias("score"), "clicks", "views")
 
     def curve(self, init: str | None = None) -> DataFrame:
         return evaluation.roc_curve((self if init is None else Setting(self.spark, self.d, self.plan, self.method, self.half_life, init)).labelled())
@@ -133,18 +142,37 @@ class Setting:
         return baselines.linear_design(self.behavior, self.behavior.where("ftype = 'ad_click'"), self.behavior, p["cut_us"], p["history_us"], p["response_us"])
 
 
-def evaluate(train: Setting, steps: int = 17, plan: WindowPlan = EVAL) -> dict:
-    """Fits, then scores the evaluation day: examples, features, ROC area by clicks, seconds to fit."""
-    seconds, model = costs.timed(lambda: train.fitted(steps))
-    test = Setting(train.spark, train.d, plan, half_life=train.half_life)
+#: Of 512 user buckets those that are tested where the training buckets vary; the next day's events are no one's training data.
+TEST_BUCKETS = (0, 32)
+REACH = 0.1
+
+
+def linear_base(spark: SparkSession, d: str) -> DataFrame:
+    """user_id, cat, score of the linear baseline on the evaluation day, fitted on the day before; written, as several curves use it."""
+    b = reduce.project_behavior(tables.behavior(spark, d)).withColumn("us", tables.micros("ts"))
+    return learner.kept(baselines.linear_clickability(b, tables.taxonomy(spark, d), EVAL_DAY - DAY, EVAL_DAY))
+
+
+def curves(train: Setting, model: learner.Model, base: DataFrame, plan: WindowPlan = EVAL, buckets: tuple[int, int] | None = None) -> tuple[DataFrame, DataFrame]:
+    """Curves of the model and of the baseline over the same examples of the evaluation day."""
+    behavior = train.given
+    if buckets is not None:
+        behavior = reduce.take_buckets(reduce.project_behavior(tables.behavior(train.spark, train.d)), *buckets)
+    test = Setting(train.spark, train.d, plan, half_life=train.half_life, behavior=behavior)
     test.index = train.index
-    smoothing = scoring.smoothing_from_population(train.y)
-    mu = scoring.predict_means(test.x, model.weights)
-    seen = test.labelled(model.weights).select("eid", "cat", "clicks", "views")
-    grid = scoring.predict_ctr(mu, smoothing, test.y.select("eid").distinct()).select("eid", "cat", F.col("ctr").alias("score"))
-    curve = evaluation.roc_curve(seen.join(grid, ["eid", "cat"]))
-    report = evaluation.weighted_report(evaluation.roc_area(curve), evaluation.ctr_lift(curve, curve, 0.1), curve).first()
-    return {"n_examples": train.y.select("eid").distinct().count(), "roc": float(report["roc"] or 0.5), "seconds": seconds}
+    rows = learner.kept(test.labelled(model.weights, scoring.smoothing_from_population(train.y)))
+    linear = rows.drop("score").withColumn("user_id", F.floor(F.col("eid") / plan.slides)).join(base, ["user_id", "cat"], "left").fillna(0.0, ["score"])
+    return learner.kept(evaluation.roc_curve(rows)), learner.kept(evaluation.roc_curve(linear))
+
+
+def evaluate(train: Setting, base: DataFrame, steps: int = 17, plan: WindowPlan = EVAL, buckets: tuple[int, int] | None = None) -> dict:
+    """Fits, then scores the evaluation day: examples, ROC area by clicks, CTR lift over the linear baseline by views, seconds to make examples and to fit."""
+    generate, n = costs.timed(lambda: train.held().sparse.count())
+    seconds, model = costs.timed(lambda: train.fitted(steps))
+    own, linear = curves(train, model, base, plan, buckets)
+    report = evaluation.weighted_report(evaluation.roc_area(own), evaluation.ctr_lift(own, linear, REACH), own).first()
+    none = float("nan")
+    return {"n_examples": n, "roc": none if report["roc"] is None else float(report["roc"]), "lift": none if report["lift"] is None else float(report["lift"]), "generate_seconds": generate, "seconds": seconds}
 
 
 def _table(spark: SparkSession, rows: list[dict]) -> DataFrame:
@@ -154,12 +182,12 @@ def _table(spark: SparkSession, rows: list[dict]) -> DataFrame:
 
 
 def data_size(spark, d):
-    """Nested prefixes of the user buckets."""
-    out = []
-    for n in (32, 128, 512):
+    """Nested prefixes of the user buckets, tested on the same 32 buckets of the next day."""
+    out, base = [], linear_base(spark, d)
+    for n in (32, 64, 128, 256, 512):
         b = reduce.take_buckets(reduce.project_behavior(tables.behavior(spark, d)), 0, n)
         s = Setting(spark, d, behavior=b, thetas=dict.fromkeys(THETAS, 1), half_life=HALF_LIFE)
-        out.append({"buckets": n} | evaluate(s))
+        out.append({"buckets": n} | evaluate(s, base, buckets=TEST_BUCKETS))
     return _table(spark, out)
 
 
@@ -174,38 +202,76 @@ def local_trainer(spark, d):
 
 
 def feature_dimension(spark, d):
-    out = []
-    for ad, page in ((1, 1), (25, 15), (35, 25)):
+    out, base = [], linear_base(spark, d)
+    for ad, page in ((1, 1), (15, 10), (25, 15), (30, 20), (35, 25)):
         thetas = {"ad": ad, "page": page, "query": THETA}
         s = Setting(spark, d, thetas=thetas, half_life=HALF_LIFE)
-        out.append({"ad": ad, "page": page, "m": s.index.count()} | evaluate(s))
+        out.append({"ad": ad, "page": page, "m": s.index.count()} | evaluate(s, base))
     return _table(spark, out)
 
 
 def window_size(spark, d):
-    out = []
+    out, base = [], linear_base(spark, d)
     for name, size, n in (("15min", 15 * MINUTE, 672), ("1h", 60 * MINUTE, 168), ("1d", DAY, 7), ("1w", 7 * DAY, 1)):
-        out.append({"window": name} | evaluate(Setting(spark, d, with_(PLAN, step=size, target_len=size, slides=n), half_life=HALF_LIFE)))
+        out.append({"window": name} | evaluate(Setting(spark, d, with_(PLAN, step=size, target_len=size, slides=n), half_life=HALF_LIFE), base))
     return _table(spark, out)
 
 
 def sampling(spark, d):
-    out = []
+    """Rates of negative and of view-only examples; ``strata`` says how many examples of each kind there are."""
+    out, base = [], linear_base(spark, d)
+    sizes = {r["stratum"]: r["n"] for r in Setting(spark, d).strata.groupBy("stratum").agg(F.count("*").alias("n")).collect()}  # three numbers
     for negative, view in ((0.0, 1.0), (0.2, 1.0), (0.5, 1.0), (1.0, 1.0), (0.0, 0.5), (0.0, 0.2), (0.0, 0.0)):
-        out.append({"negative": negative, "view": view} | evaluate(Setting(spark, d, half_life=HALF_LIFE, sampling=(view, negative)), steps=8))
+        out.append({"negative": negative, "view": view, "strata": str(sorted(sizes.items()))} | evaluate(Setting(spark, d, half_life=HALF_LIFE, sampling=(view, negative)), base))
     return _table(spark, out)
 
 
 def latency(spark, d):
-    s = Setting(spark, d, half_life=HALF_LIFE)
-    return _table(spark, [{"setting": n, "latency_minutes": costs.latency_minutes(p)} | evaluate(s, plan=p) for n, p in (("gap", EVAL), ("no_gap", NO_GAP))])
+    s, base = Setting(spark, d, half_life=HALF_LIFE), linear_base(spark, d)
+    return _table(spark, [{"setting": n, "latency_minutes": costs.latency_minutes(p)} | evaluate(s, base, plan=p) for n, p in (("gap", EVAL), ("no_gap", NO_GAP))])
+
+
+def latency_curve(spark, d):
+    """setting, reach, recall of the category with most clicks on the evaluation day, with and without the gap."""
+    s, base, out = Setting(spark, d, half_life=HALF_LIFE), linear_base(spark, d), None
+    model = s.fitted(17)
+    for name, plan in (("gap", EVAL), ("no_gap", NO_GAP)):
+        own, _ = curves(s, model, base, plan)
+        most = own.groupBy("cat").agg(F.max("clicks").alias("c")).orderBy(F.desc("c"), "cat").limit(1)
+        one = own.join(F.broadcast(most), "cat", "left_semi").select(F.lit(name).alias("setting"), "cat", "reach", "recall")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def against_linear(spark, d):
+    """cat, areas of the model and of the linear baseline, and the CTR lift at a tenth of the views."""
+    s, base = Setting(spark, d, half_life=HALF_LIFE), linear_base(spark, d)
+    own, linear = curves(s, s.fitted(17), base)
+    rows = evaluation.roc_area(own).withColumnRenamed("area", "model_area").join(evaluation.roc_area(linear).withColumnRenamed("area", "linear_area"), "cat")
+    return rows.join(evaluation.ctr_lift(own, linear, REACH), "cat", "left")
+
+
+def links(spark, d):
+    """ROC area of Poisson regressions on a user's intensities in a category, with an identity and with an exponential link."""
+    b = reduce.project_behavior(tables.behavior(spark, d)).withColumn("us", tables.micros("ts"))
+    designs = [learner.kept(baselines.category_design(b, tables.taxonomy(spark, d), **baselines.plan_long(cut))) for cut in (EVAL_DAY - DAY, EVAL_DAY)]
+    cols, out = [f"n_{f}" for f in baselines.FTYPES], []
+    for link in ("identity", "log"):
+        seconds, fit = costs.timed(lambda link=link: baselines.log_link(designs[0].withColumn("y", F.col("y") + F.lit(1e-3)), cols, "y", link))
+        score = F.lit(float(fit.intercept))
+        for c, w in zip(cols, fit.coefficients, strict=True):
+            score = score + F.lit(float(w)) * F.col(c)
+        rows = designs[1].select(F.lit(0).alias("cat"), (F.exp(score) if link == "log" else score).alias("score"), F.col("y").alias("clicks"), (1 - F.col("y")).alias("views"))
+        area = evaluation.roc_area(evaluation.roc_curve(rows)).first()
+        out.append({"link": link, "area": float("nan") if area is None or area["area"] is None else float(area["area"]), "seconds": seconds})
+    return _table(spark, out)
 
 
 def starts(spark, d):
     """Log-likelihood at the start and after steps, for each first weighting."""
     out = []
     for init in ("target", "feature", "feature_global", "feature_example", "uniform", "random"):
-        m = Setting(spark, d, init=init).fitted(4, trace=True, plan="long")
+        m = Setting(spark, d, init=init).fitted(17, trace=True, plan="long")
         out.append({"init": init} | {f"ll{n}": ll for n, ll in m.history})
     return _table(spark, out)
 
@@ -228,7 +294,7 @@ def many_targets(spark, d):
         tax = b.withColumn("label", label).join(F.broadcast(codes), "label").select("entity", (2 * F.col("c")).alias("k_click"), (2 * F.col("c") + 1).alias("k_view"))
         s = Setting(spark, d)
         s.targets = examples.make_targets(s.behavior, tax, s.plan)
-        seconds, m = costs.timed(lambda s=s: s.fitted(5))
+        seconds, m = costs.timed(lambda s=s: s.fitted(17))
         out.append({"level": name, "targets": s.t.count(), "weights": m.weights.count(), "seconds": seconds})
     return _table(spark, out)
 
@@ -244,11 +310,12 @@ def reduction_chain(spark, d):
 
 
 def causality(spark, d):
-    return _table(spark, [{"training": n} | evaluate(Setting(spark, d, p, half_life=HALF_LIFE)) for n, p in (("causal", PLAN), ("non_causal", PLAN.non_causal()))])
+    base = linear_base(spark, d)
+    return _table(spark, [{"training": n} | evaluate(Setting(spark, d, p, half_life=HALF_LIFE), base) for n, p in (("causal", PLAN), ("non_causal", PLAN.non_causal()))])
 
 
 def selection(spark, d):
-    """Overlap of the hundred best entities by users, by events and by information."""
+    """Overlap of the forty best entities of a type by users, by events and by information."""
     b = reduce.project_behavior(tables.behavior(spark, d))
     clicks = b.where("ftype = 'ad_click'")
     by = {"users": features.select_top_n(features.touch_counts(b), 40), "events": features.select_top_n(features.touch_counts(b, "event"), 40), "information": features.select_by_mi(b, clicks, b, 40)}
@@ -270,7 +337,7 @@ def retail(spark, d):
 def replay(spark, d):
     """Online scores at the end of the log against a recomputation from all events."""
     s = Setting(spark, d).held()
-    w = s.fitted(5).weights
+    w = s.fitted(17).weights
     end = EVAL_DAY + DAY
     a = scoring.snapshot_scores(scoring.online_linear_batch(s.encoded, w, HALF_LIFE, PLAN.tau0), end, HALF_LIFE)
     fade = F.pow(F.lit(2.0), (F.col("us") - end) / float(HALF_LIFE))
@@ -280,7 +347,7 @@ def replay(spark, d):
 
 QUERIES = {
     "w1_data_size": data_size, "w2_local_trainer": local_trainer, "w3_feature_dimension": feature_dimension, "w4_window_size": window_size,
-    "w5_sampling": sampling, "w6_latency": latency, "w8_starts": starts, "w9_sparseness": sparseness, "w10_many_targets": many_targets,
+    "w5_sampling": sampling, "w6_latency": latency, "w6_latency_curve": latency_curve, "w7_linear": against_linear, "w15_links": links, "w8_starts": starts, "w9_sparseness": sparseness, "w10_many_targets": many_targets,
     "w11_load_balance": load_balance, "w12_reduction": reduction_chain, "w13_causality": causality, "w14_replay": replay, "w16_selection": selection, "w17_retail": retail,
 }
 __all__ = ["QUERIES", "Setting", "init_weights"]
