@@ -7,10 +7,13 @@ the other's training set. Both are then calibrated by a sigmoid on labelled rows
 training, and a logistic model of the two calibrated logits gives the combined score; a document is
 kept at a score of 0.5 or more.
 
-Fitting reads bounded samples, SAMPLE labelled and SAMPLE unlabelled rows in order of a hash of the
-id; scoring reads whole texts of every row. Nulls count as an empty text, language or source.
-Without both labels in the sample nothing can be told apart: every score is 1 and all rows stay.
-Repeated rows and ties are scored alike; an empty table gives an empty result; further columns stay.
+Features of every row are made once, from whole texts, and written. Fitting takes a bounded sample of
+labelled rows, SAMPLE in order of a hash of the id; in each round both views look at all unlabelled
+rows and each teaches the other the TAKE times the round's number surest of a label, if they are at
+least SURE. Nulls count as an empty text, language or source. Without both labels in the sample
+nothing can be told apart: every score is 1 and all rows stay. Rows that repeat a doc_id are scored
+each by itself; of a labelled one the least features teach. Ties in sureness go to the smaller hash of
+the id. An empty table gives an empty result; further columns stay.
 """
 
 from __future__ import annotations
@@ -20,13 +23,13 @@ import zlib
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import linear
-from .textkit import Frames, read, small_batches
+from .textkit import Frames, beside, fresh, kept, read, small_batches
 
-SAMPLE, ROUNDS, TAKE, SURE, SHAPES, LANGS, SOURCES = 4000, 5, 100, 0.95, 96, 8, 32
+SAMPLE, ROUNDS, TAKE, SURE, SHAPES, LANGS, SOURCES = 8000, 5, 100, 0.95, 96, 8, 32
 _RUNS = [(re.compile(p), r) for p, r in ((r"[^\W\d_]+", "a"), (r"\d+", "9"), (r"[^\w\s]{2,}", "##"))]
 
 
@@ -35,7 +38,7 @@ def shape(word: str) -> str:
     case = "A" if word.isupper() and len(word) > 1 else "a" if word.islower() else "Aa"
     for pattern, r in _RUNS:
         word = pattern.sub(r, word)
-    return case + word[:8]
+    return case + word
 
 
 def content_features(text: str) -> np.ndarray:
@@ -79,57 +82,86 @@ def features(batch: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return content, meta
 
 
-def _collect(rows: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+FEATURES = "doc_id bigint, h bigint, c array<float>, m array<float>"
+
+
+def _look() -> F.Column:
+    """A hash of all that features are made of."""
+    return F.xxhash64(*(F.coalesce(c, F.lit("")) for c in ("text", "lang", "source")))
+
+
+def featured(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """row, doc_id, h, order, y (1 good, 0 bad, null unlabelled), c, m: the features of all rows of ``docs``, written."""
+
     def run(batches: Frames) -> Frames:
         for b in batches:
             c, m = features(b)
-            yield pd.DataFrame({"k": b["k"], "y": b["y"], "c": list(c), "m": list(m)})
+            yield pd.DataFrame({"doc_id": b["doc_id"], "h": b["h"], "c": list(c.astype(np.float32)), "m": list(m.astype(np.float32))})
 
-    got = rows.mapInPandas(run, "k bigint, y int, c array<double>, m array<double>").toPandas().sort_values("k", kind="stable")
-    return np.array(got["c"].tolist()), np.array(got["m"].tolist()), got["y"].to_numpy(np.float64)
+    small_batches(docs.sparkSession)
+    marked = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min((F.col("quality") > 0).cast("int")).alias("y"))
+    own = docs.select("doc_id", "text", "lang", "source", _look().alias("h")).mapInPandas(run, FEATURES).join(marked, "doc_id", "left")
+    return kept(own.select(F.monotonically_increasing_id().alias("row"), "doc_id", "h", F.xxhash64(F.col("doc_id").cast("string")).alias("order"), "y", "c", "m"))
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, rounds: int = ROUNDS) -> dict | None:
-    """Both views and their combination; None if the labelled sample lacks a class."""
-    small_batches(docs.sparkSession)
-    marked = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("y"))
-    order = F.xxhash64(F.col("doc_id").cast("string"))
-    known = marked.orderBy(order, "doc_id").limit(2 * sample)
-    ids = docs.where("doc_id is not null").select("doc_id")
-    other = ids.join(marked, "doc_id", "left_anti").distinct().orderBy(order, "doc_id").limit(sample).withColumn("y", F.lit(-1))
-    picks = known.withColumn("y", (F.col("y") > 0).cast("int")).unionByName(other)
-    rows = docs.select("doc_id", "text", "lang", "source").join(F.broadcast(picks), "doc_id").dropDuplicates(["doc_id"])
-    content, meta, y = _collect(rows.withColumn("k", order).select("k", "text", "lang", "source", "y"))
-    if len(set(y[y >= 0])) < 2:
-        return None
-    return co_train(content, meta, y, rounds)
+def _matrices(rows: pd.DataFrame) -> list[np.ndarray]:
+    return [np.array(rows[v].tolist(), np.float64).reshape(len(rows), -1) for v in ("c", "m")]
 
 
-def co_train(content: np.ndarray, meta: np.ndarray, y: np.ndarray, rounds: int = ROUNDS) -> dict:
-    """``y``: 1 good, 0 bad, -1 unlabelled. Every fourth labelled row calibrates only."""
-    labelled = np.flatnonzero(y >= 0)
-    back = labelled[3::4] if len(set(y[labelled[3::4]])) == 2 and len(labelled) > 40 else labelled
-    train = np.setdiff1d(labelled, back) if len(back) < len(labelled) else labelled
-    pool = np.flatnonzero(y < 0)
+def fit(rows: DataFrame, sample: int = SAMPLE, rounds: int = ROUNDS) -> dict | None:
+    """Both views and their combination from ``featured`` rows; None if the labelled sample lacks a class."""
+    picks = rows.where("y is not null").select("doc_id", "order").distinct().orderBy("order", "doc_id").limit(sample)
+    known = rows.where("y is not null").join(F.broadcast(picks.select("doc_id")), "doc_id")
+    known = known.groupBy("doc_id").agg(F.min(F.struct("order", "y", "c", "m")).alias("r")).select("doc_id", "r.*").toPandas().sort_values(["order", "doc_id"])
+    y = known["y"].to_numpy(np.float64)
+    if len(set(y)) < 2:
+        return None
+    pool = rows.where("y is null")
+
+    def surest(views: list[tuple], take: int) -> list[pd.DataFrame]:
+        """For each view, the unlabelled rows it is surest of, at most ``take`` a label, with their label."""
+
+        def run(batches: Frames) -> Frames:
+            for b in batches:
+                out = []
+                for view, (x, (scale, w)) in enumerate(zip(_matrices(b), views, strict=True)):
+                    p = linear.sigmoid(linear.raw(scale(x), w))
+                    for label, sure in ((1, p), (0, 1 - p)):
+                        some = sure >= SURE
+                        out.append(pd.DataFrame({"row": b["row"][some], "order": b["order"][some], "view": view, "label": label, "sure": sure[some]}))
+                yield pd.concat(out)
+
+        w = Window.partitionBy("view", "label").orderBy(F.desc("sure"), "order", "row")
+        found = pool.select("row", "order", "c", "m").mapInPandas(run, "row bigint, order bigint, view int, label int, sure double")
+        best = found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= take).select("row", "view", "label")
+        got = pool.select("row", "c", "m").join(F.broadcast(best), "row").toPandas()  # 4 times ``take`` rows at most
+        return [got[got["view"] == v].sort_values("row") for v in (0, 1)]
+
+    return co_train(*_matrices(known), y, surest, rounds)
+
+
+def co_train(content: np.ndarray, meta: np.ndarray, y: np.ndarray, surest, rounds: int = ROUNDS) -> dict:
+    """``y``: 1 good, 0 bad. Every fourth labelled row calibrates only. ``surest(views, take)`` gives each view's surest unlabelled rows."""
+    rows = np.arange(len(y))
+    back = rows[3::4] if len(set(y[3::4])) == 2 and len(y) > 40 and len(set(np.delete(y, rows[3::4]))) == 2 else rows
+    train = np.setdiff1d(rows, back) if len(back) < len(rows) else rows
     views = [content, meta]
-    scales = [linear.Scale(v) for v in views]
+    scales = [linear.Scale(v[train]) for v in views]
     xs = [s(v) for s, v in zip(scales, views, strict=True)]
-    taught: list[dict[int, float]] = [{}, {}]
+    taught: list[dict[int, tuple[np.ndarray, float]]] = [{}, {}]
     weights: list[np.ndarray] = []
     for r in range(rounds + 1):
         weights = []
-        for x, extra in zip(xs, taught, strict=True):
-            rows = np.concatenate([train, np.fromiter(extra, np.int64, len(extra))])
-            target = np.concatenate([y[train], np.fromiter(extra.values(), np.float64, len(extra))])
+        for x, scale, extra in zip(xs, scales, taught, strict=True):
+            more = np.array([f for f, _ in extra.values()]).reshape(len(extra), x.shape[1])
+            target = np.concatenate([y[train], np.array([t for _, t in extra.values()], np.float64)])
             trust = np.concatenate([np.ones(len(train)), np.full(len(extra), 0.5)])
-            weights.append(linear.logistic(x[rows], target, trust, ridge=2.0))
-        if r == rounds or not len(pool):
+            weights.append(linear.logistic(np.concatenate([x[train], scale(more) if len(extra) else more]), target, trust, ridge=2.0))
+        if r == rounds:
             break
-        for view, other in ((0, 1), (1, 0)):
-            p = linear.sigmoid(linear.raw(xs[view][pool], weights[view]))
-            for sure, label in ((p, 1.0), (1 - p, 0.0)):
-                best = np.argsort(-sure, kind="stable")[:TAKE * (r + 1)]
-                taught[other].update((int(pool[i]), label) for i in best if sure[i] >= SURE)
+        for view, got in enumerate(surest(list(zip(scales, weights, strict=True)), TAKE * (r + 1))):
+            other = 1 - view
+            taught[other].update((int(i), (f, float(t))) for i, f, t in zip(got["row"], _matrices(got)[other], got["label"], strict=True))
     logits = [linear.raw(x[back], w) for x, w in zip(xs, weights, strict=True)]
     platt = [linear.logistic(z[:, None], y[back], ridge=1e-2) for z in logits]
     both = np.stack([linear.raw(z[:, None], p) for z, p in zip(logits, platt, strict=True)], 1)
@@ -144,25 +176,25 @@ def view_scores(model: dict, content: np.ndarray, meta: np.ndarray) -> tuple[np.
 SCORES = "content_score double, metadata_score double, quality_score double"
 
 
-def score(docs: DataFrame, model: dict | None) -> DataFrame:
-    """doc_id, text, lang, source, n_chars of ``docs`` with the three scores and ``keep``."""
+def score(rows: DataFrame, model: dict | None) -> DataFrame:
+    """doc_id, h, the three scores and ``keep`` of ``featured`` rows."""
 
     def run(batches: Frames) -> Frames:
         for b in batches:
-            c, m, s = view_scores(model, *features(b)) if model is not None and len(b) else (np.ones(len(b)),) * 3
-            yield b.assign(content_score=c, metadata_score=m, quality_score=s)
+            c, m, s = view_scores(model, *_matrices(b)) if model is not None and len(b) else (np.ones(len(b)),) * 3
+            yield pd.DataFrame({"doc_id": b["doc_id"], "h": b["h"], "content_score": c, "metadata_score": m, "quality_score": s})
 
-    small_batches(docs.sparkSession)
-    own = docs.select("doc_id", "text", "lang", "source", "n_chars")
-    scored = own.mapInPandas(run, f"doc_id bigint, text string, lang string, source string, n_chars bigint, {SCORES}")
-    return scored.withColumn("keep", F.col("quality_score") >= 0.5)
+    return rows.select("doc_id", "h", "c", "m").mapInPandas(run, f"doc_id bigint, h bigint, {SCORES}").withColumn("keep", F.col("quality_score") >= 0.5)
 
 
 def good_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The rows that the classifier keeps, with the columns of documents."""
-    return score(docs, fit(docs, labels)).where("keep").select("doc_id", "text", "lang", "source", "n_chars")
+    """The rows of ``docs`` that the classifier keeps."""
+    rows = featured(docs, labels)
+    own, look = fresh(docs.columns, "own", "look")
+    bad = score(rows, fit(rows)).where("not keep").select(F.col("doc_id").alias(own), F.col("h").alias(look)).distinct()
+    return beside(docs, bad, F.col("doc_id").eqNullSafe(F.col(own)) & (_look() == F.col(look)), "left_anti")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = read(spark, sf_dir, "documents")
-    return score(docs, fit(docs, read(spark, sf_dir, "labels"))).select("doc_id", "content_score", "metadata_score", "quality_score", "keep")
+    rows = featured(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+    return score(rows, fit(rows)).drop("h")
