@@ -28,35 +28,43 @@ from pyspark.sql import functions as F
 from .graph import components
 from .textkit import beside, kept, mix, signed
 
-MOST_LANES, BITS = 192, 2
+#: Minima of which bands are made, at most, and minima whose low bits make a signature.
+MOST_LANES, SIGNED_LANES, BITS = 192, 384, 2
+
+#: Bytes of full sets that are broadcast to confirm pairs; beyond it pairs and sets are shuffled.
+BROADCAST_SETS = 16 << 20
 
 #: Members outside a bucket's largest component that meet all its members without further bounds.
 FEW = 8
 
 
-def tuned(limit: float, miss: float = 1e-5, most: int = MOST_LANES) -> tuple[int, int, float]:
-    """(lanes, rows, slack): the longest bands that lose a pair at ``limit`` with probability ``miss`` at most.
+def slack_of(limit: float, lanes: int) -> float:
+    """4.3 standard deviations of the estimate from ``lanes`` minima at the limit, so that the estimate loses less than a band does."""
+    same = limit + (1 - limit) / 2**BITS
+    return 4.3 * (same * (1 - same) / lanes) ** 0.5 / (1 - 1 / 2**BITS)
+
+
+def tuned(limit: float, miss: float = 1e-5, most: int = MOST_LANES) -> tuple[int, int]:
+    """(lanes, rows): the longest bands that lose a pair at ``limit`` with probability ``miss`` at most.
 
     Lanes are a multiple of 32, so that packed words are full; among equal rows the fewest lanes win.
-    ``slack`` is 4.3 standard deviations of the estimate at the limit, so that the estimate loses less than a band does.
     """
     for rows in range(8, 1, -1):
         for lanes in range(32, most + 1, 32):
             if lanes % rows == 0 and (1 - limit**rows) ** (lanes // rows) <= miss:
-                same = limit + (1 - limit) / 2**BITS
-                return lanes, rows, 4.3 * (same * (1 - same) / lanes) ** 0.5 / (1 - 1 / 2**BITS)
+                return lanes, rows
     raise ValueError(f"no bands of {most} minima find pairs from a similarity of {limit} on")
 
 
 def _permutations(seed: int = 20240611) -> tuple[np.ndarray, np.ndarray]:
     rng = np.random.default_rng(seed)
-    return (rng.integers(0, 2**31, MOST_LANES, dtype=np.uint32) * np.uint32(2) + np.uint32(1), rng.integers(0, 2**32, MOST_LANES, dtype=np.uint32))
+    return (rng.integers(0, 2**31, SIGNED_LANES, dtype=np.uint32) * np.uint32(2) + np.uint32(1), rng.integers(0, 2**32, SIGNED_LANES, dtype=np.uint32))
 
 
 _A, _B = _permutations()
 
 
-def minima(shingles: np.ndarray, begins: np.ndarray, lanes: int = MOST_LANES, block: int = 4096) -> np.ndarray:
+def minima(shingles: np.ndarray, begins: np.ndarray, lanes: int = SIGNED_LANES, block: int = 4096) -> np.ndarray:
     """Minima, a row a set, of sets that lie end to end in ``shingles`` and start at ``begins``; a block of shingles at a time."""
     x = (shingles ^ (shingles >> np.uint64(32))).astype(np.uint32)
     best = np.full((len(begins), lanes), 0xFFFFFFFF, np.uint32)
@@ -102,11 +110,11 @@ def set_keys(sets: list[np.ndarray]) -> list[tuple[int, int]]:
     return list(zip(signed(k1).tolist(), signed(k2).tolist(), strict=True))
 
 
-def sketches(sets: list[np.ndarray], lanes: int, rows: int) -> tuple[np.ndarray, np.ndarray]:
-    """Band keys and packed signatures of sets that are not empty, a row a set."""
+def sketches(sets: list[np.ndarray], lanes: int, rows: int, more: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """Band keys and packed signatures, of ``more`` minima if that is more, of sets that are not empty, a row a set."""
     flat, begins, _ = laid(sets)
-    best = minima(flat, begins, lanes)
-    return band_keys(best, rows), packed(best)
+    best = minima(flat, begins, max(lanes, more))
+    return band_keys(np.ascontiguousarray(best[:, :lanes]), rows), packed(best)
 
 
 def estimate(x: Column, y: Column, lanes: int) -> Column:
@@ -204,6 +212,8 @@ def confirm_sets(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataF
     pairs = kept(pairs)
     sets = beside(sets, pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct(), "id", "left_semi")
     x, y = sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), sets.select(F.col("id").alias("b"), F.col("s").alias("sb"))
+    if (sets.agg(F.sum(F.size("s") * 8 + 32)).first()[0] or 0) <= BROADCAST_SETS:  # many pairs of few sets
+        x, y = F.broadcast(x), F.broadcast(y)
     met = pairs.join(x, "a").join(y, "b").withColumn("both", F.size(F.array_intersect("sa", "sb")))
     return met.where(F.col("both") * den >= num * (F.size("sa") + F.size("sb") - F.col("both"))).select("a", "b")
 

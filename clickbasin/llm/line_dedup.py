@@ -41,7 +41,7 @@ def cut_lines(docs: DataFrame) -> tuple[DataFrame, str, str]:
     later = spots.join(again, ["a", "b"]).where(F.struct("doc_id", "pos") > F.col("first"))
     gone = later.groupBy(F.col("doc_id").alias(own)).agg(F.collect_set("pos").alias(at))
     rows = docs.withColumn(lines, F.split("text", "\n")).join(gone, F.col("doc_id") == F.col(own), "left")
-    covered = F.flatten(F.array(*(F.transform(F.col(at), lambda p, k=k: p + F.lit(k)) for k in range(SPAN))))
+    covered = F.flatten(F.transform(F.col(at), lambda p: F.array(*(p + F.lit(k) for k in range(SPAN)))))
     return rows.withColumn(left, F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), covered)).drop(own, at), lines, left
 
 

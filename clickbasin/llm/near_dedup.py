@@ -31,7 +31,7 @@ def signatures(lanes: int, rows: int):
             bands, sig = [[] for _ in sets], [[] for _ in sets]
             if some:
                 own = [sets[i] for i in some]
-                keys, made = np.array(banding.set_keys(own), np.int64), banding.sketches(own, lanes, rows)
+                keys, made = np.array(banding.set_keys(own), np.int64), banding.sketches(own, lanes, rows, banding.SIGNED_LANES)
                 k1[some], k2[some] = keys[:, 0], keys[:, 1]
                 for i, x, y in zip(some, *made, strict=True):
                     bands[i], sig[i] = x, y
@@ -55,7 +55,7 @@ def near_components(docs: DataFrame, num: int = LIMIT_NUM, den: int = LIMIT_DEN)
     """doc_id, n_shingles, component_id, kept for every row of ``docs`` (doc_id, text)."""
     small_batches(docs.sparkSession)
     docs = docs.select("doc_id", "text")
-    lanes, rows, slack = banding.tuned(num / den)
+    lanes, rows = banding.tuned(num / den)
     base = kept(docs.mapInPandas(signatures(lanes, rows), "doc_id bigint, k1 bigint, k2 bigint, n bigint, bands array<bigint>, sig array<bigint>"))
     own = base.where("n > 0 and doc_id is not null")
     classes = own.groupBy(CLASS).agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("sig").alias("sig"))
@@ -68,7 +68,7 @@ def near_components(docs: DataFrame, num: int = LIMIT_NUM, den: int = LIMIT_DEN)
     known = own.select("doc_id", *CLASS).join(classes.select(*CLASS, "id"), CLASS)
     same = known.groupBy("doc_id").agg(F.min("id").alias("a"), F.max("id").alias("z"), F.collect_set("id").alias("ids")).where("a <> z")
     same = same.select("a", F.explode("ids").alias("b")).where("a <> b")
-    roots = banding.link_components(classes.select("id", "n", "bands", "sig"), sets, num, den, lanes, slack, given=same)
+    roots = banding.link_components(classes.select("id", "n", "bands", "sig"), sets, num, den, banding.SIGNED_LANES, banding.slack_of(num / den, banding.SIGNED_LANES), given=same)
     rooted = classes.select(*CLASS, "rep", "id").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
     least = rooted.groupBy("root").agg(F.min("rep").alias("component_id"))
     places = rooted.join(least, "root").select(*CLASS, "component_id")

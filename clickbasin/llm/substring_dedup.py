@@ -29,7 +29,8 @@ from .runs import anchors_of, cut_texts, repeated_runs
 from .textkit import Frames, beside, five_grams, fresh, kept, read, shingles_of, signed, small_batches, word_hashes
 
 MIN_WORDS, LIMIT_NUM, LIMIT_DEN, SEEN = 50, 4, 5, 200_000
-LANES, ROWS, SLACK = banding.tuned(LIMIT_NUM / LIMIT_DEN, most=128)
+LANES, ROWS = banding.tuned(LIMIT_NUM / LIMIT_DEN, most=128)
+SLACK = banding.slack_of(LIMIT_NUM / LIMIT_DEN, LANES)
 CLASS = ["k1", "k2", "n"]
 
 

@@ -6,6 +6,7 @@ A word is a maximal run outside ``\\x20\\x09-\\x0D`` after lower-casing A-Z. ``b
 
 from __future__ import annotations
 
+import gc
 import tempfile
 from collections.abc import Iterator
 
@@ -87,6 +88,7 @@ def kept(df: DataFrame) -> DataFrame:
     checkpoints of finished steps, so that only one step's need room at a time.
     """
     shared_dir(df.sparkSession)
+    gc.collect()  # frames in reference cycles still hold their plans
     df.sparkSession.sparkContext._jvm.System.gc()
     return df.checkpoint(eager=True)
 

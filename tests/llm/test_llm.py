@@ -151,8 +151,8 @@ def test_bounds_lose_no_link(spark):
 
 def test_tuned_bands_reach_recall():
     for limit in (0.8, 0.85):
-        lanes, rows, slack = banding.tuned(limit)
-        assert (1 - limit**rows) ** (lanes // rows) <= 1e-5 and 0 < slack < 0.25
+        lanes, rows = banding.tuned(limit)
+        assert (1 - limit**rows) ** (lanes // rows) <= 1e-5 and 0 < banding.slack_of(limit, lanes) < 0.25
     with pytest.raises(ValueError):
         banding.tuned(0.05)
 
@@ -209,6 +209,29 @@ def test_line_dedup(spark):
     assert out == {0: "a\nb\nc\nd", 1: "x\ny", 2: None, 3: "", 4: "a\nb", 5: "\n\n\n\n", 6: "q"}
 
 
+def test_line_dedup_clashing_names_repeats_and_empty(spark):
+    d = spark.createDataFrame([(1, "a\nb\nc", 7, "x"), (1, "a\nb\nc", 8, "x"), (2, "a\nb\nc\nd", 9, "y"), (None, "a\nb\nc", 1, "z")], "doc_id bigint, text string, lines int, own string")
+    got = sorted((r["doc_id"] or 0, r["text"], r["lines"], r["own"]) for r in line_dedup.drop_lines(d).collect())
+    assert got == [(0, "a\nb\nc", 1, "z"), (1, "a\nb\nc", 7, "x"), (1, "a\nb\nc", 8, "x"), (2, "d", 9, "y")]
+    assert line_dedup.drop_lines(d.limit(0)).count() == 0
+
+
+def test_near_dedup_repeated_ids_keep_all_links(spark):
+    a, b = prose(60, 80), prose(61, 80)
+    rows = [(5, a), (5, b), (3, a + " more"), (4, b + " more"), (9, prose(62, 80)), (None, a)]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = sorted((r["doc_id"], r["component_id"]) for r in near_dedup.near_components(d).where("doc_id is not null").collect())
+    assert got == [(3, 3), (4, 3), (5, 3), (5, 3), (9, 9)]
+
+
+def test_substring_dedup_clashing_names_and_empty(spark):
+    p = prose(70, 60)
+    d = spark.createDataFrame([(1, p, "k", 1), (1, p, "k", 2), (2, "x " + p, "q", 3), (None, p, None, 4)], "doc_id bigint, text string, key string, spans int")
+    got = {r["spans"]: r["text"] for r in substring_dedup.drop_repeats(d).collect()}
+    assert got == {1: p, 2: p, 3: "", 4: p}
+    assert substring_dedup.drop_repeats(d.limit(0)).count() == 0
+
+
 def test_lm_counts_base_and_shards(spark):
     texts = [prose(7, 200), prose(7, 100) + " unseen", "w1 w2", None, ""]
     train = documents(spark, texts[:1] + texts[2:3])
