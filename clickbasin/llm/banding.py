@@ -32,7 +32,7 @@ from .textkit import beside, kept, mix, signed
 MOST_LANES, SIGNED_LANES, BITS = 192, 384, 2
 
 #: Bytes of full sets that are broadcast to confirm pairs; beyond it pairs and sets are shuffled.
-BROADCAST_SETS = 16 << 20
+BROADCAST_SETS = 4 << 20
 
 #: Members outside a bucket's largest component that meet all its members without further bounds.
 FEW = 8

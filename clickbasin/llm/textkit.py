@@ -99,7 +99,7 @@ def observed(df: DataFrame, *measures: Column) -> tuple[DataFrame, dict]:
     return kept(df.observe(seen, *measures)), seen.get
 
 
-def beside(rows: DataFrame, small: DataFrame, on: str | list[str] | Column, how: str = "inner", most: int = 32 << 20) -> DataFrame:
+def beside(rows: DataFrame, small: DataFrame, on: str | list[str] | Column, how: str = "inner", most: int = 12 << 20) -> DataFrame:
     """Joins ``rows`` with the distinct keys of ``small``, which is broadcast up to ``most`` bytes, so that long rows are not shuffled; beyond that both are."""
     width = sum((F.coalesce(F.size(f.name), F.lit(0)) * 8 + 16 if isinstance(f.dataType, ArrayType) else F.lit(32) for f in small.schema), F.lit(0))
     small, found = observed(small, F.sum(width.cast("bigint")).alias("bytes"))
