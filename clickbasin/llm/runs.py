@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
-from .textkit import Frames, beside, kept, mix, signed, word_hashes, words
+from .textkit import Frames, among, kept, mix, signed, word_hashes, words
 
 _BASE = 0x9E3779B97F4A7C15
 _BACK = pow(_BASE, -1, 2**64)
@@ -166,7 +166,7 @@ def repeated_runs(docs: DataFrame, texts: DataFrame, lines: DataFrame, min_words
     again = again.unionByName(texts.select(F.explode("twice").alias("h"))).distinct()
     chosen = each.join(again, "h").groupBy("no").agg(F.collect_list("h").alias("chosen"))
     chosen = texts.select("no", "doc_id", "t").join(chosen, "no").drop("no").join(lines, ["doc_id", "t"], "left")
-    found = kept(beside(docs, chosen, ["doc_id", "t"]).mapInPandas(_windows(min_words), "doc_id bigint, t bigint, place bigint, h bigint, lost boolean, n int, own array<int>"))
+    found = kept(among(docs, chosen, ["doc_id", "t"]).mapInPandas(_windows(min_words), "doc_id bigint, t bigint, place bigint, h bigint, lost boolean, n int, own array<int>"))
     windows = found.where("own is null")
     first = windows.groupBy("h").agg(F.count("*").alias("n"), F.min(F.struct("lost", "doc_id", "t")).alias("at")).where("n > 1").select("h", "at")
     rows = windows.select("doc_id", "t", "place", "h").join(first, "h")

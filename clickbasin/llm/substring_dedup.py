@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from . import banding
 from .runs import anchors_of, cut_texts, repeated_runs
-from .textkit import Frames, beside, five_grams, fresh, kept, read, shingles_of, signed, small_batches, word_hashes
+from .textkit import Frames, among, five_grams, fresh, kept, observed, read, shingles_of, sifted, signed, small_batches, word_hashes
 
 MIN_WORDS, LIMIT_NUM, LIMIT_DEN, SEEN = 50, 4, 5, 200_000
 LANES, ROWS = banding.tuned(LIMIT_NUM / LIMIT_DEN, most=128)
@@ -144,7 +144,7 @@ def passages(docs: DataFrame, min_words: int = MIN_WORDS) -> tuple[DataFrame, Da
     def sets(ids: DataFrame) -> DataFrame:
         firsts = spots.join(ids, "id", "left_semi").groupBy("id").agg(F.min(place).alias("at"))
         chosen = firsts.groupBy("at.doc_id", "at.t").agg(F.collect_list(F.struct("at.para", "id")).alias("c")).select("doc_id", "t", F.col("c.para").alias("paras"), F.col("c.id").alias("ids"))
-        return beside(docs, chosen, ["doc_id", "t"]).mapInPandas(_sets(min_words), "id bigint, s array<bigint>").dropDuplicates(["id"])
+        return among(docs, chosen, ["doc_id", "t"]).mapInPandas(_sets(min_words), "id bigint, s array<bigint>").dropDuplicates(["id"])
 
     roots = banding.link_components(classes.select("id", "n", "bands", "sig"), sets, LIMIT_NUM, LIMIT_DEN, LANES, SLACK)
     where = spots.join(roots, "id", "left").withColumn("root", F.coalesce("root", "id")).drop("id")
@@ -189,11 +189,14 @@ def marks(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
 def marked(docs: DataFrame, min_words: int = MIN_WORDS) -> tuple[DataFrame, dict[str, str]]:
     """``docs`` with the columns of ``marks`` and the text that is left, under names that clash with none of its own; these names."""
     known = ["doc_id", "key", "n_repeated", "n_removed", "first_docs", "whole", "gone", "spans"]
-    name = dict(zip([*known, "own", "left"], fresh(docs.columns, *known, "own", "left"), strict=True))
+    name = dict(zip([*known, "own", "left", "maybe"], fresh(docs.columns, *known, "own", "left", "maybe"), strict=True))
     own = docs.select("doc_id", "text", F.md5(F.col("text").cast("binary")).alias("key")).where("doc_id is not null and text is not null").withColumn("t", short("key"))
-    found = marks(own, min_words).toDF(*(name[c] for c in known))
+    found, seen = observed(marks(own, min_words).toDF(*(name[c] for c in known)), F.count(F.lit(1)).alias("n"))
     keyed = docs.withColumn(name["own"], F.md5(F.col("text").cast("binary")))
-    met = beside(keyed, found, (F.col("doc_id") == F.col(name["doc_id"])) & (F.col(name["own"]) == F.col(name["key"])), "left")
+    at = [name["doc_id"], name["key"]]
+    keyed = sifted(keyed, ["doc_id", name["own"]], found, seen["n"] or 0, at, name["maybe"])
+    met = keyed.where(name["maybe"]).join(found.hint("merge"), (F.col("doc_id") == F.col(at[0])) & (F.col(name["own"]) == F.col(at[1])), "left")
+    met = met.unionByName(keyed.where(~F.col(name["maybe"])), allowMissingColumns=True)  # these rows are not shuffled
     some = F.col(name["gone"]).isNotNull() | F.col(name["spans"]).isNotNull()
     cut = cut_texts(F.when(some & ~F.col(name["whole"]), F.col("text")), F.col(name["gone"]), F.col(name["spans"]))
     return met.withColumn(name["left"], F.when(F.col(name["whole"]), F.lit("")).when(some, cut).otherwise(F.col("text"))), name

@@ -106,6 +106,41 @@ def beside(rows: DataFrame, small: DataFrame, on: str | list[str] | Column, how:
     return rows.join(F.broadcast(small) if (found["bytes"] or 0) <= most else small, on, how)
 
 
+#: Bits of a block of ``sifted``, bits a key sets and is given, and most blocks (16 MB in all).
+BLOCK, PROBES, BITS_A_KEY, MOST_BLOCKS = 32768, 4, 12, 4096
+
+
+def _spots(keys: list[str], blocks: int) -> tuple[Column, list[Column]]:
+    """The block of a key and its bits there."""
+    h = F.xxhash64(F.lit(PROBES), *keys)
+    return F.pmod(F.xxhash64(*keys), F.lit(blocks)), [F.shiftrightunsigned(h, 15 * i).bitwiseAND(F.lit(BLOCK - 1)) for i in range(PROBES)]
+
+
+def sifted(rows: DataFrame, keys: list[str], small: DataFrame, n: int, small_keys: list[str], name: str) -> DataFrame:
+    """``rows`` with a boolean column ``name``, false only where none of the ``n`` rows of ``small`` has the same key.
+
+    A blocked Bloom filter: its blocks are broadcast, at most MOST_BLOCKS of 4 KB whatever ``n`` is. With more keys than that fits,
+    more rows are true by mistake, and none is lost.
+    """
+    blocks = min(MOST_BLOCKS, max(1, -(-n * BITS_A_KEY // BLOCK)))
+    at, bits, held = fresh([*rows.columns, name], "block", "bits", "held")
+    block, places = _spots(small_keys, blocks)
+    made = small.select(block.alias(at), F.array(*places).alias(bits)).repartition(at).select(at, F.explode(bits).alias(bits))
+    made = made.groupBy(at).agg(F.bitmap_construct_agg(bits).alias(held))
+    block, places = _spots(keys, blocks)
+    byte = lambda p: F.conv(F.hex(F.substr(F.col(held), (F.shiftright(p, 3) + 1).cast("int"), F.lit(1))), 16, 10).cast("bigint")
+    every = [F.getbit(byte(p), p.bitwiseAND(F.lit(7)).cast("int")) == 1 for p in places]
+    met = rows.withColumn(at, block).join(F.broadcast(made.withColumnRenamed(at, bits)), F.col(at) == F.col(bits), "left")
+    return met.select(*rows.columns, F.coalesce(every[0] & every[1] & every[2] & every[3], F.lit(False)).alias(name))
+
+
+def among(rows: DataFrame, small: DataFrame, on: list[str]) -> DataFrame:
+    """Joins long ``rows`` with ``small`` on equal columns, at every size by a shuffle of only those rows that ``sifted`` lets through."""
+    small, found = observed(small, F.count(F.lit(1)).alias("n"))
+    (maybe,) = fresh(rows.columns, "maybe")
+    return sifted(rows, on, small, found["n"] or 0, on, maybe).where(maybe).drop(maybe).join(small.hint("merge"), on)
+
+
 def remainder(doc_id: str | Column, parts: int) -> Column:
     """crc32 of the id as text, modulo ``parts``."""
     c = F.col(doc_id) if isinstance(doc_id, str) else doc_id

@@ -7,8 +7,9 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
-from clickbasin.llm import banding, bpe, graph, jpeg, line_dedup, lm, media, near_dedup, packing, quality, runs, substring_dedup, topk_search, toxicity
+from clickbasin.llm import banding, bpe, graph, jpeg, line_dedup, lm, media, near_dedup, packing, quality, runs, substring_dedup, textkit, topk_search, toxicity
 from clickbasin.llm.textkit import word_hashes, words
 
 ODD = [None, "", " ", "a", "\n\n\n", "Hello  WORLD's é́ <|endoftext|> x1234!! ΑΣ", "x" * 3000, "tab\tand\x1cmore", "İ ǅ ½ 中文字 🎉"]
@@ -339,3 +340,19 @@ def test_cutting_stock_meets_demand():
 def test_stage_tables_keep_columns(spark):
     d = spark.createDataFrame([(1, "a", "en", "s", 1), (2, None, None, None, None)], SCHEMA)
     assert line_dedup.drop_lines(d).columns == d.columns == near_dedup.drop_near(d).columns
+
+
+@pytest.mark.parametrize("blocks", [1, 3, 4096])
+def test_sift_loses_no_key(spark, monkeypatch, blocks):
+    monkeypatch.setattr(textkit, "MOST_BLOCKS", blocks)
+    rows = spark.range(40_000).select(F.col("id").alias("a"), F.md5(F.col("id").cast("string")).alias("bits"), F.lit(None).cast("int").alias("block"))
+    small = rows.where("a % 7 = 3").select(F.col("a").alias("x"), F.col("bits").alias("y"))
+    got = textkit.sifted(rows, ["a", "bits"], small, small.count(), ["x", "y"], "maybe")
+    assert got.columns == [*rows.columns, "maybe"]
+    n = got.groupBy(F.col("a") % 7 == 3).agg(F.count("*").alias("n"), F.count_if("maybe").alias("m")).toDF("in", "n", "m").collect()
+    found = {r["in"]: (r["n"], r["m"]) for r in n}
+    assert found[True] == (5714, 5714)
+    assert found[False][0] == 34286
+    assert found[False][1] < (34286 if blocks == 1 else 3000)
+    assert textkit.sifted(rows, ["a", "bits"], small.limit(0), 0, ["x", "y"], "maybe").where("maybe").isEmpty()
+    assert textkit.among(rows, small.toDF("a", "other"), ["a"]).count() == 5714
