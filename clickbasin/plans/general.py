@@ -164,6 +164,53 @@ def _(spark, d):
     return tables.retail_behavior(spark, d).groupBy("ftype").agg(F.count("*").alias("n"))
 
 
+@add("op_join_full", "select coalesce(c_custkey, user_id) user_id, c_custkey is not null known, coalesce(n, 0) n from (select * from customer where c_mktsegment = 'BUILDING') full join (select user_id, count(*) n from events where event_type = 'click' group by 1) on c_custkey = user_id")
+def _(spark, d):
+    c = tables.table(spark, d, "customer").where("c_mktsegment = 'BUILDING'").select("c_custkey")
+    e = _ev(spark, d).where("event_type = 'click'").groupBy("user_id").agg(F.count("*").alias("n"))
+    return c.join(e, c.c_custkey == e.user_id, "full").select(F.coalesce("c_custkey", "user_id").alias("user_id"), F.col("c_custkey").isNotNull().alias("known"), F.coalesce("n", F.lit(0)).alias("n"))
+
+
+@add("op_join_right", "select c_custkey, count(event_id) n from (select * from events where event_type = 'view') right join customer on user_id = c_custkey group by 1")
+def _(spark, d):
+    e = _ev(spark, d).where("event_type = 'view'").groupBy("user_id").agg(F.count("*").alias("m"))
+    return e.join(tables.table(spark, d, "customer").select("c_custkey"), F.col("user_id") == F.col("c_custkey"), "right").select("c_custkey", F.coalesce("m", F.lit(0)).alias("n"))
+
+
+@add("op_self_join", "select a.event_type first_type, b.event_type next_type, count(*) n from (select *, row_number() over (partition by user_id order by ts, event_id) i from events) a join (select *, row_number() over (partition by user_id order by ts, event_id) i from events) b on a.user_id = b.user_id and b.i = a.i + 1 group by all")
+def _(spark, d):
+    e = _ev(spark, d).withColumn("i", F.row_number().over(Window.partitionBy("user_id").orderBy("us", "event_id"))).select("user_id", "event_type", "i")
+    a, b = e.withColumnRenamed("event_type", "first_type"), e.select("user_id", F.col("event_type").alias("next_type"), (F.col("i") - 1).alias("i"))
+    return a.join(b, ["user_id", "i"]).groupBy("first_type", "next_type").agg(F.count("*").alias("n"))
+
+
+@add("op_lateral_join", "select event_id, h from events, lateral (select unnest([1, 24, 168]) h) where value >= h")
+def _(spark, d):
+    return _ev(spark, d).select("event_id", "value", F.explode(F.array(*map(F.lit, (1, 24, 168)))).alias("h")).where("value >= h").select("event_id", "h")
+
+
+@add("op_unpivot", "select user_id, kind, n from (select user_id, count(*) filter (event_type = 'click') click, count(*) filter (event_type = 'view') \"view\" from events group by 1) unpivot (n for kind in (click, \"view\"))")
+def _(spark, d):
+    wide = _ev(spark, d).groupBy("user_id").agg(F.count_if(F.col("event_type") == "click").alias("click"), F.count_if(F.col("event_type") == "view").alias("view"))
+    return wide.unpivot("user_id", ["click", "view"], "kind", "n")
+
+
+@add("op_nulls", "select user_id, count(c) filled, count(*) - count(c) empty, coalesce(max(c), -1) most, coalesce(nullif(user_id % 3, 0), 9) code from (select user_id, case when event_type = 'click' then value end c from events) group by user_id")
+def _(spark, d):
+    c = F.when(F.col("event_type") == "click", F.col("value"))
+    by = _ev(spark, d).groupBy("user_id").agg(F.count(c).alias("filled"), F.count_if(c.isNull()).alias("empty"), F.coalesce(F.max(c), F.lit(-1.0)).alias("most"))
+    return by.withColumn("code", F.coalesce(F.nullif(F.col("user_id") % 3, F.lit(0)), F.lit(9)))
+
+
+@add("op_window_distribution", "select event_id, dense_rank() over w dr, round(percent_rank() over w, 6) pr, round(cume_dist() over w, 6) cd, lead(event_id) over (partition by user_id order by ts, event_id) next_id, first_value(event_id) over (partition by user_id order by ts, event_id) first_id from events window w as (partition by user_id order by event_type)")
+def _(spark, d):
+    w, t = Window.partitionBy("user_id").orderBy("event_type"), Window.partitionBy("user_id").orderBy("us", "event_id")
+    return _ev(spark, d).select(
+        "event_id", F.dense_rank().over(w).cast("bigint").alias("dr"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd"),
+        F.lead("event_id").over(t).alias("next_id"), F.first("event_id").over(t).alias("first_id"),
+    )
+
+
 @add("op_sketches")
 def _(spark, d):
     return _ev(spark, d).groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users"), F.percentile_approx("value", 0.5).alias("median"))
@@ -210,7 +257,29 @@ def _(spark, d):
     return _run(spark, d, lambda online, src: online.without_repeats(src.union(src), delay="40 days").select("event_id", "user_id"), "append")
 
 
-@add("s_online_linear")
+@add("s_sessions", f"""with g as (select user_id, epoch_us(ts) us, event_type, case when epoch_us(ts) - lag(epoch_us(ts)) over (partition by user_id order by ts) < {DAY} then 0 else 1 end s from events),
+n as (select *, sum(s) over (partition by user_id order by us rows unbounded preceding) sid from g)
+select user_id, min(us) start_us, max(us) + {DAY} end_us, count(*) filter (event_type = 'click') clicks, count(*) filter (event_type = 'view') views from n group by user_id, sid""")
+def _(spark, d):
+    def build(online, src):
+        return online.stream_ctr(src.select("user_id", "ts", F.concat(F.lit("ad_"), "event_type").alias("ftype")), "", session_gap="1 day")
+
+    return _run(spark, d, build)
+
+
+@add("s_attribution", f"""select v.user_id, json_extract_string(v.props, '$.k') entity, epoch_us(v.ts) view_us, epoch_us(c.ts) click_us from events v join events c on v.user_id = c.user_id
+and json_extract_string(v.props, '$.k') = json_extract_string(c.props, '$.k') and v.event_type = 'view' and c.event_type = 'click' and epoch_us(c.ts) >= epoch_us(v.ts) and epoch_us(c.ts) <= epoch_us(v.ts) + {10 * DAY}""")
+def _(spark, d):
+    def build(online, src):
+        e = src.select("user_id", "ts", "event_type", tables.ad_key().alias("entity"))
+        return online.attribute(e.where("event_type = 'view'"), e.where("event_type = 'click'"), "10 days", "40 days")
+
+    return _run(spark, d, build, "append")
+
+
+@add("s_online_linear", f"""with e as (select user_id, epoch_us(ts) us, json_extract_string(props, '$.k')::int j from events), g as (select user_id, j % 3 k, us, j / 100.0 w from e where j between 0 and 99),
+t as (select user_id, k, max(us) last_us from g group by 1, 2)
+select user_id, k, round(sum(w * pow(2.0::double, (us - last_us) / (14.0 * {DAY}))), 6) lam, last_us us from g join t using (user_id, k) group by user_id, k, last_us""")
 def _(spark, d):
     w = spark.range(100).select(F.col("id").cast("int").alias("j"), (F.col("id") % 3).cast("int").alias("k"), (F.col("id") / 100).alias("w"))
 
@@ -219,4 +288,5 @@ def _(spark, d):
         return online.online_scores(rows, w, 14.0 * DAY)
 
     got = _run(spark, d, build, "update")
-    return got.groupBy("user_id", "k").agg(F.max_by("lam", "us").alias("lam"), F.max("us").alias("us"))
+    newest = F.max_by("lam", F.struct("us", "lam"))  # a late event leaves the time as it is and raises the score
+    return got.groupBy("user_id", "k").agg(F.round(newest, 6).alias("lam"), F.max("us").alias("us"))
