@@ -165,12 +165,12 @@ def gradient_step(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, rate:
     return gradient(x, y, w, u).select("k", "j", F.greatest(F.col("w") + F.lit(rate) * F.col("g"), F.lit(0.0)).alias("w"))
 
 
-def newton_diagonal_step(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame) -> DataFrame:
-    """One projected Newton step with the diagonal of the Hessian, - sum of y x^2 / mu^2."""
+def newton_diagonal_step(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, keep: float = 0.0) -> DataFrame:
+    """One projected Newton step with the diagonal of the Hessian, - sum of y x^2 / mu^2; a weight falls to ``keep`` of itself at most."""
     r = means(x, y, w).select("eid", "k", (F.col("y") / F.col("mu")).alias("r"), (F.col("y") / (F.col("mu") * F.col("mu"))).alias("h"))
     sums = r.join(x, "eid").groupBy("k", "j").agg(F.sum(F.col("r") * F.col("x")).alias("num"), F.sum(F.col("h") * F.col("x") * F.col("x")).alias("hess"))
     rows = w.join(sums, ["k", "j"]).join(u, "j")
-    return rows.select("k", "j", F.greatest(F.col("w") + F.try_divide(F.col("num") - F.col("u_total"), "hess"), F.lit(0.0)).alias("w"))
+    return rows.select("k", "j", F.greatest(F.col("w") + F.try_divide(F.col("num") - F.col("u_total"), "hess"), F.lit(keep) * F.col("w")).alias("w"))
 
 
 def gradient_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps: int, rate: float) -> DataFrame:
@@ -181,9 +181,9 @@ def gradient_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps:
 
 
 def newton_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps: int) -> DataFrame:
-    """Projected diagonal Newton steps, their weights written each step; a weight that falls to 0 may leave the sum of a pair at 0."""
+    """Diagonal Newton steps, their weights written each step. No weight reaches 0, so the mean of an active pair stays above 0."""
     for _ in range(steps):
-        w = kept(newton_diagonal_step(x, y, w, u))
+        w = kept(newton_diagonal_step(x, y, w, u, keep=0.1))
     return w
 
 

@@ -131,3 +131,23 @@ def test_planted_signal_is_found(spark):
     ys = pd.DataFrame([(i, 0, int(y[i])) for i in range(n) if y[i]], columns=["eid", "k", "y"])
     got = learner.fit_local(xs, ys, 60)[0]
     assert got.argmax() == 2 and got[2] == pytest.approx(1.5, rel=0.25)
+
+
+def test_newton_fit_equals_plain_loops_and_keeps_weights_above_zero(spark):
+    xs = {(1, 0): 1.0, (1, 1): 2.0, (2, 0): 3.0, (3, 1): 1.0, (4, 0): 40.0}
+    ys, w = {(1, 0): 2, (2, 0): 1, (3, 1): 4}, {(k, j): 1.0 + k + j for k in (0, 1) for j in (0, 1)}
+    x = spark.createDataFrame([(*k, v) for k, v in xs.items()], "eid bigint, j int, x double")
+    y = spark.createDataFrame([(*k, v) for k, v in ys.items()], "eid bigint, k int, y bigint")
+    start, u = spark.createDataFrame([(*k, v) for k, v in w.items()], "k int, j int, w double"), examples.feature_totals(x)
+    assert 0.0 in as_dict(baselines.newton_diagonal_step(x, y, start, u)).values()
+    total = {j: sum(v for (_, f), v in xs.items() if f == j) for j in (0, 1)}
+    for _ in range(3):
+        mu = {(e, k): sum(w.get((k, j), 0) * v for (i, j), v in xs.items() if i == e) for e, k in ys}
+        new = {}
+        for k, j in w:
+            seen = [(xs[e, j], n, mu[e, c]) for (e, c), n in ys.items() if c == k and (e, j) in xs]
+            if hess := sum(n * v * v / m / m for v, n, m in seen):
+                new[k, j] = max(w[k, j] + (sum(n * v / m for v, n, m in seen) - total[j]) / hess, 0.1 * w[k, j])
+        w = new
+    assert all(v > 0 for v in w.values())
+    assert as_dict(baselines.newton_fit(x, y, start, u, 3)) == pytest.approx(w)
