@@ -181,7 +181,7 @@ def gradient_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps:
 
 
 def newton_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps: int) -> DataFrame:
-    """Diagonal Newton steps, their weights written each step. No weight reaches 0, so the mean of an active pair stays above 0."""
+    """Diagonal Newton steps without a line search, their weights written each step; the likelihood may fall. No weight reaches 0, so the mean of an active pair stays above 0."""
     for _ in range(steps):
         w = kept(newton_diagonal_step(x, y, w, u, keep=0.1))
     return w
