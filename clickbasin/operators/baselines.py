@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from clickbasin.sources.tables import LAYOUT
 
 from .examples import DAY, WindowPlan, unit_hash
-from .learner import gradient, kept, means
+from .learner import gradient, kept, log_likelihood, means
 
 FTYPES = [f for f, _ in LAYOUT]
 
@@ -180,13 +180,29 @@ def gradient_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps:
     return w
 
 
-def newton_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps: int) -> DataFrame:
-    """Diagonal Newton steps without a line search, their weights written each step; the likelihood may fall. No weight reaches 0, so the mean of an active pair stays above 0."""
+def newton_fit(x: DataFrame, y: DataFrame, w: DataFrame, u: DataFrame, steps: int, scales: tuple[float, ...] = (1.0,)) -> DataFrame:
+    """Diagonal Newton steps, their weights written each step. No weight reaches 0, so the mean of an active pair stays above 0.
+
+    Of the ``scales`` of a step each target takes the one of highest likelihood; with the whole step alone the likelihood may fall.
+    """
     for _ in range(steps):
-        w = kept(newton_diagonal_step(x, y, w, u, keep=0.1))
+        full = newton_diagonal_step(x, y, w, u, keep=0.1)
+        w = kept(full) if scales == (1.0,) else best_scale(x, y, w, full, u, scales)
     return w
 
 
+def best_scale(x: DataFrame, y: DataFrame, w: DataFrame, full: DataFrame, u: DataFrame, scales: tuple[float, ...]) -> DataFrame:
+    """k, j, w: for each target the weights between ``w`` and ``full`` of highest likelihood; each scale counts as a target of its own."""
+    n = len(scales)
+    own = F.col("k") * n + F.col("i")
+    steps = F.posexplode(F.array(*map(F.lit, scales))).alias("i", "s")
+    both = w.join(full.withColumnRenamed("w", "goal"), ["k", "j"], "left").select("k", "j", "w", F.coalesce("goal", F.lit(0.0)).alias("goal"), steps)
+    tried = kept(both.select(own.alias("k"), "j", (F.col("w") + F.col("s") * (F.col("goal") - F.col("w"))).alias("w")))
+    labels = y.select("eid", "k", "y", F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("i")).select("eid", own.alias("k"), "y")
+    best = log_likelihood(x, labels, tried, u).groupBy(F.floor(F.col("k") / n).alias("t")).agg(F.max_by("k", "ll").alias("k"))
+    return kept(tried.join(best, "k").select(F.col("t").cast("int").alias("k"), "j", "w"))
+
+
 def log_link(design: DataFrame, columns: list[str], label: str, link: str = "log"):
     """Poisson regression with an exponential link by iteratively reweighted least squares; for small numbers of columns."""
     from pyspark.ml.feature import VectorAssembler

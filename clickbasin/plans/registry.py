@@ -681,7 +681,7 @@ def _(spark, d):
 @add("b7_newton_diag_fit")
 def _(spark, d):
     s = Setting(spark, d)
-    w = baselines.newton_fit(s.x, s.y, learner.kept(s.w0), learner.kept(s.u), 5)
+    w = baselines.newton_fit(s.x, s.y, learner.kept(s.w0), learner.kept(s.u), 5, (1.0, 0.5, 0.25, 0.125, 0.0625, 0.015625, 0.0))
     return learner.log_likelihood(s.x, s.y, w, s.u)
 
 

@@ -151,3 +151,5 @@ def test_newton_fit_equals_plain_loops_and_keeps_weights_above_zero(spark):
         w = new
     assert all(v > 0 for v in w.values())
     assert as_dict(baselines.newton_fit(x, y, start, u, 3)) == pytest.approx(w)
+    lls = [{r["k"]: r["ll"] for r in learner.log_likelihood(x, y, v, u).collect()} for v in (start, baselines.newton_fit(x, y, start, u, 2, (1.0, 0.5, 0.125, 0.0)))]
+    assert all(lls[1][k] >= ll - 1e-9 for k, ll in lls[0].items())
