@@ -13,6 +13,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import xxhash
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType
@@ -81,6 +82,30 @@ def shared_dir(spark: SparkSession) -> str:
     return sc.getCheckpointDir()
 
 
+#: What a JVM calls the command that gives freed native memory back.
+TRIM = "systemTrimNativeHeap"
+
+
+def freed(spark: SparkSession) -> bool:
+    """Lets the driver's JVM collect garbage and hand back what it has freed outside its heap; False if it cannot do the latter.
+
+    Plans of many exchanges are compiled and run by hundreds of threads, and the C library keeps for each what it freed.
+    """
+    gc.collect()  # frames in reference cycles still hold their plans
+    gateway = spark.sparkContext._gateway
+    lang = gateway.jvm.java.lang
+    lang.System.gc()
+    given, kinds = gateway.new_array(lang.Object, 4), gateway.new_array(lang.Class, 4)
+    for i, kind in enumerate(("javax.management.ObjectName", "java.lang.String", "[Ljava.lang.Object;", "[Ljava.lang.String;")):
+        kinds[i] = lang.Class.forName(kind)
+    given[0], given[1] = gateway.jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand"), TRIM
+    try:  # the server's class is closed to calls from outside, its interface is not
+        lang.Class.forName("javax.management.MBeanServer").getMethod("invoke", kinds).invoke(lang.management.ManagementFactory.getPlatformMBeanServer(), given)
+    except Py4JJavaError:  # not Linux with glibc, or an older Java
+        return False
+    return True
+
+
 def kept(df: DataFrame) -> DataFrame:
     """Writes ``df`` to the shared checkpoint folder, which cuts its lineage and survives lost executors.
 
@@ -88,8 +113,7 @@ def kept(df: DataFrame) -> DataFrame:
     checkpoints of finished steps, so that only one step's need room at a time.
     """
     shared_dir(df.sparkSession)
-    gc.collect()  # frames in reference cycles still hold their plans
-    df.sparkSession.sparkContext._jvm.System.gc()
+    freed(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
