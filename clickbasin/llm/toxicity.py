@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from . import linear
 from .textkit import Frames, read, remainder, small_batches
 
-SAMPLE, LANDMARKS, DECAY, FLOOR, LONGEST, CACHE = 3000, 64, 0.6, 0.45, 20, 400_000
+SAMPLE, LANDMARKS, DECAY, FLOOR, LONGEST, CACHE, PART, GROUPS, MARGIN = 3000, 64, 0.6, 0.45, 20, 400_000, 256, 16, 1e-3
 _LETTERS = "abcdefghijklmnopqrstuvwxyzàâäáçéèêëíîïñóôöúûùüßœæ"
 _CODE = {c: i + 4 for i, c in enumerate(_LETTERS)} | {"^": 1, "$": 2}
 _BASE = 64
@@ -47,7 +47,11 @@ def chunks(text: str) -> list[str]:
     spelled = [_SIGNS.sub("", m) for m in _SPELLED.findall(text)]
     out = []
     for c in itertools.chain(text.split(), spelled):  # grows by chunks without their inner signs
-        if not c.isalpha():
+        if c.isalpha():
+            if len(c) <= LONGEST:
+                out.append("^" + c + "$")
+                continue
+        else:
             c = _EDGE.sub("", c)
             if not c:
                 continue
@@ -65,11 +69,24 @@ def _codes(s: str) -> list[int]:
     return [_CODE.get(c, 4 + 46 + ord(c) % 13 if c.isalpha() else 3) for c in s]
 
 
+#: Codes of the first signs of Unicode, which are looked up at once.
+_FIRST = np.array([_codes(chr(i))[0] for i in range(0x250)], np.int32)
+
+
+def _code_rows(words: list[str]) -> np.ndarray:
+    """(words, letters): codes of words of one length."""
+    signs = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32)
+    codes = _FIRST[np.minimum(signs, len(_FIRST) - 1)]
+    for i in np.flatnonzero(signs >= len(_FIRST)):
+        codes[i] = _codes(chr(signs[i]))[0]
+    return codes.reshape(len(words), -1)
+
+
 def _triples(n: int) -> tuple[np.ndarray, np.ndarray]:
     """Positions of all three-letter subsequences of n letters and their weights."""
     got = _TRIPLES.get(n)
     if got is None:
-        idx = np.array(list(itertools.combinations(range(n), 3)), np.int64).reshape(-1, 3)
+        idx = np.array(list(itertools.combinations(range(n), 3)), np.int32).reshape(-1, 3)
         got = _TRIPLES[n] = (idx, DECAY ** (idx[:, 2] - idx[:, 0] + 1.0) if len(idx) else np.zeros(0))
     return got
 
@@ -110,29 +127,42 @@ class Pooler:
         for j, p in enumerate(profiles):
             for k, v in p.items():
                 self.table[self.row[k], j] = v
+        alike = np.array_split(np.argsort(np.array(landmarks)), GROUPS)
+        self.groups = np.stack([self.table[:, g].max(axis=1, initial=0) for g in alike], 1)
+        self.most = self.groups.max(axis=1)[self.row]
         gram = np.array([[sum(v * q.get(k, 0.0) for k, v in p.items()) for q in profiles] for p in profiles]).reshape(len(profiles), -1)
         value, vector = np.linalg.eigh(gram) if len(profiles) else (np.zeros(0), np.zeros((0, 0)))
         self.root = (vector * np.where(value > 1e-3, 1 / np.sqrt(np.maximum(value, 1e-3)), 0)) @ vector.T
         self.known: dict[str, np.ndarray | None] = {}
 
     def similarities(self, words: list[str]) -> np.ndarray:
-        """(words, landmarks); words are of one length."""
-        codes = np.array([_codes(w) for w in words], np.int64)
+        """(words, landmarks); words are of one length. Rows of words all of whose similarities are under FLOOR may be 0.
+
+        Norms are at least those of all triples apart, so a sum over the largest weight that any landmark gives each triple bounds
+        a word's similarities, and so it does for each group of landmarks; only words that both leave are compared with each.
+        """
+        codes = _code_rows(words)
         idx, weight = _triples(codes.shape[1])
         out = np.zeros((len(words), len(self.landmarks)), np.float32)
         if not len(idx):
             return out
         keys = _keys(codes, idx)
-        rows = self.row[keys]
-        hit = rows > 0
-        word, at = np.nonzero(hit)
-        if len(word):
-            part = self.table[rows[word, at]] * weight[at, None].astype(np.float32)
-            first = np.flatnonzero(np.diff(word, prepend=-1))
-            out[word[first]] = np.add.reduceat(part, first, axis=0)
-        maybe = np.flatnonzero(out.max(axis=1) > 0)
+        least = np.sqrt(weight @ weight)
+        some = np.flatnonzero(self.most[keys] @ weight.astype(np.float32) >= (FLOOR - MARGIN) * least)
+        rows = self.row[keys[some]]
+        near = (weight.astype(np.float32) @ self.groups[rows]).max(axis=1, initial=0) >= (FLOOR - MARGIN) * least
+        some, rows = some[near], rows[near]
+        keys = keys[some]
+        word, at = np.nonzero(rows)
+        if not len(word):
+            return out
+        part = self.table[rows[word, at]] * weight[at, None].astype(np.float32)
+        first = np.flatnonzero(np.diff(word, prepend=-1))
+        raw = np.add.reduceat(part, first, axis=0)
+        maybe = np.flatnonzero(raw.max(axis=1) >= (FLOOR - MARGIN) * least)
         if len(maybe):
-            out[maybe] /= self._norms(keys[maybe], weight)[:, None]
+            own = word[first[maybe]]
+            out[some[own]] = raw[maybe] / self._norms(keys[own], weight)[:, None]
         return out
 
     @staticmethod
@@ -165,8 +195,8 @@ class Pooler:
         """(texts, 3 x landmarks)."""
         p = len(self.landmarks)
         out = np.zeros((len(texts), 3 * p))
-        for at in range(0, len(texts), 64):
-            part = [chunks(t) for t in texts[at : at + 64]]
+        for at in range(0, len(texts), PART):
+            part = [chunks(t) for t in texts[at : at + PART]]
             self.learn({c for cs in part for c in cs})
             for i, cs in enumerate(part):
                 near = [s for c in cs if (s := self.known.get(c)) is not None]
