@@ -12,7 +12,8 @@ the pairs of all training texts have when each occurrence is left out of its own
 
 Texts are probed once: what is written has the levels of their n-grams, two bytes a token, from which
 weights and scores are computed. What is broadcast has a bound: a filter of MAX_FILTER bytes, or a
-sixteenth of an executor's memory if that is more, and HEAD frequent words. A larger filter goes out
+sixteenth of an executor's memory if that is more, and at most HEAD frequent words. The driver passes
+a filter on in pieces of PIECE bytes and holds no more than one itself. A larger filter goes out
 in groups of segments, one pass over the texts a group, and each pass fills in the levels of the
 n-grams that fall in it. The base score is exact: frequent words are looked up in the broadcast head,
 all other words are joined with their counts.
@@ -33,7 +34,7 @@ from pyspark.sql import functions as F
 
 from .textkit import Frames, kept, mix, read, remainder, signed, small_batches, word_hashes, words
 
-BITS, PROBES, MAX_FILTER, HEAD, SEGMENT_BYTES, FLUSH = 9, 5, 96 << 20, 1 << 17, 4 << 20, 2_000_000
+BITS, PROBES, MAX_FILTER, PIECE, HEAD, SEGMENT_BYTES, FLUSH = 9, 5, 96 << 20, 8 << 20, 1 << 17, 4 << 20, 2_000_000
 #: The two lowest bits of a hash are the kind of n-gram: word or end 0, pair 1, start 2.
 KIND = np.uint64(3)
 END, START = np.uint64(0x5851F42D4C957F2C), np.uint64(0x14057B7EF767814E)
@@ -223,22 +224,39 @@ class Model:
         self.words = segments.select(F.explode(F.arrays_zip("u", "c")).alias("w")).select(F.col("w.u").alias("u"), F.col("w.c").alias("c"))
         row = self.words.agg(F.sum("c"), F.count("*")).first()
         self.total, self.distinct = int(row[0] or 0), int(row[1] or 0)
-        self.groups: list[list[int]] = [[]]
-        size, most = 0, max_filter or max(MAX_FILTER, executor_bytes(segments.sparkSession) // 16)
-        for seg, n in segments.select("seg", F.length("bits")).orderBy("seg").collect():  # two numbers a segment
+        self.groups: list[list[list[tuple[int, int]]]] = [[]]
+        size, held, most = 0, 0, max_filter or max(MAX_FILTER, executor_bytes(segments.sparkSession) // 16)
+        at = segments.select(F.spark_partition_id().alias("part"), "seg", F.length("bits").alias("n"))
+        for part, seg, n in at.orderBy("part", "seg").collect():  # three numbers a segment
             if self.groups[-1] and size + n > most:
                 self.groups.append([])
                 size = 0
-            self.groups[-1].append(seg)
-            size += n
+            if not self.groups[-1] or held + n > PIECE:
+                self.groups[-1].append([])
+                held = 0
+            self.groups[-1][-1].append((part, seg))
+            size, held = size + n, held + n
         self.weights = np.zeros(BINS)
 
-    def load(self, group: list[int]):
-        rows = self.segments.where(F.col("seg").isin(group)).select("seg", "bits").collect() if group else []
-        return self.segments.sparkSession.sparkContext.broadcast({r[0]: bytes(r[1]) for r in rows})
+    def load(self, group: list[list[tuple[int, int]]]) -> list:
+        """The segments of a group, broadcast in pieces of about PIECE bytes: the driver gets one after the other, from the partitions that hold it."""
+        sc, rows = self.segments.sparkSession.sparkContext, self.segments.select("seg", "bits").rdd
+        sent = []
+        for piece in group:
+            wanted = {seg for _, seg in piece}
+            found = sc.runJob(rows, lambda own, wanted=wanted: [(r[0], bytes(r[1])) for r in own if r[0] in wanted], sorted({part for part, _ in piece}))
+            sent.append(sc.broadcast(dict(found)))
+        return sent
 
     def head(self) -> tuple[np.ndarray, np.ndarray]:
-        rows = self.words.orderBy(F.desc("c"), "u").limit(HEAD).toPandas().sort_values("u")
+        """Words, sorted, and counts: all that occur more often than some count, at most HEAD. Only these and sums a count reach the driver."""
+        least = taken = 0
+        for c, n in self.words.groupBy("c").count().orderBy(F.desc("c")).limit(HEAD).collect():
+            taken += n
+            if taken > HEAD:
+                least = c
+                break
+        rows = self.words.where(F.col("c") > least).toPandas().sort_values("u")
         return rows["u"].to_numpy(np.int64), rows["c"].to_numpy(np.int64)
 
     def probed(self, docs: DataFrame) -> DataFrame:
@@ -265,7 +283,7 @@ class Model:
             last, sent = i == len(self.groups) - 1, self.load(group)
 
             def run(batches: Frames, sent=sent, last=last) -> Frames:
-                own = Filter(sent.value, parts)
+                own = Filter({seg: bits for piece in sent for seg, bits in piece.value.items()}, parts)
                 for b in batches:
                     if not len(b):
                         continue
@@ -274,10 +292,10 @@ class Model:
                     packed = [held[:, e - k : e].tobytes() for e, k in zip(np.cumsum(n), n, strict=True)]
                     yield finish(b, tok, n, packed) if last else b[["doc_id", "text", "train"]].assign(levels=packed)
 
-            if last:
-                return kept(texts.mapInPandas(run, schema))
-            texts = kept(texts.mapInPandas(run, "doc_id bigint, text string, train boolean, levels binary"))
-        raise AssertionError
+            texts = kept(texts.mapInPandas(run, schema if last else "doc_id bigint, text string, train boolean, levels binary"))
+            for done in [*sent, common] if last else sent:  # the rows are written
+                done.destroy()
+        return texts
 
     def fit_weights(self, rows: DataFrame) -> None:
         """``rows``: of ``probed``, those of training texts."""
