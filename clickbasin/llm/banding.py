@@ -26,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .graph import components
-from .textkit import beside, kept, mix, signed
+from .textkit import beside, kept, mix, observed, signed
 
 #: Minima of which bands are made, at most, and minima whose low bits make a signature.
 MOST_LANES, SIGNED_LANES, BITS = 192, 384, 2
@@ -231,8 +231,9 @@ def link_components(nodes: DataFrame, sets, num: int, den: int, lanes: int, slac
     nodes = kept(beside(nodes, ids, "id", "left_semi"))
     found = confirm_sets(promising(first_pairs(shared), nodes, limit - slack, lanes), full, num, den)
     roots = components(found if given is None else found.unionByName(given))
-    mixed = kept(mixed_buckets(shared, roots))
-    if mixed.isEmpty():
+    rows = F.count(F.lit(1)).alias("n")
+    mixed, seen = observed(mixed_buckets(shared, roots), rows)
+    if not seen["n"]:
         return roots
-    more = kept(confirm_sets(later_pairs(mixed, nodes, full, roots, limit, slack, lanes), full, num, den))
-    return roots if more.isEmpty() else components(roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(more))
+    more, seen = observed(confirm_sets(later_pairs(mixed, nodes, full, roots, limit, slack, lanes), full, num, den), rows)
+    return components(roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(more)) if seen["n"] else roots
