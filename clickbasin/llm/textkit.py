@@ -71,6 +71,13 @@ def small_batches(spark: SparkSession, size: int = 1 << 20) -> None:
         spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(size))
 
 
+def small_splits(spark: SparkSession, size: int = 16 << 20) -> None:
+    """Bounds what a task reads of files: a task that passes whole texts on holds a compressed column of what it reads and another of what it writes."""
+    key = "spark.sql.files.maxPartitionBytes"
+    if spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get(key)) > size:
+        spark.conf.set(key, str(size))
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The checkpoint folder: the one the cluster names. A temporary one is made only in local mode, where one machine does all."""
     sc = spark.sparkContext
